@@ -14,7 +14,7 @@ ignored.
 
 from __future__ import annotations
 
-from pyspark.sql import Column, DataFrame
+from pyspark.sql import Column, DataFrame, Window
 from pyspark.sql import functions as F
 
 from sparkcover.runtime import materialize
@@ -86,6 +86,11 @@ def exact_dedup(docs: DataFrame, text: str = "text", key: str = "doc_id") -> Dat
 
 
 def drop_copies(docs: DataFrame, text: str = "text", key: str = "doc_id") -> DataFrame:
-    """The documents that stay, all columns as given."""
-    flags = exact_dedup(docs, text, key).where("kept").select(F.col("doc_id").alias("__keep")).distinct()
-    return docs.join(flags, docs[key].eqNullSafe(flags["__keep"]), "left_semi")
+    """One document of each group of equal texts, all columns as given; of a repeated row, one row."""
+    flags = exact_dedup(docs, text, key).where("kept").select(F.col("doc_id").alias("__id"), F.col("text_sha256").alias("__sha")).distinct()
+    flags = materialize(flags, "kept-ids")
+    named = docs.withColumn("__own", F.sha2(normalized(F.col(text)), 256))
+    met = named.join(flags, named[key].eqNullSafe(flags["__id"]) & (F.col("__own") == F.col("__sha")), "left_semi")
+    one = Window.partitionBy("__own").orderBy(F.length(F.coalesce(F.col(text), F.lit(""))).desc())
+    # what is left of a group is its document, more than once only where rows are repeated
+    return met.withColumn("__nth", F.row_number().over(one)).where("__nth = 1").select(*docs.columns)
