@@ -1 +1 @@
-
+"""Reading and writing tables, features and exchange formats."""
