@@ -30,7 +30,8 @@ def op(name: str, oracle: str | None = None):
     return put
 
 
-N = F.count(F.lit(1)).alias("n")
+def N():
+    return F.count(F.lit(1)).alias("n")
 
 # -- sources and sinks -----------------------------------------------------------------------------
 
@@ -48,7 +49,7 @@ def _roundtrip(kind: str) -> None:
     @op(f"roundtrip_{kind}", AGG)
     def run(s, d):
         df = formats.roundtrip(table(s, d, "orders").select("o_orderstatus", "o_orderpriority", "o_totalprice"), kind)
-        return df.groupBy("o_orderstatus", "o_orderpriority").agg(N, F.round(F.sum("o_totalprice"), 2).alias("total"))
+        return df.groupBy("o_orderstatus", "o_orderpriority").agg(N(), F.round(F.sum("o_totalprice"), 2).alias("total"))
 
 
 for _kind in ("csv", "json", "orc", "parquet"):
@@ -61,13 +62,13 @@ def roundtrip_libsvm(s, d):
     names = sorted(r[0] for r in encode.dictionary(tx, 2).select("item").collect())
     path = formats.scratch_path(s, "libsvm")
     formats.to_libsvm(tx, names).write.text(path)
-    return formats.from_libsvm(s.read.text(path), names).groupBy(F.array_join(F.array_sort("items"), " & ").alias("items"), "label").agg(N)
+    return formats.from_libsvm(s.read.text(path), names).groupBy(F.array_join(F.array_sort("items"), " & ").alias("items"), "label").agg(N())
 
 
 @op("partitioned_write", "SELECT o_orderstatus, count(*) AS n FROM orders WHERE o_orderkey % 5 = 3 GROUP BY 1")
 def partitioned_write(s, d):
     path = formats.write_partitioned(table(s, d, "orders").select("o_orderstatus", (F.col("o_orderkey") % 5).alias("fold")), "fold")
-    return s.read.parquet(path).where("fold = 3").groupBy("o_orderstatus").agg(N)
+    return s.read.parquet(path).where("fold = 3").groupBy("o_orderstatus").agg(N())
 
 
 # -- projection and filters ------------------------------------------------------------------------
@@ -81,7 +82,7 @@ def project_exprs(s, d):
 @op("filter_predicates", "SELECT count(*) AS n FROM part WHERE p_type IN ('PROMO', 'SMALL') AND p_size BETWEEN 5 AND 30 AND p_name LIKE '%ring%' AND p_brand IS NOT NULL AND NOT (p_type IS NOT DISTINCT FROM NULL)")
 def filter_predicates(s, d):
     p = table(s, d, "part")
-    return p.where(F.col("p_type").isin("PROMO", "SMALL") & F.col("p_size").between(5, 30) & F.col("p_name").like("%ring%") & F.col("p_brand").isNotNull() & ~F.col("p_type").eqNullSafe(F.lit(None).cast("string"))).agg(N)
+    return p.where(F.col("p_type").isin("PROMO", "SMALL") & F.col("p_size").between(5, 30) & F.col("p_name").like("%ring%") & F.col("p_brand").isNotNull() & ~F.col("p_type").eqNullSafe(F.lit(None).cast("string"))).agg(N())
 
 
 BASKET = "(SELECT l_orderkey AS k, list(DISTINCT p_type) AS items FROM lineitem JOIN part ON l_partkey = p_partkey GROUP BY 1)"
@@ -93,17 +94,17 @@ def _basket(s, d) -> DataFrame:
 
 @op("covers_all", f"SELECT count(*) AS n FROM {BASKET} WHERE list_has_all(items, ['PROMO', 'SMALL'])")
 def covers_all(s, d):
-    return _basket(s, d).where(F.forall(F.array(F.lit("PROMO"), F.lit("SMALL")), lambda x: F.array_contains("items", x))).agg(N)
+    return _basket(s, d).where(F.forall(F.array(F.lit("PROMO"), F.lit("SMALL")), lambda x: F.array_contains("items", x))).agg(N())
 
 
 @op("covers_any", f"SELECT count(*) AS n FROM {BASKET} WHERE list_has_any(items, ['PROMO', 'SMALL'])")
 def covers_any(s, d):
-    return _basket(s, d).where(F.arrays_overlap("items", F.array(F.lit("PROMO"), F.lit("SMALL")))).agg(N)
+    return _basket(s, d).where(F.arrays_overlap("items", F.array(F.lit("PROMO"), F.lit("SMALL")))).agg(N())
 
 
 @op("covers_none", f"SELECT count(*) AS n FROM {BASKET} WHERE NOT list_has_any(items, ['PROMO', 'SMALL'])")
 def covers_none(s, d):
-    return _basket(s, d).where(~F.exists("items", lambda x: x.isin("PROMO", "SMALL"))).agg(N)
+    return _basket(s, d).where(~F.exists("items", lambda x: x.isin("PROMO", "SMALL"))).agg(N())
 
 
 # -- joins -------------------------------------------------------------------------------------------
@@ -118,17 +119,17 @@ def small(df: DataFrame, limit: int = SMALL_SIDE) -> DataFrame:
 
 @op("join_inner_broadcast", "SELECT n_name, count(*) AS n FROM customer JOIN nation ON c_nationkey = n_nationkey GROUP BY 1")
 def join_inner_broadcast(s, d):
-    return table(s, d, "customer").join(small(table(s, d, "nation")), F.col("c_nationkey") == F.col("n_nationkey")).groupBy("n_name").agg(N)
+    return table(s, d, "customer").join(small(table(s, d, "nation")), F.col("c_nationkey") == F.col("n_nationkey")).groupBy("n_name").agg(N())
 
 
 @op("join_sort_merge", "SELECT o_orderstatus, count(*) AS n, round(sum(l_quantity), 2) AS q FROM orders JOIN lineitem ON o_orderkey = l_orderkey GROUP BY 1")
 def join_sort_merge(s, d):
-    return table(s, d, "orders").hint("merge").join(table(s, d, "lineitem"), F.col("o_orderkey") == F.col("l_orderkey")).groupBy("o_orderstatus").agg(N, F.round(F.sum("l_quantity"), 2).alias("q"))
+    return table(s, d, "orders").hint("merge").join(table(s, d, "lineitem"), F.col("o_orderkey") == F.col("l_orderkey")).groupBy("o_orderstatus").agg(N(), F.round(F.sum("l_quantity"), 2).alias("q"))
 
 
 @op("join_shuffle_hash", "SELECT c_mktsegment, count(*) AS n FROM orders JOIN customer ON o_custkey = c_custkey GROUP BY 1")
 def join_shuffle_hash(s, d):
-    return table(s, d, "orders").join(table(s, d, "customer").hint("shuffle_hash"), F.col("o_custkey") == F.col("c_custkey")).groupBy("c_mktsegment").agg(N)
+    return table(s, d, "orders").join(table(s, d, "customer").hint("shuffle_hash"), F.col("o_custkey") == F.col("c_custkey")).groupBy("c_mktsegment").agg(N())
 
 
 def _outer(how: str, word: str) -> None:
@@ -136,7 +137,7 @@ def _outer(how: str, word: str) -> None:
     def run(s, d):
         a = table(s, d, "documents").where("doc_id % 3 <> 0").select(F.col("doc_id").alias("a"))
         b = table(s, d, "labels").where("doc_id % 2 = 0").select(F.col("doc_id").alias("b"))
-        return a.join(b, F.col("a") == F.col("b"), how).groupBy(F.col("a").isNull().alias("no_doc"), F.col("b").isNull().alias("no_label")).agg(N)
+        return a.join(b, F.col("a") == F.col("b"), how).groupBy(F.col("a").isNull().alias("no_doc"), F.col("b").isNull().alias("no_label")).agg(N())
 
 
 for _how, _word in (("left", "LEFT"), ("right", "RIGHT"), ("full", "FULL")):
@@ -145,7 +146,7 @@ for _how, _word in (("left", "LEFT"), ("right", "RIGHT"), ("full", "FULL")):
 
 @op("join_semi", "SELECT count(*) AS n FROM orders WHERE EXISTS (SELECT 1 FROM lineitem WHERE l_orderkey = o_orderkey)")
 def join_semi(s, d):
-    return table(s, d, "orders").join(table(s, d, "lineitem"), F.col("o_orderkey") == F.col("l_orderkey"), "left_semi").agg(N)
+    return table(s, d, "orders").join(table(s, d, "lineitem"), F.col("o_orderkey") == F.col("l_orderkey"), "left_semi").agg(N())
 
 
 @op("join_anti", "SELECT o_orderkey FROM orders WHERE NOT EXISTS (SELECT 1 FROM lineitem WHERE l_orderkey = o_orderkey)")
@@ -164,13 +165,13 @@ BANDS = [(0, 1.0, 11.0), (1, 11.0, 26.0), (2, 26.0, 51.0)]
 @op("join_range", "SELECT band, count(*) AS n FROM lineitem JOIN (VALUES (0, 1, 11), (1, 11, 26), (2, 26, 51)) b(band, lo, hi) ON l_quantity >= lo AND l_quantity < hi GROUP BY band")
 def join_range(s, d):
     bands = F.broadcast(s.createDataFrame(BANDS, "band int, lo double, hi double"))
-    return table(s, d, "lineitem").join(bands, (F.col("l_quantity") >= F.col("lo")) & (F.col("l_quantity") < F.col("hi"))).groupBy("band").agg(N)
+    return table(s, d, "lineitem").join(bands, (F.col("l_quantity") >= F.col("lo")) & (F.col("l_quantity") < F.col("hi"))).groupBy("band").agg(N())
 
 
 @op("join_nested_loop", f"SELECT array_to_string(p, ' & ') AS pattern, count(*) AS n FROM (VALUES (['PROMO', 'SMALL']), (['ECONOMY']), (['LARGE', 'MEDIUM'])) v(p) JOIN {BASKET} b ON list_has_all(b.items, p) GROUP BY p")
 def join_nested_loop(s, d):
     patterns = s.createDataFrame([(["PROMO", "SMALL"],), (["ECONOMY"],), (["LARGE", "MEDIUM"],)], "pattern array<string>")
-    return contained(_basket(s, d), patterns).groupBy(F.array_join("pattern", " & ").alias("pattern"), ).agg(N)
+    return contained(_basket(s, d), patterns).groupBy(F.array_join("pattern", " & ").alias("pattern"), ).agg(N())
 
 
 @op("join_asof", """SELECT p.event_id, c.event_id AS click_id FROM (SELECT * FROM events WHERE event_type = 'purchase') p
@@ -191,7 +192,7 @@ def join_interval(s, d):
     left = e.where("event_type = 'error'").select("user_id", F.col("ts").alias("t0"), F.explode(F.array(hour, hour + 1)).alias("h"))
     right = e.select(F.col("user_id").alias("u"), F.col("ts").alias("t1"), hour.alias("h1"))
     met = left.join(right, (F.col("user_id") == F.col("u")) & (F.col("h") == F.col("h1")))
-    return met.where((F.col("t1") > F.col("t0")) & (F.unix_micros("t1") - F.unix_micros("t0") <= 3_600_000_000)).agg(N)
+    return met.where((F.col("t1") > F.col("t0")) & (F.unix_micros("t1") - F.unix_micros("t0") <= 3_600_000_000)).agg(N())
 
 
 @op("join_self_candidates", f"SELECT a, b, count(*) AS n FROM (SELECT x.i AS a, y.i AS b FROM (SELECT k, unnest(items) AS i FROM {BASKET}) x JOIN (SELECT k, unnest(items) AS i FROM {BASKET}) y ON x.k = y.k AND x.i < y.i) GROUP BY ALL")
@@ -199,7 +200,7 @@ def join_self_candidates(s, d):
     """Pairs inside each small set, without a self-join."""
     items = F.array_sort("items")
     pairs = F.flatten(F.transform(items, lambda x: F.transform(F.filter(items, lambda y: y > x), lambda y: F.struct(x.alias("a"), y.alias("b")))))
-    return _basket(s, d).select(F.explode(pairs).alias("p")).groupBy("p.a", "p.b").agg(N)
+    return _basket(s, d).select(F.explode(pairs).alias("p")).groupBy("p.a", "p.b").agg(N())
 
 
 LINE_KEY = "l_extendedprice DESC, l_linenumber, l_partkey, l_suppkey"
@@ -217,7 +218,7 @@ def lateral_topk(s, d):
 
 @op("agg_basic", "SELECT l_returnflag, l_linestatus, count(*) AS n, round(sum(l_quantity), 2) AS s, round(avg(l_discount), 6) AS a, min(l_tax) AS lo, max(l_tax) AS hi FROM lineitem GROUP BY ALL")
 def agg_basic(s, d):
-    return table(s, d, "lineitem").groupBy("l_returnflag", "l_linestatus").agg(N, F.round(F.sum("l_quantity"), 2).alias("s"), F.round(F.avg("l_discount"), 6).alias("a"), F.min("l_tax").alias("lo"), F.max("l_tax").alias("hi"))
+    return table(s, d, "lineitem").groupBy("l_returnflag", "l_linestatus").agg(N(), F.round(F.sum("l_quantity"), 2).alias("s"), F.round(F.avg("l_discount"), 6).alias("a"), F.min("l_tax").alias("lo"), F.max("l_tax").alias("hi"))
 
 
 @op("agg_filtered", "SELECT l_returnflag, count(*) FILTER (WHERE l_linestatus = 'O') AS o, count(*) FILTER (WHERE l_linestatus <> 'O') AS f FROM lineitem GROUP BY 1")
@@ -270,12 +271,12 @@ def grouping_sets(s, d):
 
 @op("rollup", "SELECT l_returnflag, l_linestatus, count(*) AS n, CAST(GROUPING(l_returnflag, l_linestatus) AS BIGINT) AS g FROM lineitem GROUP BY ROLLUP (l_returnflag, l_linestatus)")
 def rollup(s, d):
-    return table(s, d, "lineitem").rollup("l_returnflag", "l_linestatus").agg(N, F.grouping_id().alias("g"))
+    return table(s, d, "lineitem").rollup("l_returnflag", "l_linestatus").agg(N(), F.grouping_id().alias("g"))
 
 
 @op("cube", "SELECT l_returnflag, l_linestatus, count(*) AS n, CAST(GROUPING(l_returnflag, l_linestatus) AS BIGINT) AS g FROM lineitem GROUP BY CUBE (l_returnflag, l_linestatus)")
 def cube(s, d):
-    return table(s, d, "lineitem").cube("l_returnflag", "l_linestatus").agg(N, F.grouping_id().alias("g"))
+    return table(s, d, "lineitem").cube("l_returnflag", "l_linestatus").agg(N(), F.grouping_id().alias("g"))
 
 
 @op("pivot", "SELECT l_returnflag, count(*) FILTER (WHERE l_linestatus = 'F') AS F, count(*) FILTER (WHERE l_linestatus = 'O') AS O FROM lineitem GROUP BY 1")
@@ -291,7 +292,7 @@ def unpivot(s, d):
 
 @op("having", "SELECT p_brand, count(*) AS n FROM part GROUP BY 1 HAVING count(*) >= 80")
 def having(s, d):
-    return table(s, d, "part").groupBy("p_brand").agg(N).where("n >= 80")
+    return table(s, d, "part").groupBy("p_brand").agg(N()).where("n >= 80")
 
 
 # -- windows and order ----------------------------------------------------------------------------------
@@ -299,7 +300,7 @@ BRANDS = "(SELECT p_brand, count(*) AS n FROM part GROUP BY 1)"
 
 
 def _brands(s, d):
-    return table(s, d, "part").groupBy("p_brand").agg(N)
+    return table(s, d, "part").groupBy("p_brand").agg(N())
 
 
 @op("win_rank", f"SELECT p_brand, CAST(row_number() OVER w AS INT) AS rn, CAST(rank() OVER (ORDER BY n DESC) AS INT) AS rk, CAST(dense_rank() OVER (ORDER BY n DESC) AS INT) AS dr, round(percent_rank() OVER (ORDER BY n DESC), 6) AS pr, CAST(ntile(4) OVER w AS INT) AS nt FROM {BRANDS} WINDOW w AS (ORDER BY n DESC, p_brand)")
@@ -409,7 +410,7 @@ def json_fns(s, d):
 
 @op("explode", f"SELECT item, count(*) AS n FROM (SELECT unnest(items) AS item FROM {BASKET}) GROUP BY 1")
 def explode(s, d):
-    return _basket(s, d).select(F.explode("items").alias("item")).groupBy("item").agg(N)
+    return _basket(s, d).select(F.explode("items").alias("item")).groupBy("item").agg(N())
 
 
 @op("posexplode", "SELECT vec_id, CAST(i - 1 AS INT) AS pos FROM (SELECT vec_id, unnest(embedding) AS x, generate_subscripts(embedding, 1) AS i FROM embeddings) WHERE x > 0.3")
@@ -433,28 +434,28 @@ def bitmap_support(s, d):
 @op("sample_arith", "SELECT o_orderstatus, count(*) AS n FROM orders WHERE (o_orderkey * 2654435761) % 4294967296 < 429496730 GROUP BY 1")
 def sample_arith(s, d):
     """A sampling operator: a tenth of the rows by key arithmetic."""
-    return table(s, d, "orders").where((F.col("o_orderkey") * 2654435761) % 4294967296 < 429496730).groupBy("o_orderstatus").agg(N)
+    return table(s, d, "orders").where((F.col("o_orderkey") * 2654435761) % 4294967296 < 429496730).groupBy("o_orderstatus").agg(N())
 
 
 @op("stratified")
 def stratified(s, d):
-    return table(s, d, "labels").sampleBy("toxic", {0: 0.2, 1: 1.0}, seed=5).groupBy("toxic").agg(N)
+    return table(s, d, "labels").sampleBy("toxic", {0: 0.2, 1: 1.0}, seed=5).groupBy("toxic").agg(N())
 
 
 @op("band_equal", "SELECT CAST(least(4, greatest(0, floor((o_totalprice - 1000) / (499000 / 5)))) AS INT) AS band, count(*) AS n FROM orders GROUP BY 1")
 def band_equal(s, d):
-    return table(s, d, "orders").groupBy(encode.band_equal(F.col("o_totalprice"), 1000, 500000, 5).alias("band")).agg(N)
+    return table(s, d, "orders").groupBy(encode.band_equal(F.col("o_totalprice"), 1000, 500000, 5).alias("band")).agg(N())
 
 
 @op("band_quantile", "WITH c AS (SELECT quantile_cont(o_totalprice, 0.25) AS a, quantile_cont(o_totalprice, 0.5) AS b, quantile_cont(o_totalprice, 0.75) AS c FROM orders) SELECT CAST((o_totalprice >= a)::INT + (o_totalprice >= b)::INT + (o_totalprice >= c)::INT AS INT) AS band, count(*) AS n FROM orders, c GROUP BY 1")
 def band_quantile(s, d):
     o = table(s, d, "orders")
-    return o.groupBy(encode.band_cuts(F.col("o_totalprice"), encode.quantile_cuts(o, "o_totalprice", 4)).alias("band")).agg(N)
+    return o.groupBy(encode.band_cuts(F.col("o_totalprice"), encode.quantile_cuts(o, "o_totalprice", 4)).alias("band")).agg(N())
 
 
 @op("band_cuts", "SELECT CAST((l_quantity >= 11)::INT + (l_quantity >= 31)::INT AS INT) AS band, count(*) AS n FROM lineitem GROUP BY 1")
 def band_cuts(s, d):
-    return table(s, d, "lineitem").groupBy(encode.band_cuts(F.col("l_quantity"), [11.0, 31.0]).alias("band")).agg(N)
+    return table(s, d, "lineitem").groupBy(encode.band_cuts(F.col("l_quantity"), [11.0, 31.0]).alias("band")).agg(N())
 
 
 @op("band_entropy", f"""WITH c AS (SELECT l_quantity AS v, sum(CASE WHEN l_returnflag = 'R' AND l_quantity > 30 THEN 1 ELSE 0 END) AS c1, count(*) - sum(CASE WHEN l_returnflag = 'R' AND l_quantity > 30 THEN 1 ELSE 0 END) AS c0 FROM lineitem GROUP BY 1),

@@ -51,25 +51,26 @@ def drain_complete(df: DataFrame) -> DataFrame:
     return df.sparkSession.read.schema(df.schema).parquet(f"{path}/out")
 
 
-N = F.count(F.lit(1)).alias("n")
+def N():
+    return F.count(F.lit(1)).alias("n")
 
 
 @st("tumbling", "SELECT CAST(epoch(time_bucket(INTERVAL 1 DAY, ts)) AS BIGINT) AS start, event_type, count(*) AS n FROM events GROUP BY ALL")
 def tumbling(spark, d):
-    w = stream(spark, d).withWatermark("ts", "1 hour").groupBy(F.window("ts", "1 day").alias("w"), "event_type").agg(N)
+    w = stream(spark, d).withWatermark("ts", "1 hour").groupBy(F.window("ts", "1 day").alias("w"), "event_type").agg(N())
     return drain_complete(w.select(F.unix_timestamp("w.start").alias("start"), "event_type", "n"))
 
 
 @st("sliding", "SELECT CAST(epoch(b - i * INTERVAL 12 HOUR) AS BIGINT) AS start, count(*) AS n FROM (SELECT time_bucket(INTERVAL 12 HOUR, ts) AS b, unnest([0, 1]) AS i FROM events) GROUP BY 1")
 def sliding(spark, d):
-    w = stream(spark, d).groupBy(F.window("ts", "1 day", "12 hours").alias("w")).agg(N)
+    w = stream(spark, d).groupBy(F.window("ts", "1 day", "12 hours").alias("w")).agg(N())
     return drain_complete(w.select(F.unix_timestamp("w.start").alias("start"), "n"))
 
 
 @st("session", """WITH g AS (SELECT user_id, ts, CASE WHEN ts - lag(ts) OVER (PARTITION BY user_id ORDER BY ts) < INTERVAL 6 HOUR THEN 0 ELSE 1 END AS fresh FROM events),
     s AS (SELECT user_id, sum(fresh) OVER (PARTITION BY user_id ORDER BY ts ROWS UNBOUNDED PRECEDING) AS k FROM g) SELECT user_id, count(DISTINCT k) AS sessions, count(*) AS n FROM s GROUP BY 1""")
 def session(spark, d):
-    w = stream(spark, d).groupBy(F.session_window("ts", "6 hours"), "user_id").agg(N)
+    w = stream(spark, d).groupBy(F.session_window("ts", "6 hours"), "user_id").agg(N())
     return drain_complete(w.select("user_id", "n")).groupBy("user_id").agg(F.count(F.lit(1)).alias("sessions"), F.sum("n").alias("n"))
 
 
@@ -123,7 +124,7 @@ def late_rows(spark, d):
 
     def once() -> dict:
         s = spark.readStream.schema(e.schema).parquet(f"{path}/in/*").withColumn("ts", F.col("ts").cast("timestamp"))
-        q = s.withWatermark("ts", "1 minute").groupBy(F.window("ts", "1 hour")).agg(N).writeStream.outputMode("update").option("checkpointLocation", f"{path}/checkpoint").foreachBatch(note).trigger(availableNow=True).start()
+        q = s.withWatermark("ts", "1 minute").groupBy(F.window("ts", "1 hour")).agg(N()).writeStream.outputMode("update").option("checkpointLocation", f"{path}/checkpoint").foreachBatch(note).trigger(availableNow=True).start()
         q.awaitTermination()
         return sum(o.get("numRowsDroppedByWatermark", 0) for p in q.recentProgress for o in map(dict, p["stateOperators"]))
 
