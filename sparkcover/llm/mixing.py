@@ -67,7 +67,8 @@ def edf_frame(ks: Column, frame: int) -> Column:
         )
 
     start = F.struct(F.transform(ks, lambda k: F.lit(0)).alias("done"), F.array().cast("array<int>").alias("out"))
-    return F.aggregate(F.sequence(F.lit(0), F.lit(frame - 1)), start, step, lambda s: s["out"])
+    slots = F.when(F.size(ks) > 0, F.sequence(F.lit(0), F.lit(frame - 1))).otherwise(F.array().cast("array<int>"))
+    return F.aggregate(slots, start, step, lambda s: s["out"])
 
 
 def schedule(counts: DataFrame, source: str = "source", frame: int = FRAME, weights: dict[str, float] | None = None) -> DataFrame:
@@ -79,7 +80,7 @@ def schedule(counts: DataFrame, source: str = "source", frame: int = FRAME, weig
     from pyspark.sql import Window
 
     turn = F.row_number().over(Window.partitionBy("i").orderBy("slot")) - 1
-    return slots.select(F.element_at("all", F.col("i") + 1).alias("x"), "slot", turn.alias("turn")).select(
+    return slots.select(F.get("all", F.col("i")).alias("x"), "slot", turn.alias("turn")).select(
         F.col("x.s").alias(source), F.col("x.k").alias("k"), "turn", "slot")
 
 
