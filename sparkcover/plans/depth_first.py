@@ -58,7 +58,7 @@ class Matrix:
         has = np.zeros((len(rows), len(names)), bool)
         for i, r in enumerate(rows):
             has[i, [at[x] for x in r]] = True
-        return cls(names, has, np.asarray(weights, np.int64).reshape(len(rows), -1))
+        return cls(names, has, np.asarray(weights, np.int64).reshape(len(rows), weights.shape[-1]))
 
     def holds(self, items: tuple[str, ...]) -> np.ndarray:
         at = {x: i for i, x in enumerate(self.names)}
