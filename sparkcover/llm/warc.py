@@ -28,13 +28,15 @@ from pyarrow import fs
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from sparkcover.runtime import materialize, scratch_path
+from sparkcover.runtime import free_shuffles, materialize, scratch_path
 
 REVISIT_BYTES = 100
 ARCHIVE_ROWS = 1024
 DICTIONARY_SAMPLE = 400
 DICTIONARY_BYTES = 16384
 LEVEL = 3
+#: Groups of copies that may be broadcast, some 60 bytes each; more are joined by a shuffle.
+BROADCAST_ROWS = 500_000
 
 # Fixed values of the formats.
 SKIPPABLE = 0x184D2A5D
@@ -165,6 +167,8 @@ def parse(raw: bytes, where: str = "") -> dict:
 def write(pages: DataFrame, folder: str, rows: int | None = None, key: str = "page_id", url: str = "url", html: str = "html") -> DataFrame:
     """Write ``pages`` as archives below ``folder``, a URI that executors can write to; returns archive, records, bytes."""
     spark = pages.sparkSession
+    place = spark.sparkContext._jvm.org.apache.hadoop.fs.Path(folder)
+    place.getFileSystem(spark.sparkContext._jsc.hadoopConfiguration()).mkdirs(place)
     payload = F.coalesce(F.col(html).cast("string"), F.lit("")).cast("binary")
     own = pages.select(F.col(key).cast("long").alias("page_id"), F.col(url).cast("string").alias("url"), payload.alias("payload"))
     # narrow rows decide who is the response; only groups of several rows are kept
@@ -172,14 +176,17 @@ def write(pages: DataFrame, folder: str, rows: int | None = None, key: str = "pa
     narrow = materialize(narrow, "warc-digests")
     rows = narrow.count() if rows is None else rows
     several = narrow.where(F.col("n") >= REVISIT_BYTES).groupBy("digest").agg(F.count(F.lit(1)).alias("copies"), F.min("page_id").alias("first")).where("copies > 1")
-    several = several.withColumnRenamed("digest", "d")
+    several = materialize(several.withColumnRenamed("digest", "d"), "warc-copies")
+    if several.count() <= BROADCAST_ROWS:
+        several = F.broadcast(several)
     own = own.withColumn("digest", F.unhex(F.sha2("payload", 256)))
     marked = own.join(several, F.col("digest") == F.col("d"), "left").drop("d")
     archives = max(1, -(-rows // ARCHIVE_ROWS))
     dealt = marked.withColumn("a", F.pmod(F.xxhash64("page_id", "digest"), F.lit(archives)))
     dealt = dealt.repartition(max(1, min(archives, 4096)), "a").sortWithinPartitions("a", "page_id")
-    sample = own.select("payload").where(F.length("payload") <= 65536).orderBy(F.xxhash64("page_id")).limit(DICTIONARY_SAMPLE).collect()
-    dictionary = spark.sparkContext.broadcast(train_dictionary([bytes(r[0]) for r in sample]))
+    drawn = F.pmod(F.xxhash64("page_id"), F.lit(max(1, rows))) < DICTIONARY_SAMPLE  # about as many, whatever the input
+    sample = own.where(drawn & (F.length("payload") <= 65536)).select("payload").collect()
+    dictionary = spark.sparkContext.broadcast(train_dictionary(sorted(bytes(r[0]) for r in sample)))
     # two equal rows with the smallest id: the first in order is the response, the next revisits it
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         store, base = fs.FileSystem.from_uri(folder)
@@ -214,7 +221,9 @@ def write(pages: DataFrame, folder: str, rows: int | None = None, key: str = "pa
             yield flush(number, lines())
 
     ordered = dealt.select("page_id", "url", "payload", "digest", "copies", "first", "a")
-    return materialize(ordered.mapInArrow(run, "archive string, records long, bytes long"), "warc-written")
+    written = materialize(ordered.mapInArrow(run, "archive string, records long, bytes long"), "warc-written")
+    free_shuffles(spark)
+    return written
 
 
 def read(spark: SparkSession, folder: str, with_payload: bool = True) -> DataFrame:
