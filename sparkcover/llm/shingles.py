@@ -17,23 +17,45 @@ def finish(h: np.ndarray) -> np.ndarray:
     return h ^ (h >> np.uint64(33))
 
 
-def word_hashes(text: str | None, lower: bool) -> np.ndarray:
-    """64-bit hash of each word [^\\x20\\x09-\\x0D]+; ``lower`` maps A-Z only."""
+def split_words(text: str | None, lower: bool) -> list[bytes]:
+    """The words [^\\x20\\x09-\\x0D]+ in UTF-8; ``lower`` maps A-Z only."""
     raw = (text or "").encode("utf-8", "surrogatepass")
-    words = (raw.lower() if lower else raw).split()
+    return (raw.lower() if lower else raw).split()
+
+
+def hash_words(words: list[bytes]) -> np.ndarray:
     return np.fromiter(map(xxhash.xxh3_64_intdigest, words), np.uint64, len(words))
 
 
+def word_hashes(text: str | None, lower: bool) -> np.ndarray:
+    """64-bit hash of each word."""
+    return hash_words(split_words(text, lower))
+
+
+def _join(left: np.ndarray, right: np.ndarray, salt: int) -> np.ndarray:
+    """Hash of two neighbouring runs from their hashes."""
+    h = left ^ (left >> np.uint64(29))
+    h *= MIX[0]
+    h += right * MIX[1]
+    h += np.uint64(salt)
+    return h
+
+
 def runs(words: np.ndarray, length: int) -> np.ndarray:
-    """Hash of each run of ``length`` consecutive words."""
+    """Hash of each run of ``length`` consecutive words, by doubling: log(length) passes."""
     n = len(words) - length + 1
     if n <= 0:
         return np.zeros(0, np.uint64)
-    h = np.zeros(n, np.uint64)
-    for k in range(length):
-        h = (h + words[k : k + n]) * MIX[k % len(MIX)] + np.uint64(k)
-        h ^= h >> np.uint64(29)
-    return finish(h)
+    part, size, out, done = words, 1, None, 0
+    while True:
+        if length & size:
+            piece = part[done : done + n]
+            out = piece if out is None else _join(out, piece, size + 64)
+            done += size
+        if 2 * size > length:
+            return finish(out)
+        part = _join(part[: len(part) - size], part[size:], size)
+        size *= 2
 
 
 def shingle_set(text: str | None) -> np.ndarray:

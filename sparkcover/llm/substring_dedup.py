@@ -31,26 +31,33 @@ import pyarrow as pa
 from pyspark.sql import DataFrame, Window
 from pyspark.sql import functions as F
 
-from sparkcover.llm.shingles import MIX, finish, runs, word_hashes
-from sparkcover.runtime import free_shuffles, materialize
+from sparkcover.llm.shingles import MIX, finish, hash_words, runs, split_words, word_hashes
+from sparkcover.runtime import drop_scratch, free_shuffles, materialize
 
 WINDOW = 35
 GRAM = 8
 BLOCK_BYTES = 1 << 21
 
 
+def _slide(pick, x: np.ndarray, wide: int) -> np.ndarray:
+    """``pick`` (minimum or maximum) over each ``wide`` consecutive values, by doubling."""
+    n, size = len(x) - wide + 1, 1
+    while 2 * size <= wide:
+        x = pick(x[: len(x) - size], x[size:])
+        size *= 2
+    return pick(x[:n], x[wide - size : wide - size + n])
+
+
 def anchors(words: np.ndarray, window: int = WINDOW, gram: int = GRAM) -> tuple[np.ndarray, np.ndarray]:
-    """(gram hashes, position of the anchor of each window): the leftmost smallest gram."""
+    """(anchor of each window, anchor at each place that has one): the smallest gram hash of a window."""
     grams = runs(words, gram)
     wide = window - gram + 1
     if len(grams) < wide:
-        return grams, np.zeros(0, np.int64)
-    n = len(grams) - wide + 1
-    out = np.empty(n, np.int64)
-    for at in range(0, n, 65536):
-        view = np.lib.stride_tricks.sliding_window_view(grams[at : min(n, at + 65536) + wide - 1], wide)
-        out[at : at + len(view)] = view.argmin(1) + np.arange(at, at + len(view))
-    return grams, out
+        return grams[:0], grams[:0]
+    least = _slide(np.minimum, grams, wide)
+    # a gram is the anchor of some window where the largest of its windows' minima is the gram itself
+    edge = np.zeros(wide - 1, np.uint64)
+    return least, grams[_slide(np.maximum, np.concatenate([edge, least, edge]), wide) == grams]
 
 
 def window_hashes(words: np.ndarray, window: int = WINDOW) -> np.ndarray:
@@ -136,9 +143,9 @@ def remove_repeats(docs: DataFrame, text: str = "text", key: str = "doc_id", win
         for b in batches:
             by_block: dict[int, list] = {}
             for block, t in zip(b.column(0).to_pylist(), b.column(1).to_pylist()):
-                grams, at = anchors(word_hashes(t, False), window)
-                if len(at):
-                    by_block.setdefault(block, []).append(grams[np.unique(at)])
+                _, placed = anchors(word_hashes(t, False), window)
+                if len(placed):
+                    by_block.setdefault(block, []).append(placed)
             for block, parts in by_block.items():
                 values, counts = np.unique(np.concatenate(parts), return_counts=True)
                 yield pa.RecordBatch.from_arrays([pa.array(values.view(np.int64)), pa.array(np.full(len(values), block, np.int32)), pa.array(counts.astype(np.int32))], names=["anchor", "block", "n"])
@@ -146,6 +153,7 @@ def remove_repeats(docs: DataFrame, text: str = "text", key: str = "doc_id", win
     standing = materialize(docs.select("block", "text").mapInArrow(scan, "anchor long, block int, n int"), "anchors")
     several = materialize(standing.groupBy(F.col("anchor").alias("a")).agg(F.sum("n").alias("total")).where("total > 1").select("a"), "recurring-anchors")
     routed = materialize(standing.join(several, F.col("anchor") == F.col("a")).select("block", "anchor").distinct(), "routed-anchors")
+    drop_scratch(standing, several)
     free_shuffles(docs.sparkSession)
 
     def confirm(texts: pd.DataFrame, marks: pd.DataFrame) -> pd.DataFrame:
@@ -154,9 +162,8 @@ def remove_repeats(docs: DataFrame, text: str = "text", key: str = "doc_id", win
         if len(known):
             for t in texts.text:
                 words = word_hashes(t, False)
-                grams, at = anchors(words, window)
-                if len(at):
-                    name = grams[at]
+                name, _ = anchors(words, window)
+                if len(name):
                     place = np.minimum(np.searchsorted(known, name), len(known) - 1)
                     hit = known[place] == name
                     names.append(name[hit])
@@ -172,18 +179,19 @@ def remove_repeats(docs: DataFrame, text: str = "text", key: str = "doc_id", win
 
     met = docs.groupBy("block").cogroup(routed.groupBy("block")).applyInPandas(confirm, "anchor long, phrase long, block int, n int")
     met = materialize(met, "windows")
+    drop_scratch(routed)
     free_shuffles(docs.sparkSession)
     # one row for each block that has the window, so a group is no larger than the number of blocks
     everywhere = F.sum("n").over(Window.partitionBy("phrase", "anchor"))
     phrases = materialize(met.withColumn("total", everywhere).where("total > 1").select("block", "phrase"), "phrases")
+    drop_scratch(met)
     free_shuffles(docs.sparkSession)
 
     def strip(texts: pd.DataFrame, marks: pd.DataFrame) -> pd.DataFrame:
         recurring = np.unique(marks.phrase.to_numpy(np.int64).view(np.uint64)) if len(marks) else np.zeros(0, np.uint64)
-        hashed = [word_hashes(t, False) for t in texts.text]
+        split = [split_words(t, False) for t in texts.text]
         rows = []
-        for i, t, mask in zip(texts.doc_id, texts.text, covered(hashed, recurring, window)):
-            words = (t or "").encode("utf-8", "surrogatepass").split()
+        for i, words, mask in zip(texts.doc_id, split, covered([hash_words(w) for w in split], recurring, window)):
             n, kept = len(words), words if mask is None else [w for w, m in zip(words, mask) if not m]
             joined = b" ".join(kept)
             rows.append((i, n, n - len(kept), hashlib.sha256(joined).hexdigest(), joined.decode("utf-8", "surrogatepass") if with_text else ""))
