@@ -190,7 +190,8 @@ def near_duplicates(vectors: DataFrame, vector: str = "embedding", label: str =
         done.append(materialize(rows.join(counts.where(F.col("n") <= cell), F.col("node") == F.col("k")).select("vec_id", "node", "v"), "leaf"))
         big = materialize(rows.join(large, F.col("node") == F.col("k")).select(
             "vec_id", "node", "v", "n", F.ceil(F.col("n") / SALT_ROWS).cast("int").alias("salts"), F.pmod(F.xxhash64(F.lit(level), "vec_id"), F.col("n")).alias("draw")), "big")
-        pivots = big.where(F.col("draw") < PIVOTS).select("node", F.explode(F.sequence(F.lit(0), F.col("salts") - 1)).alias("salt"), F.lit(0).alias("flag"), "vec_id", "v")
+        # enough pivots for children of about half a cell, so that few and full leaves are paired
+        pivots = big.where(F.col("draw") < F.least(F.lit(PIVOTS), F.ceil(2 * F.col("n") / cell) + 2)).select("node", F.explode(F.sequence(F.lit(0), F.col("salts") - 1)).alias("salt"), F.lit(0).alias("flag"), "vec_id", "v")
         spread = big.select("node", F.pmod(F.xxhash64("vec_id"), F.col("salts")).cast("int").alias("salt"), F.lit(1).alias("flag"), "vec_id", "v")
         # a node without a drawn pivot keeps its rows for the next level's draw
         ordered = pivots.unionByName(spread)
