@@ -36,17 +36,28 @@ class Forest:
         return kids, self.root[kids]
 
 
-def components(edges: DataFrame, u: str = "u", v: str = "v", limit: int = 60) -> DataFrame:
+def _stars(links: DataFrame) -> bool:
+    """Has each node one smaller neighbour, which has none itself? Then that is the smallest of its component."""
+    seen = links.agg(F.count(F.lit(1)).alias("n"), F.count_distinct("hi").alias("hi")).first()
+    roots = links.select(F.col("lo").alias("k")).distinct()
+    return seen["n"] == seen["hi"] and links.join(roots, F.col("hi") == F.col("k"), "left_semi").isEmpty()
+
+
+def components(edges: DataFrame, u: str = "u", v: str = "v", limit: int = 60, most_rounds: int | None = None) -> DataFrame:
     """(node, component) for each node of ``edges``; component is the smallest node reachable.
 
     Alternates large-star and small-star steps, which keep connectivity and end in stars around the
     smallest node. Minima are taken with map-side combine and written before they are joined, so that a node with very many
     neighbours is a join key that adaptive execution can split. Every step writes a table: lineage stays short.
+    With ``most_rounds`` it may stop early: then ``component`` is some smaller node of the same component.
     """
     now = edges.select(F.greatest(u, v).alias("hi"), F.least(u, v).alias("lo")).where("hi <> lo").distinct()
     now = materialize(now, "links")
-    mark = None
-    for _ in range(limit):
+    for done in range(limit):
+        if done == most_rounds or _stars(now):
+            best = now.groupBy(F.col("hi").alias("node")).agg(F.min("lo").alias("component"))
+            roots = now.select(F.col("lo").alias("node")).distinct().join(now.select(F.col("hi").alias("k")), F.col("node") == F.col("k"), "left_anti")
+            return best.unionByName(roots.select("node", F.col("node").alias("component")))
         both = now.unionByName(now.select(F.col("lo").alias("hi"), F.col("hi").alias("lo")))
         low = materialize(both.groupBy(F.col("hi").alias("k")).agg(F.min("lo").alias("m")).select("k", F.least("k", "m").alias("m")), "links-low")
         # every larger neighbour of k now hangs on the minimum around k
@@ -57,8 +68,4 @@ def components(edges: DataFrame, u: str = "u", v: str = "v", limit: int = 60) ->
         small = materialize(met.select("e.hi", "e.lo").where("hi <> lo").distinct(), "links")
         drop_scratch(now, low, large, least)
         now = small
-        seen = now.agg(F.count(F.lit(1)), F.sum((F.xxhash64("hi", "lo") % 1000003).cast("long"))).first()
-        if tuple(seen) == mark:
-            return now.select(F.col("hi").alias("node"), F.col("lo").alias("component")).unionByName(now.select(F.col("lo").alias("node"), F.col("lo").alias("component")).distinct())
-        mark = tuple(seen)
     raise RuntimeError(f"components did not settle in {limit} rounds")

@@ -4,8 +4,8 @@ Two sets of sizes a <= b with 4*|r & s| >= 3*|r | s| differ in at most (a+b)/7 e
 smaller and 2b/7 for the larger. Sets fall in size bands (powers of ``BAND``); for each band the universe of
 shingles is hashed into a fixed number of segments, and a set's part in a segment is one signature. A set with more non-empty
 segments than it may have differences must share a whole segment with each partner, and by ordering segments alike
-in all sets it is enough to index the first ``H + 1`` of them. The allocation is by cost: segments of shingles that are frequent in a
-bounded sample of the corpus come last in the order, so they are used only where the rest isn't enough. A set whose
+in all sets it is enough to index the first ``H + 1`` of them. The allocation is by cost: segments whose shingles are all frequent in a
+bounded sample of the corpus come last in the order, the more frequent the later, so they are used only where the rest isn't enough. A set whose
 segments are too few gets the one-deletion neighbourhood of each segment as well, which counts two differences, and if
 even that is not enough, every shingle becomes a segment of its own. Sets are indexed in their own band, and in the one
 below where a smaller partner may lie.
@@ -34,13 +34,13 @@ from pyspark.sql import functions as F
 
 from sparkcover.llm.components import components
 from sparkcover.llm.shingles import MIX, finish, shingle_set
-from sparkcover.runtime import free_shuffles, materialize
+from sparkcover.runtime import drop_scratch, free_shuffles, materialize
 
 BAND = 4
 #: Segments for each element of a band's largest set.
-SEGMENTS = 0.6
+SEGMENTS = 2.0
 CELLS = 256
-SAMPLE_DOCS = 8192
+SAMPLE_DOCS = 32768
 #: Rows of ids that may be broadcast, 16 bytes each; beyond it the join shuffles.
 BROADCAST_ROWS = 1_000_000
 
@@ -64,20 +64,20 @@ def _segment_hashes(s: np.ndarray, k: int) -> tuple[np.ndarray, np.ndarray, np.n
     return order, starts, sig
 
 
-def signatures(s: np.ndarray, hot: np.ndarray) -> np.ndarray:
-    """All signatures that index the set ``s``; ``hot`` are frequent shingles, sorted."""
+def signatures(s: np.ndarray, hot: np.ndarray, seen: np.ndarray | None = None) -> np.ndarray:
+    """All signatures that index the set ``s``; ``hot`` are frequent shingles, sorted, met ``seen`` times in the sample."""
     n = len(s)
     k = band(n)
-    common = np.zeros(n, bool)
+    common = np.zeros(n, np.int64)
     if len(hot):
         at = np.minimum(np.searchsorted(hot, s), len(hot) - 1)
-        common = hot[at] == s
+        common = np.where(hot[at] == s, 1 if seen is None else seen[at], 0)
     out = []
     for own, allowed in ((k, n // 3), (k - 1, 2 * n // 7)):
         if own < k and (own < 0 or 3 * n > 4 * (BAND ** (own + 1) - 1)):
             continue  # no smaller partner lies in the band below
         order, starts, sig = _segment_hashes(s, own)
-        cost = np.logical_and.reduceat(common[order], starts)
+        cost = np.minimum.reduceat(common[order], starts)  # no more sets have a segment than have its rarest shingle
         rank = np.lexsort((sig, cost))
         out.append(sig[rank[: allowed + 1]])
         if len(sig) <= allowed:
@@ -112,8 +112,8 @@ def node_of(s: np.ndarray) -> tuple[int, int]:
     return int.from_bytes(d[:8], "little", signed=True), int.from_bytes(d[8:], "little", signed=True)
 
 
-def frequent(docs: DataFrame, sample_docs: int = SAMPLE_DOCS, least: int = 2) -> np.ndarray:
-    """Shingles of several documents in a bounded sample, drawn by hash of the id."""
+def frequent(docs: DataFrame, sample_docs: int = SAMPLE_DOCS, least: int = 3) -> tuple[np.ndarray, np.ndarray]:
+    """Shingles of several documents in a bounded sample drawn by hash of the id, sorted, and how many have each."""
     total = docs.count()
     draw = F.pmod(F.xxhash64(F.lit("sample"), "doc_id"), F.lit(max(1, total)))
 
@@ -123,11 +123,20 @@ def frequent(docs: DataFrame, sample_docs: int = SAMPLE_DOCS, least: int = 2) ->
                 yield pa.RecordBatch.from_arrays([pa.array(shingle_set(t).view(np.int64))], names=["h"])
 
     counted = docs.where(draw < sample_docs).select("text").mapInArrow(run, "h long").groupBy("h").count().where(F.col("count") >= least)
-    got = counted.select("h").toPandas().h.to_numpy(np.int64)  # bounded by the sample
-    return np.sort(got.view(np.uint64))
 
+    def pack(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        for b in batches:
+            h, n = np.asarray(b.column(0)), np.minimum(np.asarray(b.column(1)), 1 << 30).astype(np.int32)
+            yield pa.RecordBatch.from_arrays([pa.array([h.tobytes()], pa.binary()), pa.array([n.tobytes()], pa.binary())], names=["h", "n"])
+
+    got = counted.select("h", "count").mapInArrow(pack, "h binary, n binary").collect()  # 12 bytes each, bounded by the sample
+    h = np.concatenate([np.frombuffer(bytes(r["h"]), np.uint64) for r in got] or [np.zeros(0, np.uint64)])
+    n = np.concatenate([np.frombuffer(bytes(r["n"]), np.int32) for r in got] or [np.zeros(0, np.int32)])
+    order = np.argsort(h)
+    return h[order], n[order]
 
-def prepare(docs: DataFrame, hot: np.ndarray) -> DataFrame:
+
+def prepare(docs: DataFrame, hot: tuple[np.ndarray, np.ndarray]) -> DataFrame:
     """doc_id, n, node, proof, sigs, cells: of each document; sigs and cells only with the first copy in a task."""
     sent = docs.sparkSession.sparkContext.broadcast(hot)
     kind = docs.schema["doc_id"].dataType.simpleString()
@@ -149,7 +158,7 @@ def prepare(docs: DataFrame, hot: np.ndarray) -> DataFrame:
                         cells.append(None)
                     else:
                         seen.add(node)
-                        sigs.append(signatures(s, sent.value).view(np.int64))
+                        sigs.append(signatures(s, *sent.value).view(np.int64))
                         cells.append(histogram(s))
                 yield pa.RecordBatch.from_arrays([part.column(0), pa.array(n, pa.int64()), pa.array(nodes, pa.int64()), pa.array(proofs, pa.int64()), pa.array(sigs, pa.list_(pa.int64())), pa.array(cells, pa.binary())], names=["doc_id", "n", "node", "proof", "sigs", "cells"])
 
@@ -226,45 +235,57 @@ def _verified(pairs: DataFrame, docs: DataFrame, firsts: DataFrame) -> DataFrame
 def jaccard_groups(docs: DataFrame, text: str = "text", key: str = "doc_id", sample_docs: int = SAMPLE_DOCS) -> DataFrame:
     """doc_id, n_shingles, component_id of every document."""
     docs = docs.select(F.col(key).cast("long").alias("doc_id"), F.col(text).cast("string").alias("text"))
-    prepared = materialize(prepare(docs, frequent(docs, sample_docs)), "shingled")
-    free_shuffles(docs.sparkSession)
+
+    def settle(df: DataFrame, tag: str, *over: DataFrame) -> DataFrame:
+        """Write ``df``, then give back the disk of its shuffles and of tables that are no longer read."""
+        out = materialize(df, tag)
+        drop_scratch(*over)
+        free_shuffles(docs.sparkSession)
+        return out
+
+    full = settle(prepare(docs, frequent(docs, sample_docs)), "shingled")
+    groups = settle(met(full), "met")
+    prepared = settle(full.select("doc_id", "n", "node", "proof"), "named")
+    in_play = groups.select("node").distinct()
+    cells = full.where(F.col("cells").isNotNull()).select("node", "n", "cells").join(in_play, "node", "left_semi")
+    cells = settle(cells.dropDuplicates(["node"]), "cells", full)
     named = prepared.where("n > 0 and doc_id is not null")
-    firsts = materialize(named.groupBy("node").agg(F.min("doc_id").alias("first"), F.min("proof").alias("p"), F.max("proof").alias("q")), "firsts")
+    firsts = settle(named.groupBy("node").agg(F.min("doc_id").alias("first"), F.min("proof").alias("p"), F.max("proof").alias("q")), "firsts")
     if not firsts.where("p <> q").isEmpty():
         raise RuntimeError("two different sets have the same 64-bit name")
     firsts = firsts.select("node", "first")
-    groups = materialize(met(prepared), "met")
-    free_shuffles(docs.sparkSession)
-    in_play = groups.select("node").distinct()
-    cells = prepared.where(F.col("cells").isNotNull()).select("node", "n", "cells").join(in_play, "node", "left_semi")
-    cells = materialize(cells.dropDuplicates(["node"]), "cells")
-    stars = groups.where("node <> leader").select(F.col("leader").alias("a"), F.col("node").alias("b")).distinct()
-    stars = materialize(_possible(stars, cells), "stars")
-    linked = materialize(_verified(stars, docs, firsts), "star-links")
-    free_shuffles(docs.sparkSession)
-
-    def grouped(edges: DataFrame) -> DataFrame:
-        return materialize(components(edges.select(F.col("a").alias("u"), F.col("b").alias("v"))), "groups")
-
-    first = grouped(linked)
-    placed = groups.join(first.withColumnRenamed("node", "k"), F.col("node") == F.col("k"), "left").select("sig", "node", "leader", F.coalesce("component", "node").alias("c"))
-    placed = materialize(placed, "placed")
-    # signatures that join several components; the star of each was looked at above
-    parts = materialize(placed.select("sig", "c").distinct(), "parts")
+    # from here on leaders only stand beside the others: pairs with a leader are looked at in the stars
+    followers = settle(groups.where("node <> leader"), "followers", groups)
+    stars = followers.select(F.col("leader").alias("a"), F.col("node").alias("b")).distinct()
+    stars = settle(_possible(stars, cells), "stars")
+    linked = settle(_verified(stars, docs, firsts), "star-links")
+
+    # labels that save work: two nodes of one label are in one component, others may or may not be
+    first = settle(components(linked.select(F.col("a").alias("u"), F.col("b").alias("v")), most_rounds=1), "groups")
+    several = followers.groupBy("sig").agg(F.count(F.lit(1)).alias("k")).where("k > 1").select("sig")
+    rest = settle(followers.join(several, "sig", "left_semi").select("sig", "node"), "rest", followers)
+    sized = rest.join(cells.select("node", "n"), "node")
+    placed = sized.join(first.withColumnRenamed("node", "k"), F.col("node") == F.col("k"), "left").select("sig", "node", "n", F.coalesce("component", "node").alias("c"))
+    placed = settle(placed, "placed", rest)
+    # signatures that join several components, and only pairs across them whose sizes allow a link
+    parts = settle(placed.groupBy("sig", "c").agg(F.min("n").alias("lo"), F.max("n").alias("hi")), "parts")
     mixed = parts.join(parts.groupBy("sig").agg(F.count(F.lit(1)).alias("n")).where("n > 1").select("sig"), "sig", "left_semi")
-    mixed = materialize(mixed, "mixed")
-    combos = mixed.select("sig", F.col("c").alias("c1")).join(mixed.select("sig", F.col("c").alias("c2")), "sig").where("c1 < c2")
-    one = placed.select("sig", F.col("c").alias("c1"), F.col("node").alias("a"), "leader")
-    two = placed.select("sig", F.col("c").alias("c2"), F.col("node").alias("b"))
-    crossed = combos.join(one, ["sig", "c1"]).join(two, ["sig", "c2"]).where("a <> leader and b <> leader")
-    crossed = crossed.select(F.least("a", "b").alias("a"), F.greatest("a", "b").alias("b")).distinct()
-    crossed = materialize(_possible(crossed, cells), "crossed")
+    mixed = settle(mixed, "mixed", parts)
+    sides = (mixed.select("sig", F.col("c").alias(f"c{i}"), F.col("lo").alias(f"lo{i}"), F.col("hi").alias(f"hi{i}")) for i in (1, 2))
+    combos = next(sides).join(next(sides), "sig").where("c1 < c2 AND 4 * hi1 >= 3 * lo2 AND 4 * hi2 >= 3 * lo1").select("sig", "c1", "c2")
+    combos = settle(combos, "combos", mixed)
+    one = placed.select("sig", F.col("c").alias("c1"), F.col("node").alias("a"), F.col("n").alias("na"))
+    two = placed.select("sig", F.col("c").alias("c2"), F.col("node").alias("b"), F.col("n").alias("nb"))
+    sizes = "4 * na >= 3 * nb AND 4 * nb >= 3 * na"
+    crossed = combos.join(one, ["sig", "c1"]).join(two, ["sig", "c2"]).where(sizes).select(F.least("a", "b").alias("a"), F.greatest("a", "b").alias("b")).distinct()
+    crossed = settle(crossed, "crossed", placed, combos)
+    crossed = settle(_possible(crossed, cells), "possible", crossed)
     more = _verified(crossed, docs, firsts)
-    last = linked.unionByName(more)
+    last = settle(linked.unionByName(more), "links", linked)
     mapped = last.join(firsts.select(F.col("node").alias("a"), F.col("first").alias("u")), "a").join(firsts.select(F.col("node").alias("b"), F.col("first").alias("v")), "b").select("u", "v")
-    final = materialize(components(mapped).withColumnRenamed("node", "head"), "components")
+    final = settle(components(mapped).withColumnRenamed("node", "head"), "components", cells)
     heads = firsts.join(final, F.col("first") == F.col("head"), "left").select("node", F.coalesce("component", "first").alias("component_id"))
-    heads = materialize(heads.withColumnRenamed("node", "k"), "heads")
+    heads = settle(heads.withColumnRenamed("node", "k"), "heads")
     out = prepared.select("doc_id", "n", "node").join(heads, F.col("node") == F.col("k"), "left")
     own = F.when(F.col("n") == 0, F.col("doc_id")).when(F.col("doc_id").isNotNull(), F.col("component_id"))
     return out.select("doc_id", F.col("n").alias("n_shingles"), own.alias("component_id"))
