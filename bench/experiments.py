@@ -50,7 +50,7 @@ def timed(run) -> tuple[float, object]:
 
 
 def mine_rules(c, spec, theta, rows):
-    found = frequent.levelwise(c, spec.classes, MinSup(theta).rows(rows, rows), spec.max_len)
+    found = frequent.levelwise(c, spec.classes, MinSup(theta).rows(rows, rows))
     return instance_rules.fit(c, found, spec.classes).count()
 
 
@@ -59,9 +59,9 @@ def minsup(spark, d: str) -> None:
         spec = W.SPECS[name]
         for theta in (0.3, 0.2, 0.1, 0.05, 0.02):
             c, rows = compacted(spark, d, spec, theta)
-            s, got = timed(lambda: cover.cover_mine(c, spec.classes, MinSup(theta), max_len=spec.max_len, max_iter=40))
+            s, got = timed(lambda: cover.cover_mine(c, spec.classes, MinSup(theta), max_iter=40))
             say(e="minsup", data=name, theta=theta, method="cover", seconds=round(s, 3), features=len(got.features))
-            s, got = timed(lambda: two_step.run(c, spec.classes, MinSup(theta), max_len=spec.max_len))
+            s, got = timed(lambda: two_step.run(c, spec.classes, MinSup(theta)))
             say(e="minsup", data=name, theta=theta, method="two_step", seconds=round(s, 3), mined=got[1])
             s, got = timed(lambda: mine_rules(c, spec, theta, rows))
             say(e="minsup", data=name, theta=theta, method="instance_rules", seconds=round(s, 3), rules=got)
@@ -72,7 +72,7 @@ def bound(spark, d: str) -> None:
         spec = W.SPECS[name]
         c, _ = compacted(spark, d, spec, 0.05)
         for kind in ("none", "literal", "monotone", "class_vertex"):
-            s, got = timed(lambda: cover.cover_mine(c, spec.classes, MinSup(0.05), bound=kind, max_iter=3, max_len=spec.max_len or 4, strategy="local"))
+            s, got = timed(lambda: cover.cover_mine(c, spec.classes, MinSup(0.05), bound=kind, max_iter=3, strategy="local"))
             say(e="bound", data=name, bound=kind, seconds=round(s, 3), scored=got.ledger.total("scored"), pruned=got.ledger.total("pruned_bound"), first=" & ".join(got.features[0].items) if got.features else None)
 
 
@@ -80,7 +80,7 @@ def reduction(spark, d: str) -> None:
     for name in ("w1", "w3", "w5", "w7"):
         spec = W.SPECS[name]
         c, rows = compacted(spark, d, spec, 0.2)
-        got = cover.cover_mine(c, spec.classes, MinSup(0.2), max_len=spec.max_len)
+        got = cover.cover_mine(c, spec.classes, MinSup(0.2))
         say(e="reduction", data=name, rows=rows, remaining=[f.remaining for f in got.features], stop=got.stop.value)
 
 
@@ -89,7 +89,7 @@ def row_best_cost(spark, d: str) -> None:
         spec = W.SPECS[name]
         c, rows = compacted(spark, d, spec, 0.1)
         totals = encode.class_totals(c, spec.classes)
-        _, ledger = row_best.timed(c, lambda: frequent.scored(frequent.levelwise(c, spec.classes, MinSup(0.1).rows(rows, rows), spec.max_len), c, spec.classes, totals))
+        _, ledger = row_best.timed(c, lambda: frequent.scored(frequent.levelwise(c, spec.classes, MinSup(0.1).rows(rows, rows)), c, spec.classes, totals))
         say(e="row_best", data=name, mine=round(ledger.seconds("mine"), 3), check=round(ledger.seconds("check"), 3), patterns=ledger.total("scored"))
 
 
@@ -107,7 +107,7 @@ def accuracy(spark, d: str, names=("w1", "w2", "w3", "w5", "w8", "w11")) -> None
         spec = W.SPECS[name]
         tx = folded(spark, d, spec)
         for method, learner in (("cover", "svm"), ("two_step", "svm"), ("instance_rules", None), ("items", "tree"), ("items", "svm"), ("majority", None)):
-            make = lambda: PatternClassifier(method, learner or "svm", MinSup(max(spec.theta, 0.05)), spec.classes, max_len=spec.max_len or 3, max_iter=20)
+            make = lambda: PatternClassifier(method, learner or "svm", MinSup(max(spec.theta, 0.05)), spec.classes, max_iter=20)
             s, (each, mean) = timed(lambda: evaluate.cross_validate(tx, lambda a, b: make().fit(a).transform(b)))
             say(e="accuracy", data=name, method=method, learner=learner, accuracy=round(mean, 4), folds=[round(x, 4) for x in each], seconds=round(s, 1))
 
@@ -116,8 +116,8 @@ def datasets(spark, d: str) -> None:
     for name, spec in W.SPECS.items():
         theta = max(spec.theta, 0.05)
         c, rows = compacted(spark, d, spec, theta)
-        a, _ = timed(lambda: cover.cover_mine(c, spec.classes, MinSup(theta), max_len=spec.max_len, max_iter=40))
-        b, _ = timed(lambda: two_step.run(c, spec.classes, MinSup(theta), max_len=spec.max_len))
+        a, _ = timed(lambda: cover.cover_mine(c, spec.classes, MinSup(theta), max_iter=40))
+        b, _ = timed(lambda: two_step.run(c, spec.classes, MinSup(theta)))
         r, _ = timed(lambda: mine_rules(c, spec, theta, rows))
         say(e="datasets", data=name, rows=rows, cover=round(a, 3), two_step=round(b, 3), instance_rules=round(r, 3))
 
@@ -127,7 +127,7 @@ def delta(spark, d: str) -> None:
         spec = W.SPECS[name]
         c, rows = compacted(spark, d, spec, 0.1)
         for k in (1, 2, 3):
-            s, got = timed(lambda: cover.cover_mine(c, spec.classes, MinSup(0.1), delta=k, max_len=spec.max_len, max_iter=100))
+            s, got = timed(lambda: cover.cover_mine(c, spec.classes, MinSup(0.1), delta=k, max_iter=100))
             say(e="delta", data=name, delta=k, iterations=len(got.features), uncovered=got.uncovered, seconds=round(s, 3))
 
 

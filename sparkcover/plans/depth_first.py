@@ -6,6 +6,7 @@ Patterns are enumerated once each along one item order; a prefix hands its rows
 from __future__ import annotations
 
 from dataclasses import dataclass, field
+from hashlib import blake2b
 
 import numpy as np
 
@@ -79,6 +80,9 @@ class Search:
     exact_ties: bool = True
     best: list = field(default_factory=list)  # the k best so far, in canonical order
     stats: Stats = field(default_factory=Stats)
+    #: Digest of a prefix's rows to its length and items: of prefixes with the same rows, the shorter, then smaller one wins with all
+    #: its extensions, so the other is left out. None where more than the best pattern is asked for.
+    seen: dict | None = None
 
     def incumbent(self) -> float:
         """Score that a pattern must reach: found patterns don't count, and 0 never wins."""
@@ -92,7 +96,11 @@ class Search:
 
     def run(self, m: Matrix, prefix: tuple[str, ...] = (), rows: np.ndarray | None = None, items: np.ndarray | None = None) -> list:
         rows = np.arange(len(m.has)) if rows is None else rows
-        items = np.arange(len(m.names)) if items is None else items
+        if items is None:
+            items = np.arange(len(m.names))
+            # an excluded pattern that still has rows may hide a longer one with the same rows
+            lean = self.k == 1 and not any(m.holds(tuple(i for i in x if i not in prefix))[rows].any() for x in self.exclude)
+            self.seen = {} if lean else None
         if not len(rows) or not len(items) or self.max_len is not None and len(prefix) >= self.max_len:
             return self.best
         self.stats.expanded += 1
@@ -117,6 +125,13 @@ class Search:
             if limit[i] < least or limit[i] == least and not self.exact_ties and least > 0:
                 self.stats.pruned_bound += 1
                 continue
-            inside = rows[m.has[rows, items[i]]]
-            self.run(m, (*prefix, m.names[items[i]]), inside, items[i + 1 :])
+            inside, longer = rows[m.has[rows, items[i]]], (*prefix, m.names[items[i]])
+            if self.seen is not None:
+                if prefix and len(inside) == len(rows):
+                    continue
+                at, key = blake2b(inside.tobytes(), digest_size=16).digest(), (len(longer), longer)
+                if self.seen.setdefault(at, key) < key:
+                    continue
+                self.seen[at] = key
+            self.run(m, longer, inside, items[i + 1 :])
         return self.best

@@ -566,6 +566,13 @@ def _data_set_queries(spec: W.Spec) -> None:
         s = x.support()
         return x.frame(search.top_patterns(x.frequent_rows(s), k, s, totals=x.totals, max_len=spec.max_len).found)
 
+    if spec.max_len is not None:  # the SQL above lists pairs at most; no SQL lists sets of every length
+        @query(f"{spec.name}_best_whole")
+        def best_whole(spark, d):
+            x = Data(spark, d, spec)
+            s = x.support()
+            return x.frame(search.top_patterns(x.frequent_rows(s), k, s, totals=x.totals).found)
+
     @query(f"{spec.name}_cover", W.cover_sql(spec))
     def mine(spark, d):
         x = Data(spark, d, spec)
