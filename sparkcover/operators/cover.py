@@ -9,6 +9,7 @@ from __future__ import annotations
 
 from dataclasses import dataclass, field
 from enum import Enum
+from itertools import count
 
 import numpy as np
 from pyspark.sql import DataFrame, SparkSession
@@ -59,17 +60,17 @@ class Cover:
 
 
 def cover_mine(compacted: DataFrame, classes: int, min_sup: MinSup, delta: int = 1, measure: str = "info_gain", bound: str = "class_vertex", on_pure: str = "stop", dedupe: str = "itemset",
-               max_iter: int = 1000, max_len: int | None = None, strategy: str = "auto", min_score: float = 0.0, closed_only: bool = False, exact_ties: bool = True) -> Cover:
+               max_iter: int | None = None, max_len: int | None = None, strategy: str = "auto", min_score: float = 0.0, closed_only: bool = False, exact_ties: bool = True) -> Cover:
     """Features in order of discovery.
 
     ``on_pure='cover'`` goes on where one class is left, by support; ``dedupe='cover'`` skips patterns that cover the very rows of a
-    chosen one; ``closed_only`` extends each winner to all items its rows share.
+    chosen one; ``closed_only`` extends each winner to all items its rows share. Without ``max_iter`` it runs until no row or pattern is left.
     """
     if strategy == "auto":
         strategy = "local" if compacted.limit(searching.LOCAL_ROWS + 1).count() <= searching.LOCAL_ROWS else "waves"
     state = _Local(compacted, classes) if strategy == "local" else _Frames(compacted, classes, strategy)
     out, initial = Cover(), None
-    for i in range(max_iter + 1):
+    for i in count():
         totals = state.totals()
         rows = int(sum(totals))
         initial = rows if initial is None else initial

@@ -391,6 +391,10 @@ def _cover_query(name: str, oracle_options: dict, min_sup: MinSup, iterations: i
         x = Data(spark, d)
         return cover.cover_mine(x.compact, 2, min_sup, max_iter=iterations, **options).frame(spark).drop("removed")
 
+    @query(f"{name}_whole")
+    def whole(spark, d):
+        return cover.cover_mine(Data(spark, d).compact, 2, min_sup, **options).frame(spark).drop("removed")
+
 
 _cover_query("cover_mine_lineitem", {}, MinSup(0.05), 6)
 _cover_query("cover_mine_nobound", {}, MinSup(0.05), 4, bound="none")
@@ -404,7 +408,7 @@ _cover_query("cover_mine_fisher", {"measure": "fisher"}, MinSup(0.05), 3, measur
 CHAIN = W.cover_sql(W.W1, 3)
 
 
-def _first_features(x: Data, n: int = 3, delta: int = 1) -> list:
+def _first_features(x: Data, n: int | None = 3, delta: int = 1) -> list:
     return cover.cover_mine(x.compact, 2, MinSup(W.W1.theta), delta, max_iter=n).features
 
 
@@ -413,33 +417,44 @@ ROW_COUNTERS = f"""c AS MATERIALIZED ({CHAIN_ITEMS}), r AS (SELECT {AT}, list_so
     k AS (SELECT array_to_string(r.items, ' & ') AS row, any_value(r.w) AS w, count(c.pattern) AS cnt FROM r LEFT JOIN c ON list_has_all(r.items, c.items) GROUP BY r.items)"""
 
 
-@query("coverage_counters", f"WITH {ROW_COUNTERS} SELECT row, CAST(cnt AS INT) AS cnt FROM k")
-def coverage_counters(spark, d):
+def _both(name: str, oracle: str, n: int):
+    """``name`` over the first ``n`` features, as its SQL has them, and ``name_whole`` over all."""
+
+    def put(f):
+        query(name, oracle)(lambda spark, d: f(spark, d, n))
+        query(f"{name}_whole")(lambda spark, d: f(spark, d, None))
+        return f
+
+    return put
+
+
+@_both("coverage_counters", f"WITH {ROW_COUNTERS} SELECT row, CAST(cnt AS INT) AS cnt FROM k", 3)
+def coverage_counters(spark, d, n):
     x = Data(spark, d)
-    return coverage.counters(x.compact.withColumn("row", joined()), [f.items for f in _first_features(x)], "row").withColumnRenamed("tid", "row")
+    return coverage.counters(x.compact.withColumn("row", joined()), [f.items for f in _first_features(x, n)], "row").withColumnRenamed("tid", "row")
 
 
-@query("coverage_found", f"SELECT iter AS fid, pattern, score FROM ({CHAIN})")
-def coverage_found(spark, d):
-    return coverage.found_table(spark, _first_features(Data(spark, d)))
+@_both("coverage_found", f"SELECT iter AS fid, pattern, score FROM ({CHAIN})", 3)
+def coverage_found(spark, d, n):
+    return coverage.found_table(spark, _first_features(Data(spark, d), n))
 
 
-@query("coverage_summary", f"WITH {ROW_COUNTERS} SELECT sum(w)::BIGINT AS rows, sum(CASE WHEN cnt >= 2 THEN w ELSE 0 END)::BIGINT AS satisfied, sum(CASE WHEN cnt >= 1 THEN w ELSE 0 END)::BIGINT AS covered, sum(CASE WHEN cnt = 0 THEN w ELSE 0 END)::BIGINT AS uncovered FROM k")
-def coverage_summary(spark, d):
+@_both("coverage_summary", f"WITH {ROW_COUNTERS} SELECT sum(w)::BIGINT AS rows, sum(CASE WHEN cnt >= 2 THEN w ELSE 0 END)::BIGINT AS satisfied, sum(CASE WHEN cnt >= 1 THEN w ELSE 0 END)::BIGINT AS covered, sum(CASE WHEN cnt = 0 THEN w ELSE 0 END)::BIGINT AS uncovered FROM k", 3)
+def coverage_summary(spark, d, n):
     x = Data(spark, d)
-    return coverage.summary(x.tx, [f.items for f in _first_features(x)], 2)
+    return coverage.summary(x.tx, [f.items for f in _first_features(x, n)], 2)
 
 
-@query("feature_lengths", f"SELECT CAST(len AS INT) AS len, count(*) AS features FROM ({CHAIN_ITEMS}) GROUP BY len")
-def feature_lengths(spark, d):
-    rows = [(len(f.items),) for f in _first_features(Data(spark, d))]
+@_both("feature_lengths", f"SELECT CAST(len AS INT) AS len, count(*) AS features FROM ({CHAIN_ITEMS}) GROUP BY len", 3)
+def feature_lengths(spark, d, n):
+    rows = [(len(f.items),) for f in _first_features(Data(spark, d), n)]
     return spark.createDataFrame(rows, "len int").groupBy("len").agg(F.count(F.lit(1)).alias("features"))
 
 
-@query("size_reduction_curve", W.cover_sql(W.SPECS["w1"], 6, support=W.relative(0.2)))
-def size_reduction_curve(spark, d):
+@_both("size_reduction_curve", W.cover_sql(W.SPECS["w1"], 6, support=W.relative(0.2)), 6)
+def size_reduction_curve(spark, d, n):
     x = Data(spark, d, W.SPECS["w1"])
-    found = cover.cover_mine(x.compact, 2, MinSup(0.2), max_iter=6)
+    found = cover.cover_mine(x.compact, 2, MinSup(0.2), max_iter=n)
     return _cover_frame(spark, found)
 
 
@@ -463,23 +478,23 @@ def shrink_delta_counts(spark, d):
     return prefix_tree.shrink_counts(prefix_tree.item_counts(x.compact, 2), x.compact, PATTERN, 2)
 
 
-@query("rescore_difference", f"""WITH c AS MATERIALIZED ({W.cover_sql(W.W1, 4, out="items, pattern, n AS support, round(score, 6) AS score")}),
+@_both("rescore_difference", f"""WITH c AS MATERIALIZED ({W.cover_sql(W.W1, 4, out="items, pattern, n AS support, round(score, 6) AS score")}),
     k AS (SELECT c.iter, {COUNTS} FROM c JOIN (SELECT list_sort([{AT}]) AS row, label FROM ({SRC})) r ON list_has_all(r.row, c.items) GROUP BY c.iter)
-    SELECT c.iter, c.pattern, c.score AS on_remaining, round({measures.info_gain_sql(NS, ['t0', 't1'])}, 6) AS on_all FROM c JOIN k USING (iter), ({TOT})""")
-def rescore_difference(spark, d):
+    SELECT c.iter, c.pattern, c.score AS on_remaining, round({measures.info_gain_sql(NS, ['t0', 't1'])}, 6) AS on_all FROM c JOIN k USING (iter), ({TOT})""", 4)
+def rescore_difference(spark, d, n):
     x = Data(spark, d)
-    features = _first_features(x, 4)
+    features = _first_features(x, n)
     sums = [F.sum(F.when(coverage.covers(f.items), F.col(n)).otherwise(0)).alias(f"f{i}{n}") for i, f in enumerate_(features) for n in NS]
     row = x.compact.agg(*sums)
     parts = [F.struct(F.lit(i).alias("iter"), F.lit(" & ".join(f.items)).alias("pattern"), F.lit(round(f.score, 6)).alias("on_remaining"), F.round(measures.score("info_gain", [f"f{i}n0", f"f{i}n1"], x.totals), 6).alias("on_all")) for i, f in enumerate_(features)]
     return row.select(F.explode(F.array(*parts)).alias("x")).select("x.*")
 
 
-@query("feature_matrix", f"""WITH c AS MATERIALIZED ({CHAIN_ITEMS}), r AS (SELECT DISTINCT list_sort([{AT}]) AS items FROM ({SRC}))
-    SELECT array_to_string(r.items, ' & ') AS row, """ + ", ".join(f"(SELECT CASE WHEN list_has_all(r.items, c.items) THEN 1 ELSE 0 END FROM c WHERE iter = {i})::INT AS f{i}" for i in range(3)) + " FROM r")
-def feature_matrix(spark, d):
+@_both("feature_matrix", f"""WITH c AS MATERIALIZED ({CHAIN_ITEMS}), r AS (SELECT DISTINCT list_sort([{AT}]) AS items FROM ({SRC}))
+    SELECT array_to_string(r.items, ' & ') AS row, """ + ", ".join(f"(SELECT CASE WHEN list_has_all(r.items, c.items) THEN 1 ELSE 0 END FROM c WHERE iter = {i})::INT AS f{i}" for i in range(3)) + " FROM r", 3)
+def feature_matrix(spark, d, n):
     x = Data(spark, d)
-    return x.compact.select(joined().alias("row"), *[coverage.covers(f.items).cast("int").alias(f"f{i}") for i, f in enumerate_(_first_features(x))])
+    return x.compact.select(joined().alias("row"), *[coverage.covers(f.items).cast("int").alias(f"f{i}") for i, f in enumerate_(_first_features(x, n))])
 
 
 KEY = "l_orderkey * 8 + l_linenumber"
@@ -581,6 +596,12 @@ def _data_set_queries(spec: W.Spec) -> None:
         found = cover.cover_mine(x.frequent_rows(least), k, MinSup(spec.theta), max_len=spec.max_len, max_iter=spec.iterations)
         return _cover_frame(spark, found)
 
+    @query(f"{spec.name}_cover_whole")
+    def mine_whole(spark, d):
+        x = Data(spark, d, spec)
+        # every item is kept: support is relative to the rows that remain
+        return _cover_frame(spark, cover.cover_mine(x.compact if spec.sql else encode.compact(x.tx, k), k, MinSup(spec.theta)))
+
 
 for _spec in W.SPECS.values():
     _data_set_queries(_spec)

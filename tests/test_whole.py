@@ -68,3 +68,33 @@ def test_equal_row_sets_keep_the_winner():
             want = exhaustive_best(rows, 2, 2, exclude)
             got = Search(weights.sum(0), 2, exclude=set(exclude)).run(Matrix.of([sorted(r) for r, _ in rows], weights))
             assert got[0].items == want[3]
+
+
+def exhaustive_cover(rows, classes, theta):
+    """(items, support, remaining) of the cover miner, to its end."""
+    out = []
+    while rows and len({y for _, y in rows}) > 1:
+        found = exhaustive_best(rows, classes, max(1, math.ceil(theta * len(rows) - 1e-9)))
+        if found is None:
+            break
+        rows = [r for r in rows if not r[0] >= set(found[3])]
+        out.append((" & ".join(found[3]), -found[1], len(rows)))
+    return out, len(rows)
+
+
+@pytest.mark.parametrize("name", ["w9", "w10", "w11"])
+def test_cover_runs_to_its_end(spark, sf, name):
+    spec = W.SPECS[name]
+    want, _ = exhaustive_cover(read(spark, sf, name), spec.classes, spec.theta)
+    got = [(r.pattern, r.support, r.remaining) for r in entry.queries()[f"{name}_cover_whole"](spark, sf).collect()]
+    assert got == want and len(got) > spec.iterations
+
+
+def test_features_of_the_whole_run(spark, sf):
+    q = entry.queries()
+    rows = [(set(r["items"]), r["label"]) for r in W.transactions(spark, sf, W.W1).collect()]
+    want, left = exhaustive_cover(rows, 2, W.W1.theta)
+    assert [(r.pattern, r.n0 + r.n1, r.remaining) for r in q["cover_mine_lineitem_whole"](spark, sf).collect()] == want and len(want) > 6
+    assert q["coverage_summary_whole"](spark, sf).first().uncovered == left
+    assert len(q["feature_matrix_whole"](spark, sf).columns) == 1 + len(want) == 1 + q["rescore_difference_whole"](spark, sf).count()
+    assert q["size_reduction_curve_whole"](spark, sf).count() > 6
