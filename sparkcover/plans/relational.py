@@ -14,7 +14,7 @@ from sparkcover.functions import measures
 from sparkcover.functions.sql import register
 from sparkcover.operators import encode
 from sparkcover.operators.row_best import contained
-from sparkcover.runtime import table
+from sparkcover.runtime import materialize, table
 from sparkcover.sources import formats
 
 QUERIES, ORACLES = {}, {}
@@ -79,6 +79,11 @@ def project_exprs(s, d):
     return table(s, d, "lineitem").where("l_orderkey < 500").selectExpr("l_orderkey", "CAST(floor(l_extendedprice * (1 - l_discount)) AS BIGINT) AS net", "CASE WHEN l_quantity > 30 THEN 'big' ELSE 'small' END AS size", "CAST(l_quantity AS INT) AS q")
 
 
+@op("project_exprs_whole", "SELECT l_orderkey, CAST(floor(l_extendedprice * (1 - l_discount)) AS BIGINT) AS net, CASE WHEN l_quantity > 30 THEN 'big' ELSE 'small' END AS size, CAST(l_quantity AS INT) AS q FROM lineitem")
+def project_exprs_whole(s, d):
+    return table(s, d, "lineitem").selectExpr("l_orderkey", "CAST(floor(l_extendedprice * (1 - l_discount)) AS BIGINT) AS net", "CASE WHEN l_quantity > 30 THEN 'big' ELSE 'small' END AS size", "CAST(l_quantity AS INT) AS q")
+
+
 @op("filter_predicates", "SELECT count(*) AS n FROM part WHERE p_type IN ('PROMO', 'SMALL') AND p_size BETWEEN 5 AND 30 AND p_name LIKE '%ring%' AND p_brand IS NOT NULL AND NOT (p_type IS NOT DISTINCT FROM NULL)")
 def filter_predicates(s, d):
     p = table(s, d, "part")
@@ -140,8 +145,19 @@ def _outer(how: str, word: str) -> None:
         return a.join(b, F.col("a") == F.col("b"), how).groupBy(F.col("a").isNull().alias("no_doc"), F.col("b").isNull().alias("no_label")).agg(N())
 
 
+def _outer_whole(how: str, word: str) -> None:
+    """Lines shipped in the year of their order: by nature some orders have none, and some lines are shipped in another year."""
+
+    @op(f"join_{how}_whole", f"SELECT o.k IS NULL AS no_order, l.k IS NULL AS no_line, count(*) AS n FROM (SELECT o_orderkey AS k, year(o_orderdate) AS y FROM orders) o {word} JOIN (SELECT l_orderkey AS k, year(l_shipdate) AS y FROM lineitem) l ON o.k = l.k AND o.y = l.y GROUP BY ALL")
+    def run(s, d):
+        a = table(s, d, "orders").select(F.col("o_orderkey").alias("a"), F.year("o_orderdate").alias("ay"))
+        b = table(s, d, "lineitem").select(F.col("l_orderkey").alias("b"), F.year("l_shipdate").alias("by"))
+        return a.join(b, (F.col("a") == F.col("b")) & (F.col("ay") == F.col("by")), how).groupBy(F.col("a").isNull().alias("no_order"), F.col("b").isNull().alias("no_line")).agg(N())
+
+
 for _how, _word in (("left", "LEFT"), ("right", "RIGHT"), ("full", "FULL")):
     _outer(_how, _word)
+    _outer_whole(_how, _word)
 
 
 @op("join_semi", "SELECT count(*) AS n FROM orders WHERE EXISTS (SELECT 1 FROM lineitem WHERE l_orderkey = o_orderkey)")
@@ -213,6 +229,12 @@ def lateral_topk(s, d):
     return lines.withColumn("k", F.row_number().over(w)).where("k <= 2").select("l_orderkey", "l_extendedprice")
 
 
+@op("lateral_topk_whole", f"SELECT l_orderkey, l_extendedprice FROM (SELECT *, row_number() OVER (PARTITION BY l_orderkey ORDER BY {LINE_KEY}) AS k FROM lineitem) WHERE k <= 2")
+def lateral_topk_whole(s, d):
+    w = Window.partitionBy("l_orderkey").orderBy(F.desc("l_extendedprice"), "l_linenumber", "l_partkey", "l_suppkey")
+    return table(s, d, "lineitem").withColumn("k", F.row_number().over(w)).where("k <= 2").select("l_orderkey", "l_extendedprice")
+
+
 # -- aggregates ---------------------------------------------------------------------------------------
 
 
@@ -290,6 +312,12 @@ def unpivot(s, d):
     return o.unpivot("o_orderkey", ["status", "priority"], "attr", "value")
 
 
+@op("unpivot_whole", "SELECT o_orderkey, 'status' AS attr, o_orderstatus AS value FROM orders UNION ALL SELECT o_orderkey, 'priority', o_orderpriority FROM orders")
+def unpivot_whole(s, d):
+    o = table(s, d, "orders").select("o_orderkey", F.col("o_orderstatus").alias("status"), F.col("o_orderpriority").alias("priority"))
+    return o.unpivot("o_orderkey", ["status", "priority"], "attr", "value")
+
+
 @op("having", "SELECT p_brand, count(*) AS n FROM part GROUP BY 1 HAVING count(*) >= 80")
 def having(s, d):
     return table(s, d, "part").groupBy("p_brand").agg(N()).where("n >= 80")
@@ -330,6 +358,19 @@ def sort_nulls(s, d):
     return top.select("c_custkey", F.row_number().over(Window.orderBy(F.col("b").desc_nulls_last(), "c_custkey")).alias("pos"))  # 50 rows
 
 
+@op("sort_nulls_whole", "SELECT c_custkey, row_number() OVER (ORDER BY CASE WHEN c_acctbal >= 0 THEN c_acctbal END DESC NULLS LAST, c_custkey) AS pos FROM customer")
+def sort_nulls_whole(s, d):
+    """Every row's place: a range sort, then the place within the part plus the rows of the parts before it, so no task holds all rows."""
+    c = table(s, d, "customer").select("c_custkey", F.when(F.col("c_acctbal") >= 0, F.col("c_acctbal")).alias("b"))
+    order = [F.col("b").desc_nulls_last(), F.col("c_custkey")]
+    # written once, so that both readings see the same parts
+    parts = materialize(c.repartitionByRange(*order).withColumn("part", F.spark_partition_id()), "sorted")
+    before = Window.orderBy("p").rowsBetween(Window.unboundedPreceding, -1)
+    counts = parts.groupBy(F.col("part").alias("p")).agg(N()).select("p", F.coalesce(F.sum("n").over(before), F.lit(0)).alias("ahead"))  # a row for each part
+    placed = parts.withColumn("k", F.row_number().over(Window.partitionBy("part").orderBy(*order)))
+    return placed.join(F.broadcast(counts), F.col("part") == F.col("p")).select("c_custkey", (F.col("k") + F.col("ahead")).cast("long").alias("pos"))
+
+
 @op("topk", "SELECT o_orderkey, o_totalprice FROM orders ORDER BY o_totalprice DESC, o_orderkey LIMIT 20")
 def topk(s, d):
     return table(s, d, "orders").orderBy(F.desc("o_totalprice"), "o_orderkey").limit(20).select("o_orderkey", "o_totalprice")

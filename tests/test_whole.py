@@ -98,3 +98,20 @@ def test_features_of_the_whole_run(spark, sf):
     assert q["coverage_summary_whole"](spark, sf).first().uncovered == left
     assert len(q["feature_matrix_whole"](spark, sf).columns) == 1 + len(want) == 1 + q["rescore_difference_whole"](spark, sf).count()
     assert q["size_reduction_curve_whole"](spark, sf).count() > 6
+
+
+def test_relational_queries_read_whole_tables(spark, sf):
+    import duckdb
+    from test_queries import canon
+
+    con = duckdb.connect()
+    for t in ("lineitem", "orders", "customer"):
+        con.sql(f"CREATE VIEW {t} AS SELECT * FROM '{sf}/{t}.parquet'")
+    for name in ("project_exprs", "unpivot", "lateral_topk", "sort_nulls", "join_left", "join_right", "join_full"):
+        got, want = entry.queries()[f"op_{name}_whole"](spark, sf), con.sql(entry.oracle_sql()[f"op_{name}_whole"])
+        rows = [tuple(r) for r in got.collect()]
+        assert canon(got.columns, rows) == canon(want.columns, want.fetchall()), name
+        if name == "join_full":
+            assert len(rows) == 3  # pairs, and rows of either side without a partner
+    assert entry.queries()["op_project_exprs_whole"](spark, sf).count() == con.sql("SELECT count(*) FROM lineitem").fetchall()[0][0]
+    assert entry.queries()["op_sort_nulls_whole"](spark, sf).count() == con.sql("SELECT count(*) FROM customer").fetchall()[0][0]
