@@ -42,7 +42,7 @@ class PatternClassifier:
     space: str = "items+patterns"
     max_len: int | None = None
     closed: bool = True
-    max_iter: int = 1000
+    max_iter: int | None = None
     patterns: list = field(default_factory=list)
     rule_set: DataFrame | None = None
 
@@ -66,7 +66,9 @@ class PatternClassifier:
             else:
                 self.patterns = sorted(tuple(r[0]) for r in row_best.features(row_best.row_best_patterns(compacted, scored)).collect())
         elif self.miner == "cover":
-            self.patterns = cover_mine(compacted, self.classes, self.min_sup, self.delta, max_len=self.max_len, max_iter=self.max_iter).patterns()
+            # support may be relative to the rows that remain: an item that is rare at first can enter a later pattern
+            every = compacted if self.min_sup.kind == "absolute" else encode.compact(train, self.classes)
+            self.patterns = cover_mine(every, self.classes, self.min_sup, self.delta, max_len=self.max_len, max_iter=self.max_iter).patterns()
         if self.miner != "majority":
             ready = to_features(train, self.patterns, self.space, self.items)
             self.model = learner(self.learner, self.classes).fit(ready.select("features", F.col("label").cast("double").alias("label")))

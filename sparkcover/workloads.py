@@ -521,9 +521,12 @@ def _keyed(spark: SparkSession, d: str) -> DataFrame:
 def classify_predict(spark, d):
     from sparkcover.operators.model import PatternClassifier
 
-    tx = _keyed(spark, d)
-    model = PatternClassifier("cover", max_iter=12).fit(tx.where("fold <> 0"))
-    return evaluate.confusion(model.transform(tx.where("fold = 0")))
+    tx, said = _keyed(spark, d), None
+    for i in range(5):
+        model = PatternClassifier("cover").fit(tx.where(F.col("fold") != i))
+        one = model.transform(tx.where(F.col("fold") == i))
+        said = one if said is None else said.unionByName(one)
+    return evaluate.confusion(said)
 
 
 @query("confusion_matrix", f"""WITH {RULES}, c AS (SELECT chosen.*, f.{", f.".join(W.W1.attributes)} FROM chosen JOIN f USING (pattern)),

@@ -115,3 +115,19 @@ def test_relational_queries_read_whole_tables(spark, sf):
             assert len(rows) == 3  # pairs, and rows of either side without a partner
     assert entry.queries()["op_project_exprs_whole"](spark, sf).count() == con.sql("SELECT count(*) FROM lineitem").fetchall()[0][0]
     assert entry.queries()["op_sort_nulls_whole"](spark, sf).count() == con.sql("SELECT count(*) FROM customer").fetchall()[0][0]
+
+
+def test_classifier_keeps_items_that_are_rare_at_first(spark):
+    """z is in 4 of 200 rows, but in half of what the first pattern leaves."""
+    from sparkcover.operators import cover, encode
+    from sparkcover.operators.encode import MinSup
+    from sparkcover.operators.model import PatternClassifier
+
+    rows = [(i, ["a"], 1) for i in range(192)] + [(200 + i, ["z"], 1) for i in range(4)] + [(300 + i, ["y"], 0) for i in range(4)]
+    tx = spark.createDataFrame(rows, "tid int, items array<string>, label int")
+    want = cover.cover_mine(encode.compact(tx, 2), 2, MinSup(0.05)).patterns()
+    assert PatternClassifier("cover", min_sup=MinSup(0.05)).fit(tx).patterns == want and len(want) == 2
+
+
+def test_classify_predict_has_every_row(spark, sf):
+    assert sum(r.rows for r in entry.queries()["classify_predict"](spark, sf).collect()) == spark.read.parquet(f"{sf}/lineitem.parquet").count()
