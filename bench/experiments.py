@@ -36,9 +36,7 @@ def say(**facts) -> None:
 def compacted(spark, d: str, spec: W.Spec, theta: float):
     tx = W.transactions(spark, d, spec)
     rows = tx.count()
-    least = MinSup(theta).rows(rows, rows)
-    names = sorted(r[0] for r in encode.dictionary(tx, spec.classes, least).select("item").collect())
-    out = encode.compact(tx, spec.classes, names).cache()
+    out = encode.compact(tx, spec.classes).cache()
     out.count()
     return out, rows
 

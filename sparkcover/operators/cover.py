@@ -18,7 +18,7 @@ from pyspark.sql import functions as F
 from sparkcover.operators import search as searching
 from sparkcover.operators.costs import Ledger
 from sparkcover.operators.coverage import matches
-from sparkcover.operators.encode import MinSup, class_columns, class_totals
+from sparkcover.operators.encode import MinSup, class_columns, class_totals, frequent_only
 from sparkcover.plans.depth_first import Found, Search
 from sparkcover.runtime import materialize
 
@@ -67,7 +67,7 @@ def cover_mine(compacted: DataFrame, classes: int, min_sup: MinSup, delta: int =
     chosen one; ``closed_only`` extends each winner to all items its rows share. Without ``max_iter`` it runs until no row or pattern is left.
     """
     if strategy == "auto":
-        strategy = "local" if compacted.limit(searching.LOCAL_ROWS + 1).count() <= searching.LOCAL_ROWS else "waves"
+        strategy = "local" if searching.fits_one_task(compacted) else "frames"
     state = _Local(compacted, classes) if strategy == "local" else _Frames(compacted, classes, strategy)
     out, initial = Cover(), None
     for i in count():
@@ -183,7 +183,12 @@ class _Frames:
         return int(self.now().where("cnt = 0").agg(F.coalesce(F.sum(total), F.lit(0))).first()[0])
 
     def best(self, totals, support, options):
-        r = searching.top_patterns(self.live().drop("cnt"), self.classes, support, 1, strategy=self.strategy, totals=totals, **options)
+        rows = self.live().drop("cnt")
+        if self.strategy == "frames":
+            # the items that are frequent now, counted anew in every round
+            rows = materialize(frequent_only(rows, self.classes, support), "cover-round")
+        strategy = "auto" if self.strategy == "frames" else self.strategy
+        r = searching.top_patterns(rows, self.classes, support, 1, strategy=strategy, totals=totals, **options)
         return r.best, r.stats
 
     def most_frequent(self, support, exclude, max_len):

@@ -109,6 +109,16 @@ def compact(tx: DataFrame, classes: int, keep: list[str] | None = None, limit_in
     return tx.groupBy("items").agg(*[F.count_if(F.col("label") == c).alias(n) for c, n in enumerate(ns)])
 
 
+def frequent_only(compacted: DataFrame, classes: int, least: int) -> DataFrame:
+    """Compact rows without the items that fewer than ``least`` rows hold, merged again."""
+    ns = class_columns(classes)
+    total = sum((F.col(n) for n in ns), F.lit(0))
+    names = compacted.select(F.explode("items").alias("kept"), total.alias("w")).groupBy("kept").agg(F.sum("w").alias("w")).where(F.col("w") >= least).select("kept")
+    long = compacted.withColumn("__row", F.monotonically_increasing_id()).select("__row", *ns, F.explode_outer("items").alias("item"))
+    sets = long.join(names, F.col("item") == F.col("kept"), "left").groupBy("__row", *ns).agg(F.array_sort(F.collect_set("kept")).alias("items"))
+    return sets.groupBy("items").agg(*[F.sum(n).alias(n) for n in ns])
+
+
 def class_totals(compacted: DataFrame, classes: int) -> list[int]:
     row = compacted.agg(*[F.coalesce(F.sum(n), F.lit(0)).alias(n) for n in class_columns(classes)]).first()
     return [int(x) for x in row]

@@ -31,6 +31,16 @@ LOCAL_ROWS = 50_000
 MOST_FRONTIER = 200_000_000
 
 
+#: Compact rows x items that the driver holds as a matrix.
+LOCAL_CELLS = 40_000_000
+
+
+def fits_one_task(compacted: DataFrame) -> bool:
+    """Whether rows, and rows x items, are few enough to be searched in memory."""
+    rows = compacted.limit(LOCAL_ROWS + 1).count()
+    return rows <= LOCAL_ROWS and rows * compacted.select(F.explode("items").alias("x")).distinct().count() <= LOCAL_CELLS
+
+
 @dataclass
 class Result:
     found: list

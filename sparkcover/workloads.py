@@ -67,6 +67,10 @@ class Data:
         names = [r[0] for r in encode.dictionary(self.tx, self.k, least).select("item").collect()]
         return encode.compact(self.tx, self.k, sorted(names))
 
+    def every_row(self) -> DataFrame:
+        """Compact rows over all items."""
+        return self.compact if self.spec.sql else encode.compact(self.tx, self.k)
+
     def frame(self, found: list, **extra) -> DataFrame:
         rows = [(" & ".join(f.items), sum(f.counts), round(f.score, 6)) for f in found]
         return self.spark.createDataFrame(rows, "pattern string, support long, score double")
@@ -595,15 +599,13 @@ def _data_set_queries(spec: W.Spec) -> None:
     def mine(spark, d):
         x = Data(spark, d, spec)
         # support is relative to the rows that remain; items that can become frequent later must be kept
-        least = MinSup(spec.theta).rows(x.rows, x.rows) if spec.sql else max(1, int(x.support() * (1 - spec.theta) ** spec.iterations * 0.01))
-        found = cover.cover_mine(x.frequent_rows(least), k, MinSup(spec.theta), max_len=spec.max_len, max_iter=spec.iterations)
+        found = cover.cover_mine(x.every_row(), k, MinSup(spec.theta), max_len=spec.max_len, max_iter=spec.iterations)
         return _cover_frame(spark, found)
 
     @query(f"{spec.name}_cover_whole")
     def mine_whole(spark, d):
         x = Data(spark, d, spec)
-        # every item is kept: support is relative to the rows that remain
-        return _cover_frame(spark, cover.cover_mine(x.compact if spec.sql else encode.compact(x.tx, k), k, MinSup(spec.theta)))
+        return _cover_frame(spark, cover.cover_mine(x.every_row(), k, MinSup(spec.theta)))
 
 
 for _spec in W.SPECS.values():

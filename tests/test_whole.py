@@ -131,3 +131,16 @@ def test_classifier_keeps_items_that_are_rare_at_first(spark):
 
 def test_classify_predict_has_every_row(spark, sf):
     assert sum(r.rows for r in entry.queries()["classify_predict"](spark, sf).collect()) == spark.read.parquet(f"{sf}/lineitem.parquet").count()
+
+
+def test_items_that_are_rare_at_first_reach_the_cover_queries(spark, sf, monkeypatch):
+    """c covers nearly all of 20,000 rows; y, in 4 of them, then tells the rest apart. Both states of the miner find it."""
+    from sparkcover import workloads
+    from sparkcover.operators import search
+
+    rows = [(i, ["c"], 1) for i in range(19994)] + [(50000, ["z"], 1), (50001, ["z"], 1)] + [(60000 + i, ["y"], 0) for i in range(4)]
+    tx = spark.createDataFrame(rows, "tid int, items array<string>, label int").cache()
+    monkeypatch.setattr(workloads.W, "transactions", lambda *a: tx)
+    for cells in (search.LOCAL_CELLS, 0):
+        monkeypatch.setattr(search, "LOCAL_CELLS", cells)
+        assert [r.pattern for r in entry.queries()["w4_cover"](spark, sf).collect()] == ["c", "y"]
