@@ -109,10 +109,15 @@ def mix(docs: DataFrame, source: str = "source", key: str = "doc_id", weights: d
         (F.floor(F.col("block") / F.col("k")) * frame + F.col("own")).cast("long").alias("slot"), "place")
 
 
-def in_mixed_order(docs: DataFrame, source: str = "source", key: str = "doc_id", **options) -> DataFrame:
-    """``docs`` with all columns, range-partitioned and sorted by their place in the mix. Rows of one id stay together."""
+def places(docs: DataFrame, source: str = "source", key: str = "doc_id", **options) -> DataFrame:
+    """(__id, __slot, __place): the place of each id in the mix; an id in several rows has the first."""
     planned = mix(docs, source, key, **options)
     first = planned.groupBy(F.col("doc_id").alias("__id")).agg(F.min(F.struct("slot", "place")).alias("__at"))
-    first = materialize(first.select("__id", F.col("__at.slot").alias("__slot"), F.col("__at.place").alias("__place")), "mix-places")
+    return materialize(first.select("__id", F.col("__at.slot").alias("__slot"), F.col("__at.place").alias("__place")), "mix-places")
+
+
+def in_mixed_order(docs: DataFrame, source: str = "source", key: str = "doc_id", **options) -> DataFrame:
+    """``docs`` with all columns, range-partitioned and sorted by their place in the mix. Rows of one id stay together."""
+    first = places(docs, source, key, **options)
     placed = docs.join(first, docs[key].eqNullSafe(first["__id"]))
     return placed.repartitionByRange("__slot", "__place").sortWithinPartitions("__slot", "__place").select(*docs.columns)
