@@ -27,7 +27,7 @@ from sparkcover.runtime import materialize, ship
 
 #: Compact rows that one task searches; some 100 bytes each with their items.
 LOCAL_ROWS = 50_000
-#: Rows of a wave's frontier beyond which survivors are taken in slices, best bound first.
+#: Rows of a wave's frontier beyond which the search ends with an error; slices of survivors are not built.
 MOST_FRONTIER = 200_000_000
 
 
