@@ -1,21 +1,24 @@
-"""N-gram Jaccard join: universe partition, pigeonhole, and exact verification.
+"""N-gram Jaccard join: universe partition, pigeonhole with one-deletion neighbourhoods, and exact verification.
 
-Two sets of sizes a <= b with 4*|r & s| >= 3*|r | s| differ in at most (a+b)/7 elements, which is at most a/3 for the
-smaller and 2b/7 for the larger. Sets fall in size bands (powers of ``BAND``); for each band the universe of
-shingles is hashed into a fixed number of segments, and a set's part in a segment is one signature. A set with more non-empty
-segments than it may have differences must share a whole segment with each partner, and by ordering segments alike
-in all sets it is enough to index the first ``H + 1`` of them. The allocation is by cost: segments whose shingles are all frequent in a
-bounded sample of the corpus come last in the order, the more frequent the later, so they are used only where the rest isn't enough. A set whose
-segments are too few gets the one-deletion neighbourhood of each segment as well, which counts two differences, and if
-even that is not enough, every shingle becomes a segment of its own. Sets are indexed in their own band, and in the one
-below where a smaller partner may lie.
+Sets a and b that link differ in at most (|a| + |b|) / 7 elements: |a| / 3 seen from the smaller, 2 |b| / 7 from the larger.
+Sets fall in bands of sizes; in each band the universe of shingles is hashed into segments, and the part of a set in
+a segment is a subset. A set is indexed in its own band, and in the one below where a smaller partner may lie. A difference
+of d in all segments together leaves some segment where the two differ in v at most, if the allocation
+of v (-1: unused, 0: subsets must be equal, 1: one deletion apart) has a sum of v + 1 over the segments above d. Empty segments are unused.
 
-Signatures met by several sets make candidates: first every set with the smallest of its group (a star), then, for
-sets that the verified links leave in different components, every pair of the group. A bound on the difference, from
-histograms of the sets over the hashed universe, drops most of them; the rest are verified on the whole sets.
-Equal sets are one node throughout.
+Allocation is by cost, from exact counts over all sets. A signature held by more than ``SHARED`` sets is frequent, and left unused
+while the other segments of the set reach the sum. What a signature costs depends on the signature alone, so partners agree on it.
 
-``sample_docs`` bounds the sample behind the order; the order affects cost alone, never the result.
+1. Subsets, about two to four shingles each, and a third more of them than the sum asks for. Every set with a signature meets the
+   smallest of its group (a star). Links found give labels; groups inside one label are settled. Small groups that aren't are
+   compared in pairs, which is at most ``SHARED`` / 2 pairs a row. Only sets whose frequent, unsettled segments leave too
+   small a sum go on; a pair needs one partner that doesn't.
+2. Those are indexed anew: larger segments with all their one-deletion neighbours, and single shingles as the finest partition, where
+   a smaller partner has at most |a| / 7 shingles and any at most |a| / 4 without a match.
+3. What is left are sets made nearly all of frequent shingles in groups that are not one component. Those that
+   can't find their larger partners are the query set; they are compared in blocks with the others of their sizes.
+
+Pairs are cut by sizes and by histograms over the hashed universe, then verified on the whole sets. Equal sets are one node throughout.
 
 Edge cases: null texts and texts without words have an empty set and link with nothing; a text of under five words is
 one shingle; rows with a null id have their set's size and a null component; repeated rows share a node; an empty table gives an
@@ -28,156 +31,162 @@ import hashlib
 from collections.abc import Iterator
 
 import numpy as np
+import pandas as pd
 import pyarrow as pa
-from pyspark.sql import DataFrame, Window
+from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 
-from sparkcover.llm.components import components
+from sparkcover.llm.components import Forest, components
 from sparkcover.llm.shingles import MIX, finish, shingle_set
 from sparkcover.runtime import drop_scratch, free_shuffles, materialize
 
-BAND = 4
-#: Segments for each element of a band's largest set.
-SEGMENTS = 2.0
+#: Largest size over smallest of a band.
+BAND = 16 / 9
+#: Segments over the least that serve the sum, with subsets alone and with deletions (which count two each).
+SUBSETS, DELETIONS = 1.35, 0.7
+#: Sets that may share a signature before it is frequent.
+SHARED = 16
 CELLS = 256
-SAMPLE_DOCS = 32768
-#: Rows of ids that may be broadcast, 16 bytes each; beyond it the join shuffles.
+#: Shingles of one side of a task in the last step.
+BLOCK = 1 << 20
+#: Rows of ids that may be broadcast, 24 bytes each; beyond it the join shuffles.
 BROADCAST_ROWS = 1_000_000
 
 
+# -- signatures of one set -----------------------------------------------------------------------------
+def largest(k: int) -> int:
+    """The largest size of band k."""
+    return int(np.ceil(BAND ** (k + 1) - 1e-9)) - 1
+
+
 def band(n: int) -> int:
     k = 0
-    while BAND ** (k + 1) <= n:
+    while largest(k) < n:
         k += 1
     return k
 
 
-def _segment_hashes(s: np.ndarray, k: int) -> tuple[np.ndarray, np.ndarray, np.ndarray]:
-    """(order of shingles by segment, starts of segments, signature of each non-empty segment) in band k."""
-    m = np.uint64(max(16, int(SEGMENTS * BAND ** (k + 1))))
+def schemes(n: int) -> list[tuple[int, int]]:
+    """(band, most differences to a partner there) of a set of n shingles."""
+    k = band(n)
+    below = [(k - 1, 2 * n // 7)] if k and 3 * n <= 4 * largest(k - 1) else []
+    return [(k, n // 3), *below]
+
+
+def _segments(s: np.ndarray, k: int, factor: float) -> tuple[np.ndarray, np.ndarray, np.ndarray]:
+    """(shingles in order of segment, start of each non-empty segment, its number) in band k."""
+    m = np.uint64(max(1, round(factor * (2 * largest(k) / 7 + 1))))
     seg = finish(s ^ MIX[1]) % m
     order = np.argsort(seg, kind="stable")  # shingles are sorted, so each segment's are too
-    seg, own = seg[order], s[order]
+    seg = seg[order]
     starts = np.flatnonzero(np.concatenate([[True], seg[1:] != seg[:-1]]))
-    total = np.add.reduceat(finish(own ^ MIX[2]), starts)
-    sig = finish(total ^ finish(seg[starts] * MIX[3] + np.uint64(k + 1)))
-    return order, starts, sig
+    return s[order], starts, seg[starts]
 
 
-def signatures(s: np.ndarray, hot: np.ndarray, seen: np.ndarray | None = None) -> np.ndarray:
-    """All signatures that index the set ``s``; ``hot`` are frequent shingles, sorted, met ``seen`` times in the sample."""
-    n = len(s)
-    k = band(n)
-    common = np.zeros(n, np.int64)
-    if len(hot):
-        at = np.minimum(np.searchsorted(hot, s), len(hot) - 1)
-        common = np.where(hot[at] == s, 1 if seen is None else seen[at], 0)
-    out = []
-    for own, allowed in ((k, n // 3), (k - 1, 2 * n // 7)):
-        if own < k and (own < 0 or 3 * n > 4 * (BAND ** (own + 1) - 1)):
-            continue  # no smaller partner lies in the band below
-        order, starts, sig = _segment_hashes(s, own)
-        cost = np.minimum.reduceat(common[order], starts)  # no more sets have a segment than have its rarest shingle
-        rank = np.lexsort((sig, cost))
-        out.append(sig[rank[: allowed + 1]])
-        if len(sig) <= allowed:
-            out.append(_deletions(s[order], starts))
-            if 2 * len(sig) <= allowed:
-                alone = finish(s ^ finish(MIX[4] + np.uint64(own)))
-                out.append(alone[np.lexsort((alone, common))[: allowed + 1]])
-    return np.unique(np.concatenate(out))
-
-
-def _deletions(own: np.ndarray, starts: np.ndarray) -> np.ndarray:
-    """Each segment whole and with each one shingle left out, in a name space of its own.
-
-    Segments share the name space: shingles of different segments differ, so their sums meet by chance alone.
-    """
-    mixed = finish(own ^ MIX[2])
+def subsets(s: np.ndarray) -> tuple[np.ndarray, list[int | None]]:
+    """(signatures of the non-empty segments, spare ones of the even and of the odd band); the lowest bit is the band's."""
+    out, spare = [], [None, None]
+    for k, allowed in schemes(len(s)):
+        own, starts, number = _segments(s, k, SUBSETS)
+        total = np.add.reduceat(finish(own ^ MIX[2]), starts)
+        sig = finish(total ^ finish(number * MIX[3] + np.uint64(k + 1)))
+        out.append((sig & ~np.uint64(1)) | np.uint64(k & 1))
+        spare[k & 1] = len(sig) - allowed - 1
+    return np.concatenate(out), spare
+
+
+def neighbourhoods(s: np.ndarray, k: int) -> tuple[np.ndarray, np.ndarray, np.ndarray]:
+    """(signature, place of its segment, is it the whole subset) in band k; the deletion of an only shingle is left out."""
+    own, starts, number = _segments(s, k, DELETIONS)
     sizes = np.diff(np.append(starts, len(own)))
+    mixed = finish(own ^ MIX[2])
     total = np.add.reduceat(mixed, starts)
-    several = np.repeat(sizes > 1, sizes)
-    less = (np.repeat(total, sizes) - mixed)[several]
-    return finish(np.concatenate([total, less]) ^ MIX[0])
+    at = np.repeat(np.arange(len(starts)), sizes)
+    several = (sizes > 1)[at]
+    less = (total[at] - mixed)[several]
+    places = np.concatenate([np.arange(len(starts)), at[several]])
+    sig = finish(np.concatenate([total, less]) ^ finish(number[places] * MIX[0] + np.uint64(k + 1)))
+    return sig, places, np.arange(len(sig)) < len(starts)
 
 
-def histogram(s: np.ndarray) -> bytes:
-    cells = np.bincount((finish(s ^ MIX[3]) >> np.uint64(56)).astype(np.int64), minlength=CELLS)
-    return np.minimum(cells, 255).astype(np.uint8).tobytes()
+def single(s: np.ndarray) -> np.ndarray:
+    return finish(s ^ MIX[4])
 
 
-def node_of(s: np.ndarray) -> tuple[int, int]:
-    """Two 64-bit names of a set: the node, and a proof against equal nodes of different sets."""
-    d = hashlib.blake2b(s.tobytes(), digest_size=16).digest()
-    return int.from_bytes(d[:8], "little", signed=True), int.from_bytes(d[8:], "little", signed=True)
+def fine_signatures(s: np.ndarray) -> np.ndarray:
+    return np.unique(np.concatenate([single(s), *(neighbourhoods(s, k)[0] for k, _ in schemes(len(s)))]))
 
 
-def frequent(docs: DataFrame, sample_docs: int = SAMPLE_DOCS, least: int = 3) -> tuple[np.ndarray, np.ndarray]:
-    """Shingles of several documents in a bounded sample drawn by hash of the id, sorted, and how many have each."""
-    total = docs.count()
-    draw = F.pmod(F.xxhash64(F.lit("sample"), "doc_id"), F.lit(max(1, total)))
+def served(s: np.ndarray, frequent: np.ndarray) -> tuple[bool, bool]:
+    """Without its ``frequent`` signatures, does the set still meet all its partners, and does it meet the larger ones?"""
+    n, left = len(s), int((~np.isin(single(s), frequent)).sum())
+    if left > n // 4:
+        return True, True
+    for k, allowed in schemes(n):
+        sig, places, whole = neighbourhoods(s, k)
+        used = ~np.isin(sig, frequent)
+        subset = used[whole]
+        more = np.bincount(places[~whole], minlength=len(subset)) > 0
+        failed = np.bincount(places[~whole], weights=~used[~whole], minlength=len(subset)) > 0
+        if int((subset * (1 + (more & ~failed))).sum()) <= allowed:
+            return False, left > n // 7
+    return True, True
 
-    def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        for b in batches:
-            for t in b.column(0).to_pylist():
-                yield pa.RecordBatch.from_arrays([pa.array(shingle_set(t).view(np.int64))], names=["h"])
 
-    counted = docs.where(draw < sample_docs).select("text").mapInArrow(run, "h long").groupBy("h").count().where(F.col("count") >= least)
+def histogram(s: np.ndarray) -> bytes:
+    cells = np.bincount((finish(s ^ MIX[3]) >> np.uint64(56)).astype(np.int64), minlength=CELLS)
+    return np.minimum(cells, 255).astype(np.uint8).tobytes()
 
-    def pack(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        for b in batches:
-            h, n = np.asarray(b.column(0)), np.minimum(np.asarray(b.column(1)), 1 << 30).astype(np.int32)
-            yield pa.RecordBatch.from_arrays([pa.array([h.tobytes()], pa.binary()), pa.array([n.tobytes()], pa.binary())], names=["h", "n"])
 
-    got = counted.select("h", "count").mapInArrow(pack, "h binary, n binary").collect()  # 12 bytes each, bounded by the sample
-    h = np.concatenate([np.frombuffer(bytes(r["h"]), np.uint64) for r in got] or [np.zeros(0, np.uint64)])
-    n = np.concatenate([np.frombuffer(bytes(r["n"]), np.int32) for r in got] or [np.zeros(0, np.int32)])
-    order = np.argsort(h)
-    return h[order], n[order]
+def name_of(s: np.ndarray) -> tuple[int, int]:
+    """128 bits that name a set: the node, and a proof that tells sets with equal nodes apart."""
+    d = hashlib.blake2b(s.tobytes(), digest_size=16).digest()
+    return int.from_bytes(d[:8], "little", signed=True), int.from_bytes(d[8:], "little", signed=True)
 
 
-def prepare(docs: DataFrame, hot: tuple[np.ndarray, np.ndarray]) -> DataFrame:
-    """doc_id, n, node, proof, sigs, cells: of each document; sigs and cells only with the first copy in a task."""
-    sent = docs.sparkSession.sparkContext.broadcast(hot)
+# -- steps ---------------------------------------------------------------------------------------------
+def prepare(docs: DataFrame) -> DataFrame:
+    """doc_id, n, node, proof, sigs, spare0, spare1, cells: of each document; from sigs on only with the first copy in a task."""
     kind = docs.schema["doc_id"].dataType.simpleString()
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        seen: set[int] = set()
+        seen: set[tuple[int, int]] = set()
         for b in batches:
             for at in range(0, b.num_rows, 256):
                 part = b.slice(at, 256)
-                n, nodes, proofs, sigs, cells = [], [], [], [], []
+                n, nodes, proofs, sigs, even, odd, cells = [], [], [], [], [], [], []
                 for i, t in zip(part.column(0).to_pylist(), part.column(1).to_pylist()):
                     s = shingle_set(t)
-                    node, proof = node_of(s)
+                    name = name_of(s)
                     n.append(len(s))
-                    nodes.append(node)
-                    proofs.append(proof)
-                    if not len(s) or i is None or node in seen:
-                        sigs.append(None)
-                        cells.append(None)
-                    else:
-                        seen.add(node)
-                        sigs.append(signatures(s, *sent.value).view(np.int64))
-                        cells.append(histogram(s))
-                yield pa.RecordBatch.from_arrays([part.column(0), pa.array(n, pa.int64()), pa.array(nodes, pa.int64()), pa.array(proofs, pa.int64()), pa.array(sigs, pa.list_(pa.int64())), pa.array(cells, pa.binary())], names=["doc_id", "n", "node", "proof", "sigs", "cells"])
-
-    return docs.select("doc_id", "text").mapInArrow(run, f"doc_id {kind}, n long, node long, proof long, sigs array<long>, cells binary")
-
-
-def met(prepared: DataFrame) -> DataFrame:
-    """(sig, node, leader) of the signatures that several sets have; the leader is the smallest node."""
-    rows = prepared.where(F.col("sigs").isNotNull()).select("node", F.explode("sigs").alias("sig"))
-    w = Window.partitionBy("sig").orderBy("node")
-    lead = rows.select("sig", "node", F.first("node").over(w.rowsBetween(Window.unboundedPreceding, Window.currentRow)).alias("leader"), F.lead("node").over(w).alias("next"))
-    # a row that isn't the leader's, or the last of the leader's before another
-    return lead.where((F.col("node") != F.col("leader")) | (F.col("next") != F.col("node"))).select("sig", "node", "leader").distinct()
-
-
-def _possible(pairs: DataFrame, cells: DataFrame) -> DataFrame:
+                    nodes.append(name[0])
+                    proofs.append(name[1])
+                    sig, spare, cell = None, (None, None), None
+                    if len(s) and i is not None and name not in seen:
+                        seen.add(name)
+                        sig, spare = subsets(s)
+                        sig, cell = sig.view(np.int64), histogram(s)
+                    sigs.append(sig)
+                    even.append(spare[0])
+                    odd.append(spare[1])
+                    cells.append(cell)
+                yield pa.RecordBatch.from_arrays([part.column(0), pa.array(n, pa.int64()), pa.array(nodes, pa.int64()), pa.array(proofs, pa.int64()), pa.array(sigs, pa.list_(pa.int64())),
+                    pa.array(even, pa.int32()), pa.array(odd, pa.int32()), pa.array(cells, pa.binary())], names=["doc_id", "n", "node", "proof", "sigs", "spare0", "spare1", "cells"])
+
+    return docs.select("doc_id", "text").mapInArrow(run, f"doc_id {kind}, n long, node long, proof long, sigs array<long>, spare0 int, spare1 int, cells binary")
+
+
+def renamed(full: DataFrame, clashes: DataFrame) -> DataFrame:
+    """Give sets that share a node, though their proofs differ, nodes of their own. About n*n / 2**64 sets do, hence the broadcast."""
+    hit = F.broadcast(clashes.select(F.col("node").alias("__clash")))
+    node = F.when(F.col("__clash").isNotNull(), F.xxhash64("node", "proof")).otherwise(F.col("node"))
+    return full.join(hit, F.col("node") == F.col("__clash"), "left").withColumn("node", node).drop("__clash")
+
+
+def _possible(pairs: DataFrame, nodes: DataFrame) -> DataFrame:
     """Pairs (a, b) that sizes and histograms don't rule out."""
-    x = cells.select(F.col("node").alias("a"), F.col("n").alias("na"), F.col("cells").alias("ca"))
-    y = cells.select(F.col("node").alias("b"), F.col("n").alias("nb"), F.col("cells").alias("cb"))
+    x = nodes.select(F.col("node").alias("a"), F.col("n").alias("na"), F.col("cells").alias("ca"))
+    y = nodes.select(F.col("node").alias("b"), F.col("n").alias("nb"), F.col("cells").alias("cb"))
     both = pairs.join(x, "a").join(y, "b").where("4 * na >= 3 * nb and 4 * nb >= 3 * na").select("a", "b", "na", "nb", "ca", "cb")
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
@@ -191,30 +200,31 @@ def _possible(pairs: DataFrame, cells: DataFrame) -> DataFrame:
     return both.mapInArrow(run, "a long, b long")
 
 
-def _sets(docs: DataFrame, nodes: DataFrame, firsts: DataFrame) -> DataFrame:
+def _sets(docs: DataFrame, wanted: DataFrame, nodes: DataFrame) -> DataFrame:
     """(node, elements) of the nodes asked for, read from the text of one document of each."""
-    asked = materialize(nodes.join(firsts, "node").select("node", "first"), "asked")
+    asked = materialize(wanted.join(nodes.select("node", "proof", "first"), "node"), "asked")
     few = asked.count() <= BROADCAST_ROWS
     side = F.broadcast(asked) if few else asked
-    texts = docs.join(side, F.col("doc_id") == F.col("first")).select("node", "text")
+    texts = docs.join(side, F.col("doc_id") == F.col("first")).select("node", "proof", "text")
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        done: set[int] = set()
         for b in batches:
-            ids, out = [], []
-            for node, t in zip(b.column(0).to_pylist(), b.column(1).to_pylist()):
-                s = shingle_set(t)
-                if node_of(s)[0] == node:  # an id may have several texts
-                    ids.append(node)
-                    out.append(s.view(np.int64))
-            yield pa.RecordBatch.from_arrays([pa.array(ids, pa.int64()), pa.array(out, pa.list_(pa.int64()))], names=["node", "elements"])
+            for at in range(0, b.num_rows, 256):
+                ids, out = [], []
+                for node, proof, t in zip(*(b.column(i).slice(at, 256).to_pylist() for i in range(3))):
+                    s = shingle_set(t)
+                    if name_of(s)[1] == proof and node not in done:  # an id may have several texts, or stand in several rows
+                        done.add(node)
+                        ids.append(node)
+                        out.append(s.view(np.int64))
+                yield pa.RecordBatch.from_arrays([pa.array(ids, pa.int64()), pa.array(out, pa.list_(pa.int64()))], names=["node", "elements"])
 
-    return texts.mapInArrow(run, "node long, elements array<long>")
+    return texts.mapInArrow(run, "node long, elements array<long>").dropDuplicates(["node"])
 
 
-def _verified(pairs: DataFrame, docs: DataFrame, firsts: DataFrame) -> DataFrame:
+def _verified(pairs: DataFrame, sets: DataFrame) -> DataFrame:
     """The pairs that link, by exact intersection."""
-    wanted = pairs.select(F.explode(F.array("a", "b")).alias("node")).distinct()
-    sets = materialize(_sets(docs, wanted, firsts).dropDuplicates(["node"]), "sets")
     x, y = sets.select(F.col("node").alias("a"), F.col("elements").alias("ea")), sets.select(F.col("node").alias("b"), F.col("elements").alias("eb"))
     both = pairs.join(y, "b").join(x, "a").select("a", "b", "ea", "eb")
 
@@ -232,61 +242,165 @@ def _verified(pairs: DataFrame, docs: DataFrame, firsts: DataFrame) -> DataFrame
     return both.mapInArrow(run, "a long, b long")
 
 
-def jaccard_groups(docs: DataFrame, text: str = "text", key: str = "doc_id", sample_docs: int = SAMPLE_DOCS) -> DataFrame:
-    """doc_id, n_shingles, component_id of every document."""
-    docs = docs.select(F.col(key).cast("long").alias("doc_id"), F.col(text).cast("string").alias("text"))
+class _Search:
+    """The state of one join: documents, one row per node, and the links found so far."""
+
+    def __init__(self, docs: DataFrame, nodes: DataFrame):
+        self.docs, self.nodes, self.links, self.labels = docs, nodes, None, None
 
-    def settle(df: DataFrame, tag: str, *over: DataFrame) -> DataFrame:
+    def settle(self, df: DataFrame, tag: str, *over: DataFrame) -> DataFrame:
         """Write ``df``, then give back the disk of its shuffles and of tables that are no longer read."""
         out = materialize(df, tag)
         drop_scratch(*over)
-        free_shuffles(docs.sparkSession)
+        free_shuffles(self.docs.sparkSession)
         return out
 
-    full = settle(prepare(docs, frequent(docs, sample_docs)), "shingled")
-    groups = settle(met(full), "met")
-    prepared = settle(full.select("doc_id", "n", "node", "proof"), "named")
-    in_play = groups.select("node").distinct()
-    cells = full.where(F.col("cells").isNotNull()).select("node", "n", "cells").join(in_play, "node", "left_semi")
-    cells = settle(cells.dropDuplicates(["node"]), "cells", full)
-    named = prepared.where("n > 0 and doc_id is not null")
-    firsts = settle(named.groupBy("node").agg(F.min("doc_id").alias("first"), F.min("proof").alias("p"), F.max("proof").alias("q")), "firsts")
-    if not firsts.where("p <> q").isEmpty():
-        raise RuntimeError("two different sets have the same 64-bit name")
-    firsts = firsts.select("node", "first")
-    # from here on leaders only stand beside the others: pairs with a leader are looked at in the stars
-    followers = settle(groups.where("node <> leader"), "followers", groups)
-    stars = followers.select(F.col("leader").alias("a"), F.col("node").alias("b")).distinct()
-    stars = settle(_possible(stars, cells), "stars")
-    linked = settle(_verified(stars, docs, firsts), "star-links")
-
-    # labels that save work: two nodes of one label are in one component, others may or may not be
-    first = settle(components(linked.select(F.col("a").alias("u"), F.col("b").alias("v")), most_rounds=1), "groups")
-    several = followers.groupBy("sig").agg(F.count(F.lit(1)).alias("k")).where("k > 1").select("sig")
-    rest = settle(followers.join(several, "sig", "left_semi").select("sig", "node"), "rest", followers)
-    sized = rest.join(cells.select("node", "n"), "node")
-    placed = sized.join(first.withColumnRenamed("node", "k"), F.col("node") == F.col("k"), "left").select("sig", "node", "n", F.coalesce("component", "node").alias("c"))
-    placed = settle(placed, "placed", rest)
-    # signatures that join several components, and only pairs across them whose sizes allow a link
-    parts = settle(placed.groupBy("sig", "c").agg(F.min("n").alias("lo"), F.max("n").alias("hi")), "parts")
-    mixed = parts.join(parts.groupBy("sig").agg(F.count(F.lit(1)).alias("n")).where("n > 1").select("sig"), "sig", "left_semi")
-    mixed = settle(mixed, "mixed", parts)
-    sides = (mixed.select("sig", F.col("c").alias(f"c{i}"), F.col("lo").alias(f"lo{i}"), F.col("hi").alias(f"hi{i}")) for i in (1, 2))
-    combos = next(sides).join(next(sides), "sig").where("c1 < c2 AND 4 * hi1 >= 3 * lo2 AND 4 * hi2 >= 3 * lo1").select("sig", "c1", "c2")
-    combos = settle(combos, "combos", mixed)
-    one = placed.select("sig", F.col("c").alias("c1"), F.col("node").alias("a"), F.col("n").alias("na"))
-    two = placed.select("sig", F.col("c").alias("c2"), F.col("node").alias("b"), F.col("n").alias("nb"))
-    sizes = "4 * na >= 3 * nb AND 4 * nb >= 3 * na"
-    crossed = combos.join(one, ["sig", "c1"]).join(two, ["sig", "c2"]).where(sizes).select(F.least("a", "b").alias("a"), F.greatest("a", "b").alias("b")).distinct()
-    crossed = settle(crossed, "crossed", placed, combos)
-    crossed = settle(_possible(crossed, cells), "possible", crossed)
-    more = _verified(crossed, docs, firsts)
-    last = settle(linked.unionByName(more), "links", linked)
-    mapped = last.join(firsts.select(F.col("node").alias("a"), F.col("first").alias("u")), "a").join(firsts.select(F.col("node").alias("b"), F.col("first").alias("v")), "b").select("u", "v")
-    final = settle(components(mapped).withColumnRenamed("node", "head"), "components", cells)
-    heads = firsts.join(final, F.col("first") == F.col("head"), "left").select("node", F.coalesce("component", "first").alias("component_id"))
-    heads = settle(heads.withColumnRenamed("node", "k"), "heads")
-    out = prepared.select("doc_id", "n", "node").join(heads, F.col("node") == F.col("k"), "left")
+    def labelled(self, df: DataFrame, key: str, label: str) -> DataFrame:
+        """Adds a node's label. Nodes of one label are in one component; others may or may not be."""
+        if self.labels is None:
+            return df.withColumn(label, F.col(key))
+        known = self.labels.select(F.col("node").alias("__node"), F.col("component").alias("__label"))
+        return df.join(known, F.col(key) == F.col("__node"), "left").withColumn(label, F.coalesce("__label", key)).drop("__node", "__label")
+
+    def link(self, found: DataFrame, tag: str, *over: DataFrame) -> None:
+        found = self.settle(found, f"{tag}-links", *over)
+        self.links = found if self.links is None else self.links.unionByName(found)
+        old = [self.labels] if self.labels is not None else []
+        self.labels = self.settle(components(self.links.select(F.col("a").alias("u"), F.col("b").alias("v")), most_rounds=1), f"{tag}-labels", *old)
+
+    def verify(self, pairs: DataFrame, tag: str, *over: DataFrame) -> None:
+        pairs = self.settle(_possible(pairs, self.nodes), f"{tag}-possible", *over)
+        sets = self.settle(_sets(self.docs, pairs.select(F.explode(F.array("a", "b")).alias("node")).distinct(), self.nodes), f"{tag}-sets")
+        self.link(_verified(pairs, sets), tag, pairs, sets)
+
+    def round(self, rows: DataFrame, tag: str, *over: DataFrame) -> DataFrame:
+        """Find the links that the signatures ``rows`` (sig, node) show; returns the frequent ones of unsettled groups."""
+        shared = self.settle(rows.groupBy("sig").agg(F.count(F.lit(1)).alias("held"), F.min("node").alias("leader")).where("held > 1"), f"{tag}-shared")
+        met = self.settle(rows.join(shared, "sig").select("sig", "node", "held", "leader"), f"{tag}-met", shared, *over)
+        stars = met.where("node <> leader").select(F.col("leader").alias("a"), F.col("node").alias("b")).distinct()
+        if self.labels is not None:
+            stars = self.labelled(self.labelled(stars, "a", "la"), "b", "lb").where("la <> lb").select("a", "b")
+        self.verify(stars, f"{tag}-star")
+        sized = self.labelled(met.join(self.nodes.select("node", "n"), "node"), "node", "label")
+        placed = self.settle(sized.select("sig", "node", "n", "label", (F.col("held") > SHARED).alias("frequent")), f"{tag}-placed", met)
+        unsettled = placed.groupBy("sig").agg(F.min("label").alias("p"), F.max("label").alias("q")).where("p <> q").select("sig")
+        placed = self.settle(placed.join(unsettled, "sig", "left_semi"), f"{tag}-unsettled", placed)
+        few = placed.where("not frequent")
+        one, two = (few.select("sig", F.col("node").alias(x), F.col("n").alias("n" + x), F.col("label").alias("l" + x)) for x in "ab")
+        pairs = one.join(two, "sig").where("a < b and la <> lb and 4 * na >= 3 * nb and 4 * nb >= 3 * na").select("a", "b").distinct()
+        self.verify(pairs, f"{tag}-pairs")
+        return self.settle(placed.where("frequent").select("sig", "node"), f"{tag}-frequent", placed)
+
+
+def _blocks(rest: DataFrame) -> DataFrame:
+    """Links (a, b) between queries and larger sets: (node, elements, n, label, query) in blocks of like sizes."""
+    rest = rest.withColumn("size", F.floor(F.log("n") / float(np.log(4 / 3)) + 1e-9).cast("int"))
+    counts = rest.groupBy("size").agg(F.sum(F.col("query").cast("long")).alias("queries"), F.count(F.lit(1)).alias("sets"), F.max("n").alias("most"))
+    per = F.greatest(F.lit(1), F.floor(F.lit(BLOCK) / F.col("most")))
+    counts = materialize(counts.select(F.col("size").alias("at"), F.ceil(F.col("queries") / per).cast("int").alias("cuts"), F.ceil(F.col("sets") / per).cast("int").alias("chunks")), "sizes")  # a row per size class
+
+    def spread(key: Column, n: Column) -> Column:
+        return F.pmod(F.xxhash64(key), F.greatest(n, F.lit(1))).cast("int")
+
+    own = F.broadcast(counts)
+    asking = rest.where("query").join(own, F.col("size") == F.col("at")).withColumn("cut", spread(F.col("node"), F.col("cuts"))).drop("at", "cuts", "chunks")
+    # a query of one size meets the sets of its own and of the next size
+    asking = asking.withColumn("to", F.explode(F.array(F.col("size"), F.col("size") + 1))).join(own, F.col("to") == F.col("at"))
+    asking = asking.withColumn("chunk", F.explode(F.sequence(F.lit(0), F.col("chunks") - 1))).select(F.lit(True).alias("side"), "node", "elements", "n", "label", F.col("size").alias("from"), "cut", "to", "chunk")
+    held = rest.join(own.select(F.col("at").alias("at2"), F.col("chunks").alias("c2")), F.col("size") == F.col("at2")).withColumn("chunk", spread(F.col("node"), F.col("c2"))).drop("at2", "c2")
+    held = held.withColumn("from", F.explode(F.array(F.col("size"), F.col("size") - 1))).join(own, F.col("from") == F.col("at")).where("cuts > 0")
+    held = held.withColumn("cut", F.explode(F.sequence(F.lit(0), F.col("cuts") - 1))).select(F.lit(False).alias("side"), "node", "elements", "n", "label", "from", "cut", F.col("size").alias("to"), "chunk")
+
+    def compare(part: pd.DataFrame) -> pd.DataFrame:
+        ask, give = part[part.side], part[~part.side]
+        none = pd.DataFrame({"a": np.zeros(0, np.int64), "b": np.zeros(0, np.int64)})
+        if not len(ask) or not len(give):
+            return none
+        owner = np.repeat(np.arange(len(ask)), ask.n.to_numpy())
+        every = np.concatenate(ask.elements.to_list())
+        order = np.argsort(every, kind="stable")
+        every, owner = every[order], owner[order]
+        ids, sizes, labels = ask.node.to_numpy(), ask.n.to_numpy(), ask.label.to_numpy()
+        forest, found = Forest(len(ask)), []
+        for node, n, label, own in zip(give.node, give.n, give.label, give.elements):
+            lo, hi = np.searchsorted(every, own, "left"), np.searchsorted(every, own, "right")
+            width = hi - lo
+            at = np.repeat(hi - np.cumsum(width), width) + np.arange(width.sum())
+            same = np.bincount(owner[at], minlength=len(ask))
+            hit = np.flatnonzero((100 * same >= 75 * (sizes + n - same)) & (labels != label))
+            if len(hit):
+                # one link for each group of queries that this set joins
+                _, first = np.unique(forest.root[hit], return_index=True)
+                found.extend((ids[h], node) for h in hit[first])
+                forest.link(hit[:-1], hit[1:])
+        return pd.DataFrame(found, columns=["a", "b"]).astype(np.int64) if found else none
+
+    return asking.unionByName(held).groupBy("from", "to", "cut", "chunk").applyInPandas(compare, "a long, b long")
+
+
+def jaccard_groups(docs: DataFrame, text: str = "text", key: str = "doc_id") -> DataFrame:
+    """doc_id, n_shingles, component_id of every document."""
+    docs = docs.select(F.col(key).cast("long").alias("doc_id"), F.col(text).cast("string").alias("text"))
+    spark = docs.sparkSession
+    full = materialize(prepare(docs), "shingled")
+    while True:
+        # only emitted rows have a spare; reading it is cheaper than reading the signatures
+        emits = F.col("spare0").isNotNull() | F.col("spare1").isNotNull()
+        named = full.where("n > 0 and doc_id is not null")
+        firsts = materialize(named.groupBy("node").agg(F.min("doc_id").alias("first"), F.min(F.when(emits, F.col("doc_id"))).alias("holder"), F.min("proof").alias("p"), F.max("proof").alias("q")), "firsts")
+        clashes = firsts.where("p <> q").select("node")
+        if clashes.isEmpty():
+            break
+        full = materialize(renamed(full, clashes), "renamed")
+    wide = full.where(emits).select("node", "n", "proof", "spare0", "spare1", "cells", "doc_id")
+    held = firsts.select("node", "first", "holder")
+    nodes = wide.join(held, "node").where("doc_id = holder").drop("doc_id").dropDuplicates(["node"])
+    nodes = materialize(nodes, "nodes")
+    # copies in other tasks have signatures too: they go
+    extras = materialize(full.where(emits).select("doc_id", "node").join(held, "node").where("doc_id <> holder").select(F.col("doc_id").alias("d"), F.col("node").alias("k")).distinct(), "extras")
+    gone = F.broadcast(extras) if extras.count() <= BROADCAST_ROWS else extras
+    sole = full.where(emits).join(gone, (F.col("doc_id") == F.col("d")) & (F.col("node") == F.col("k")), "left_anti")
+    free_shuffles(spark)
+    search = _Search(docs, nodes)
+    named = materialize(full.select("doc_id", "n", "node"), "named")
+    frequent = search.round(sole.select("node", F.explode("sigs").alias("sig")), "subset", full)
+    # sets whose frequent, unsettled segments leave too few of the others
+    lost = frequent.groupBy(F.col("node").alias("k")).agg(*[F.sum((F.col("sig").bitwiseAND(1) == p).cast("int")).alias(f"lost{p}") for p in (0, 1)])
+    short = nodes.join(lost, F.col("node") == F.col("k"), "left").where("coalesce(lost0, 0) > spare0 or coalesce(lost1, 0) > spare1")
+    short = search.settle(short.select("node"), "short", frequent)
+    sets = search.settle(_sets(docs, short, nodes), "short-sets", short)
+
+    def emit(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        for b in batches:
+            for at in range(0, b.num_rows, 64):
+                part = b.slice(at, 64)
+                sigs = [fine_signatures(np.asarray(part.column(1)[i].values).view(np.uint64)).view(np.int64) for i in range(part.num_rows)]
+                yield pa.RecordBatch.from_arrays([part.column(0), pa.array(sigs, pa.list_(pa.int64()))], names=["node", "sigs"])
+
+    fine = sets.mapInArrow(emit, "node long, sigs array<long>").select("node", F.explode("sigs").alias("sig"))
+    frequent = search.round(fine, "fine")
+    left = frequent.groupBy(F.col("node").alias("k")).agg(F.collect_list("sig").alias("frequent"))  # a set's own signatures
+
+    def judge(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        for b in batches:
+            rest, query = [], []
+            for i in range(b.num_rows):
+                strong, larger = served(np.asarray(b.column(1)[i].values).view(np.uint64), np.asarray(b.column(2)[i].values).view(np.uint64))
+                rest.append(not strong)
+                query.append(not larger)
+            out = pa.RecordBatch.from_arrays([b.column(0), b.column(1), pa.array([len(b.column(1)[i]) for i in range(b.num_rows)], pa.int64()), pa.array(query, pa.bool_())], names=["node", "elements", "n", "query"])
+            yield out.filter(pa.array(rest, pa.bool_()))
+
+    rest = sets.join(left, F.col("node") == F.col("k")).select("node", "elements", "frequent").mapInArrow(judge, "node long, elements array<long>, n long, query boolean")
+    rest = search.settle(search.labelled(rest, "node", "label"), "rest", frequent, sets)
+    search.link(_blocks(rest), "rest", rest)
+
+    ends = nodes.select("node", "first")
+    links = search.links.join(ends.select(F.col("node").alias("a"), F.col("first").alias("u")), "a").join(ends.select(F.col("node").alias("b"), F.col("first").alias("v")), "b").select("u", "v")
+    final = search.settle(components(links).withColumnRenamed("node", "head"), "components")
+    heads = ends.join(final, F.col("first") == F.col("head"), "left").select(F.col("node").alias("k"), F.coalesce("component", "first").alias("component_id"))
+    heads = search.settle(heads, "heads", nodes)
+    out = named.join(heads, F.col("node") == F.col("k"), "left")
     own = F.when(F.col("n") == 0, F.col("doc_id")).when(F.col("doc_id").isNotNull(), F.col("component_id"))
     return out.select("doc_id", F.col("n").alias("n_shingles"), own.alias("component_id"))
 
