@@ -12,6 +12,8 @@ from pathlib import Path
 from pyspark.sql import Column, DataFrame, SparkSession
 from pyspark.sql import functions as F
 
+#: Shuffle files are removed when the query that made them ends. A write's plan is never run again, so that is safe for it.
+CLEANUP = "spark.sql.classic.shuffleDependency.fileCleanup.enabled"
 _CREATED: list[tuple[SparkSession, str]] = []
 
 
@@ -47,11 +49,16 @@ def materialize(df: DataFrame, tag: str) -> DataFrame:
     """Cut lineage: write ``df`` as Parquet in the shared folder and read it back.
 
     Unlike a cache it survives lost executors, and unlike a checkpoint it keeps columnar
-    pruning and gives the planner true sizes.
+    pruning and gives the planner true sizes. The shuffle files behind it go as soon as it is written.
     """
-    path = scratch_path(df.sparkSession, tag)
-    df.write.parquet(path)
-    return df.sparkSession.read.schema(df.schema).parquet(path)
+    spark = df.sparkSession
+    path, before = scratch_path(spark, tag), spark.conf.get(CLEANUP, "false")
+    spark.conf.set(CLEANUP, "true")
+    try:
+        df.write.parquet(path)
+    finally:
+        spark.conf.set(CLEANUP, before)
+    return spark.read.schema(df.schema).parquet(path)
 
 
 _SHIPPED: set[str] = set()
