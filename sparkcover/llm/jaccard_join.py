@@ -275,9 +275,10 @@ class _Search:
 
     def round(self, rows: DataFrame, tag: str, *over: DataFrame) -> DataFrame:
         """Find the links that the signatures ``rows`` (sig, node) show; returns the frequent ones of unsettled groups."""
-        shared = self.settle(rows.groupBy("sig").agg(F.count(F.lit(1)).alias("held"), F.min("node").alias("leader")).where("held > 1"), f"{tag}-shared")
-        met = self.settle(rows.join(shared, "sig").select("sig", "node", "held", "leader"), f"{tag}-met", shared, *over)
-        stars = met.where("node <> leader").select(F.col("leader").alias("a"), F.col("node").alias("b")).distinct()
+        shared = self.settle(rows.groupBy("sig").agg(F.count(F.lit(1)).alias("held")).where("held > 1"), f"{tag}-shared")
+        met = self.settle(rows.join(shared, "sig").select("sig", "node", "held"), f"{tag}-met", shared, *over)
+        leaders = met.groupBy("sig").agg(F.min("node").alias("a"))
+        stars = met.join(leaders, "sig").where("node <> a").select("a", F.col("node").alias("b")).distinct()
         if self.labels is not None:
             stars = self.labelled(self.labelled(stars, "a", "la"), "b", "lb").where("la <> lb").select("a", "b")
         self.verify(stars, f"{tag}-star")
