@@ -76,25 +76,22 @@ ORACLES = {
         SELECT doc_id, keep_id, group_size, doc_id = keep_id AS kept, text_sha256 FROM r""",
     "op3_mixing": f"""
         WITH RECURSIVE c AS (SELECT source, count(*) AS n FROM documents GROUP BY source),
-        w AS (SELECT source, n, {mixing.FRAME} - count(*) OVER () AS spare, round(sqrt(n::DOUBLE) / sum(sqrt(n::DOUBLE)) OVER () * ({mixing.FRAME} - count(*) OVER ()), 9) AS share FROM c),
-        v AS (SELECT source, floor(share) AS whole, spare - sum(floor(share)) OVER () AS rest,
-                     row_number() OVER (ORDER BY floor(share) - share, source NULLS LAST) AS rk FROM w),
-        q AS (SELECT source, (1 + whole + CASE WHEN rk <= rest THEN 1 ELSE 0 END)::BIGINT AS k,
-                     row_number() OVER (ORDER BY source NULLS LAST) AS i FROM v),
-        l AS (SELECT list(k ORDER BY i) AS ks FROM q),
+        q AS (SELECT source, greatest(1, floor(round(sqrt(n::DOUBLE) / sum(sqrt(n::DOUBLE)) OVER () * {mixing.FRAME}, 9) + 0.5))::BIGINT AS k,
+                     row_number() OVER (ORDER BY source NULLS LAST) AS i FROM c),
+        l AS (SELECT list(k ORDER BY i) AS ks, sum(k)::BIGINT AS z FROM q),
         edf(slot, done, pick) AS (
             SELECT -1::BIGINT, list_transform(ks, lambda x: 0::BIGINT), 0::BIGINT FROM l
             UNION ALL
             SELECT slot + 1, list_transform(done, lambda d, j: d + CASE WHEN j = p THEN 1 ELSE 0 END), p FROM (
                 SELECT slot, done, list_min(list_filter(list_transform(ks, lambda k, j:
-                    CASE WHEN done[j] * {mixing.FRAME} < (slot + 2) * k THEN (((done[j] + 1) * {mixing.FRAME} + k - 1) // k) * 100000 + j END), lambda x: x IS NOT NULL)) % 100000 AS p
-                FROM edf, l WHERE slot < {mixing.FRAME - 1})),
+                    CASE WHEN done[j] * z < (slot + 2) * k THEN (((done[j] + 1) * z + k - 1) // k) * 100000 + j END), lambda x: x IS NOT NULL)) % 100000 AS p
+                FROM edf, l WHERE slot < z - 1)),
         f AS (SELECT pick AS i, slot, row_number() OVER (PARTITION BY pick ORDER BY slot) - 1 AS turn FROM edf WHERE slot >= 0),
         r AS (SELECT doc_id, source, row_number() OVER (PARTITION BY source ORDER BY md5(coalesce(doc_id::VARCHAR, '')), doc_id) - 1 AS pos FROM documents),
         b AS (SELECT r.doc_id, r.source, r.pos // {mixing.BLOCK_ROWS} AS block, r.pos % {mixing.BLOCK_ROWS} AS place, q.k, q.i
               FROM r JOIN q ON r.source IS NOT DISTINCT FROM q.source)
-        SELECT b.doc_id, b.source, b.block::BIGINT AS block, ((b.block // b.k) * {mixing.FRAME} + f.slot)::BIGINT AS slot, b.place::INT AS place
-        FROM b JOIN f ON f.i = b.i AND f.turn = b.block % b.k""",
+        SELECT b.doc_id, b.source, b.block::BIGINT AS block, ((b.block // b.k) * z + f.slot)::BIGINT AS slot, b.place::INT AS place
+        FROM l, b JOIN f ON f.i = b.i AND f.turn = b.block % b.k""",
 }
 
 ORACLES["op1_embedding_dedup"] = """
