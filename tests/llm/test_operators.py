@@ -4,6 +4,7 @@ import hashlib
 import random
 import re
 from collections import Counter
+from fractions import Fraction
 
 import numpy as np
 import pytest
@@ -70,34 +71,55 @@ def test_exact_dedup_over_many_runs(spark, monkeypatch):
 
 
 # -- mixing -----------------------------------------------------------------------------------------
-def test_mixing_deviates_by_less_than_a_block(spark):
-    rows = [(i, "t", "en", "hot" if i % 3 else ("b" if i % 2 else None)) for i in range(6000)]
-    got = mixing.mix(frame(spark, rows), block_rows=4).collect()
-    assert sorted(r.doc_id for r in got) == list(range(6000))
+def assert_deviates_by_less_than_a_block(got, shares):
+    """At every slot until the first source runs out, against the exact weights."""
     slots = {}
     for r in got:
         slots.setdefault(r.slot, set()).add((r.source, r.block))
     assert all(len(x) == 1 for x in slots.values())
-    ks = {r.source: r.k for r in mixing.quanta(frame(spark, rows).groupBy("source").agg(F.count(F.lit(1)).alias("n")), "source", mixing.FRAME, None).collect()}
-    assert sum(ks.values()) == mixing.FRAME
-    last = {s: max(x for x, v in slots.items() if next(iter(v))[0] == s) for s in ks}
+    last = {s: max(x for x, v in slots.items() if next(iter(v))[0] == s) for s in shares}
     done = Counter()
-    for t in range(min(last.values())):  # until the first source runs out, every slot is filled
+    for t in range(min(last.values()) + 1):  # every slot is filled
         source, block = next(iter(slots[t]))
         assert block == done[source]
         done[source] += 1
-        for s, k in ks.items():
-            assert abs(done[s] - (t + 1) * k / mixing.FRAME) < 1
+        for s, w in shares.items():
+            assert abs(done[s] - (t + 1) * w) < 1, (t, s)
+
+
+def test_mixing_deviates_by_less_than_a_block(spark):
+    rows = [(i, "t", "en", "hot" if i % 3 else ("b" if i % 2 else None)) for i in range(6000)]
+    got = mixing.mix(frame(spark, rows), block_rows=4).collect()
+    assert sorted(r.doc_id for r in got) == list(range(6000))
+    ks = {r.source: r.k for r in mixing.quanta(frame(spark, rows).groupBy("source").agg(F.count(F.lit(1)).alias("n")), "source").collect()}
+    total = sum(n ** 0.5 for n in (4000, 1000, 1000))
+    assert all(abs(k / sum(ks.values()) - n ** 0.5 / total) < 2 / mixing.FRAME for k, n in ((ks["hot"], 4000), (ks["b"], 1000), (ks[None], 1000)))
+    assert_deviates_by_less_than_a_block(got, {s: Fraction(k, sum(ks.values())) for s, k in ks.items()})
+
+
+@pytest.mark.parametrize("weights", [{"x": 0.7, "y": 0.299, "z": 0.001}, {"x": 1, "y": 1, "z": 1}, {"x": Fraction(1, 7), "y": 0.5, "z": 2}])
+def test_mixing_keeps_the_weights_given(spark, weights):
+    total = sum(Fraction(str(w)) for w in weights.values())
+    shares = {s: Fraction(str(w)) / total for s, w in weights.items()}
+    rows = [(i, "t", "en", "xyz"[i % 3]) for i in range(9000)]
+    got = mixing.mix(frame(spark, rows), weights=weights, block_rows=2).collect()
+    assert len({r.doc_id for r in got}) == len(got) == 9000
+    assert_deviates_by_less_than_a_block(got, shares)
 
 
 def test_mixing_weights_and_odd_rows(spark):
     df, rows = odd(spark)
-    assert mixing.mix(df, weights={"a": 3.0, "b": 1.0}).count() == len(rows)
-    assert mixing.mix(nothing(spark)).count() == 0
+    got = mixing.mix(df, weights={"a": 3.0, "b": 1.0, "absent": 0.5, "zero": 0}, block_rows=1).collect()
+    assert len(got) == len(rows)
+    # sources without a weight come last
+    assert max(r.slot for r in got if r.source is not None) < min(r.slot for r in got if r.source is None)
+    assert mixing.mix(df, weights={}).count() == len(rows)
+    assert mixing.mix(nothing(spark)).count() == 0 and mixing.mix(nothing(spark), weights={"a": 1}).count() == 0
     ordered = mixing.in_mixed_order(df)
     assert ordered.columns == df.columns and ordered.count() == len(rows)
-    with pytest.raises(ValueError):
-        mixing.mix(df, frame=4)
+    for bad in ({"weights": {"a": 1 / 3, "b": 0.123456789}}, {"weights": {"a": -1}}, {"frame": mixing.MOST_SLOTS}):
+        with pytest.raises(ValueError):
+            mixing.mix(df, **bad)
 
 
 # -- near duplicates ----------------------------------------------------------------------------------
@@ -143,20 +165,110 @@ def test_jaccard_against_brute_force(spark, seed):
     assert {r.doc_id: (r.n_shingles, r.component_id) for r in got} == want
 
 
-def test_signatures_always_meet():
-    """Whatever the sizes, two sets that link share a signature."""
-    rnd = np.random.default_rng(4)
-    none = np.zeros(0, np.uint64)
-    for n in (1, 2, 3, 4, 7, 15, 16, 17, 60, 63, 64, 65, 250, 300, 1100):
+def linked(a, b):
+    same = len(np.intersect1d(a, b))
+    return 100 * same >= 75 * (len(a) + len(b) - same)
+
+
+def pairs_of_sets(seed=4):
+    rnd = np.random.default_rng(seed)
+    for n in (1, 2, 3, 4, 7, 9, 10, 15, 16, 17, 31, 32, 60, 63, 64, 65, 250, 300, 1100):
         for _ in range(12):
             a = np.unique(rnd.integers(0, 2**63, n).astype(np.uint64))
-            lost = rnd.integers(0, n // 4 + 1)
-            gain = rnd.integers(0, n // 3 + 1)
+            lost, gain = rnd.integers(0, n // 4 + 1), rnd.integers(0, n // 3 + 1)
             b = np.unique(np.concatenate([rnd.permutation(a)[lost:], rnd.integers(0, 2**63, gain).astype(np.uint64)]))
-            same = len(np.intersect1d(a, b))
-            if 100 * same >= 75 * (len(a) + len(b) - same):
-                hot = np.sort(rnd.permutation(a)[: n // 2]) if n % 2 else none
-                assert len(np.intersect1d(jaccard_join.signatures(a, hot), jaccard_join.signatures(b, hot))), (n, lost, gain)
+            if linked(a, b):
+                yield a, b
+
+
+def test_a_served_set_meets_its_partners():
+    """A set that has enough segments meets each partner, in subsets and in the finer signatures."""
+    few = 0
+    for a, b in pairs_of_sets():
+        for one, two in ((a, b), (b, a)):
+            sig, spare = jaccard_join.subsets(one)
+            if all(x is None or x >= 0 for x in spare):
+                assert len(np.intersect1d(sig, jaccard_join.subsets(two)[0]))
+            else:
+                few += 1
+        assert len(np.intersect1d(jaccard_join.fine_signatures(a), jaccard_join.fine_signatures(b)))
+    assert few
+
+
+def test_served_holds_for_any_frequent_signatures():
+    """Whatever is frequent: where a set counts as served, a partner shares a signature that is not."""
+    rnd = np.random.default_rng(8)
+    deletions = larger = 0
+    for a, b in pairs_of_sets(5):
+        both = np.intersect1d(jaccard_join.fine_signatures(a), jaccard_join.fine_signatures(b))
+        singles = np.intersect1d(jaccard_join.single(a), jaccard_join.fine_signatures(a))
+        for share in (0.2, 0.6, 0.8, 0.95):
+            frequent = np.unique(np.concatenate([rnd.permutation(singles)[: int(share * len(singles)) + 1], rnd.permutation(both)[: int(rnd.random() * 0.3 * len(both))]]))
+            strong, up = jaccard_join.served(a, frequent)
+            met = len(np.setdiff1d(both, frequent)) > 0
+            assert met or not strong
+            assert met or not (up and len(a) <= len(b))
+            left = (~np.isin(jaccard_join.single(a), frequent)).sum()
+            deletions += strong and left <= len(a) // 4
+            larger += up and not strong
+    assert deletions and larger
+
+
+def test_a_single_shingle_in_a_segment_counts_once():
+    """r: one shingle in a segment and nine in another; s: those nine and two more there. They link, and must not be lost."""
+    rnd = np.random.default_rng(0)
+    k = jaccard_join.band(10)
+    assert k == jaccard_join.band(11)
+    m = max(1, round(jaccard_join.DELETIONS * (2 * jaccard_join.largest(k) / 7 + 1)))
+    pool = rnd.integers(0, 2**63, 4000).astype(np.uint64)
+    seg = jaccard_join.finish(pool ^ jaccard_join.MIX[1]) % np.uint64(m)
+    one, two = pool[seg == 0], pool[seg == 1]
+    r, s = np.sort(np.concatenate([one[:1], two[:9]])), np.sort(two[:11])
+    assert linked(r, s)
+    frequent = jaccard_join.single(np.concatenate([r, s]))  # the finest partition is of no use here
+    for a, b in ((r, s), (s, r)):
+        strong, _ = jaccard_join.served(a, frequent)
+        assert not strong or len(np.setdiff1d(np.intersect1d(jaccard_join.fine_signatures(a), jaccard_join.fine_signatures(b)), frequent))
+
+
+def templates(seed=3, n=260):
+    """Sets made nearly all of lines that very many share: nothing is rare enough, and not all of them link."""
+    rnd = random.Random(seed)
+    lines = [" ".join(f"l{i}w{j}" for j in range(14)) for i in range(9)]
+    rows = []
+    for i in range(n):
+        picked = [x for x in lines if rnd.random() < 0.75] or lines[:1]
+        rows.append((i, " ".join(picked) + (f" own{i}" if rnd.random() < 0.5 else "")))
+    return rows
+
+
+@pytest.mark.parametrize("shared", [2, 16])
+def test_jaccard_where_everything_is_frequent(spark, monkeypatch, shared):
+    """All steps are gone through: subsets, deletions, and the blocks of the rest."""
+    monkeypatch.setattr(jaccard_join, "SHARED", shared)
+    monkeypatch.setattr(jaccard_join, "BLOCK", 2000)
+    met = Counter()
+    served, blocks = jaccard_join.served, jaccard_join._blocks
+
+    def counted(rest):
+        met["rest"] += rest.count()
+        met["queries"] += rest.where("query").count()
+        return blocks(rest)
+
+    monkeypatch.setattr(jaccard_join, "_blocks", counted)
+    rows = templates() + variants(7, 60)
+    rows = [(i, t) for i, (_, t) in enumerate(rows)]
+    got = jaccard_join.jaccard_groups(frame(spark, [(i, t, "en", "a") for i, t in rows])).collect()
+    assert {r.doc_id: (r.n_shingles, r.component_id) for r in got} == brute_groups(rows)
+    assert met["queries"] > 0
+
+
+def test_sets_of_one_name_are_told_apart(spark, monkeypatch):
+    names = jaccard_join.name_of
+    monkeypatch.setattr(jaccard_join, "name_of", lambda s: (names(s)[0] % 8, names(s)[1]))
+    rows = variants(3, 50)
+    got = jaccard_join.jaccard_groups(frame(spark, [(i, t, "en", "a") for i, t in rows])).collect()
+    assert {r.doc_id: (r.n_shingles, r.component_id) for r in got} == brute_groups(rows)
 
 
 def test_near_copies_of_odd_rows(spark):
@@ -245,6 +357,38 @@ def test_substrings_against_brute_force(spark):
     assert substring_dedup.remove_repeats(nothing(spark)).count() == 0
 
 
+def test_automata_find_every_occurrence(spark, monkeypatch):
+    """Without automata nothing is found, and a passage of another block is found by its words alone."""
+    rnd = random.Random(2)
+    passage = [f"p{i}".encode() for i in range(60)]
+    filler = lambda n: [f"f{rnd.random()}".encode() for _ in range(n)]
+    docs = [filler(20) + passage + filler(5), filler(40), passage[10:50], filler(3) + passage[:34] + filler(9)]
+    masks = substring_dedup.covered(docs, [passage])
+    assert masks[0].tolist() == [False] * 20 + [True] * 60 + [False] * 5 and masks[1] is None and masks[2].all() and masks[3] is None
+    assert substring_dedup.covered(docs, []) == [None] * 4
+    # letters that all collide: words decide
+    monkeypatch.setattr(substring_dedup, "letters", lambda h: "x" * len(h))
+    again = substring_dedup.covered(docs, [passage])
+    assert [None if m is None else m.tolist() for m in again] == [None if m is None else m.tolist() for m in masks]
+
+
+def test_passages_are_cut_in_pieces(spark, monkeypatch):
+    monkeypatch.setattr(substring_dedup, "PIECE", 4)
+    words = [f"w{i}".encode() for i in range(60)]
+    known = np.sort(substring_dedup.runs(substring_dedup.word_hashes(words)[1], 35))
+    made = substring_dedup.passages([words, words], known)
+    assert sum(len(h) for _, h in made) == 26 and all(len(w) == len(h) + 34 for w, h in made)
+    assert substring_dedup.covered([words], [w for w, _ in made])[0].all()
+
+
+def test_no_automata_no_removal(spark, monkeypatch):
+    text = " ".join(f"w{i}" for i in range(50))
+    df = frame(spark, [(1, text, "en", "a"), (2, text + " x", "en", "a")])
+    assert [r.n_removed for r in substring_dedup.remove_repeats(df).orderBy("doc_id").collect()] == [50, 50]
+    monkeypatch.setattr(substring_dedup, "covered", lambda docs, known, window: [None] * len(docs))
+    assert {r.n_removed for r in substring_dedup.remove_repeats(df).collect()} == {0}
+
+
 def test_substrings_of_odd_rows(spark):
     df, rows = odd(spark)
     assert substring_dedup.remove_repeats(df, with_text=False).count() == len(rows)
