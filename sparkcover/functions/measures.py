@@ -92,8 +92,13 @@ def _entropy(x: np.ndarray) -> np.ndarray:
 
 
 def scores(measure: str, n: np.ndarray, t: np.ndarray) -> np.ndarray:
-    """Scores of many patterns: ``n`` is patterns x classes, ``t`` classes."""
+    """Scores of many patterns: ``n`` is patterns x classes, ``t`` classes; for information gain also patterns x classes."""
     n, t = np.asarray(n, float), np.asarray(t, float)
+    if t.ndim == 2 and measure == "info_gain":
+        size, total, r = n.sum(-1), t.sum(-1), t - n
+        with np.errstate(divide="ignore", invalid="ignore"):
+            rest = np.where(total > 0, (size * _entropy(n) + (total - size) * _entropy(r)) / total, 0.0)
+        return _entropy(t) - rest
     size, total, r = n.sum(-1), t.sum(), t - n
     if total <= 0:
         return np.zeros(n.shape[:-1])

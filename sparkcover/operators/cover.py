@@ -20,7 +20,7 @@ from sparkcover.operators.costs import Ledger
 from sparkcover.operators.coverage import matches
 from sparkcover.operators.encode import MinSup, class_columns, class_totals, frequent_only
 from sparkcover.plans.depth_first import Found, Search
-from sparkcover.runtime import materialize
+from sparkcover.runtime import drop_scratch, materialize
 
 
 class StopReason(Enum):
@@ -151,7 +151,7 @@ class _Local:
 
 def _frequent_single(m, rows, support, exclude):
     """The most frequent single item: where one class is left, no score tells patterns apart."""
-    counts = m.has[rows].T.astype(np.int64) @ m.weights[rows]
+    counts = m.counts(rows, np.arange(len(m.names)))
     order = sorted(((-int(c.sum()), m.names[i], i) for i, c in enumerate(counts)), key=lambda x: x[:2])
     for size, name, i in order:
         if -size >= support and -size > 0 and (name,) not in exclude:
@@ -189,6 +189,8 @@ class _Frames:
             rows = materialize(frequent_only(rows, self.classes, support), "cover-round")
         strategy = "auto" if self.strategy == "frames" else self.strategy
         r = searching.top_patterns(rows, self.classes, support, 1, strategy=strategy, totals=totals, **options)
+        if self.strategy == "frames":
+            drop_scratch(rows)
         return r.best, r.stats
 
     def most_frequent(self, support, exclude, max_len):
@@ -222,6 +224,7 @@ class _Frames:
         self.size = left if self.size is None else self.size
         if 2 * left < self.size or len(self.since) >= 64:
             # the shrinking tree: write what is left, with its counters
-            self.base = materialize(self.live(), "cover-base")
+            old, self.base = self.base, materialize(self.live(), "cover-base")
+            drop_scratch(old)
             self.since, self.size = [], left
         return left

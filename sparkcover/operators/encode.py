@@ -8,9 +8,11 @@ from __future__ import annotations
 from dataclasses import dataclass
 from math import ceil
 
-from pyspark.sql import Column, DataFrame
+from pyspark.sql import Column, DataFrame, Window
 from pyspark.sql import functions as F
 
+from sparkcover.runtime import materialize
+
 #: Frequent items the driver keeps. With support theta there are at most (mean items per row) / theta.
 MOST_ITEMS = 200_000
 
@@ -135,19 +137,42 @@ def band_cuts(value: Column, cuts: list[float]) -> Column:
     return sum((F.when(value >= c, 1).otherwise(0) for c in cuts), F.lit(0))
 
 
+def cumulated(df: DataFrame, column: str, sums: dict[str, Column]) -> DataFrame:
+    """(v, sums.., and before_<sum> over all smaller values) per distinct value: ranges of values are summed
+    first, so no task sees more than one range or the list of ranges."""
+    counts = df.where(F.col(column).isNotNull()).groupBy(F.col(column).alias("v")).agg(*[c.alias(n) for n, c in sums.items()])
+    placed = materialize(counts.repartitionByRange("v").withColumn("__part", F.spark_partition_id()), "ranges")
+    whole = placed.groupBy("__part").agg(*[F.sum(n).alias(f"__{n}") for n in sums])
+    earlier = Window.orderBy("__part").rowsBetween(Window.unboundedPreceding, -1)  # a row per partition
+    offsets = whole.select(F.col("__part").alias("__p"), *[F.coalesce(F.sum(f"__{n}").over(earlier), F.lit(0)).alias(f"__{n}") for n in sums])
+    inside = Window.partitionBy("__part").orderBy("v").rowsBetween(Window.unboundedPreceding, -1)
+    ranked = placed.select("v", "__part", *sums, *[F.coalesce(F.sum(n).over(inside), F.lit(0)).alias(f"__in_{n}") for n in sums])
+    joined = ranked.join(F.broadcast(offsets), F.col("__part") == F.col("__p"))
+    return joined.select("v", *sums, *[(F.col(f"__in_{n}") + F.col(f"__{n}")).alias(f"before_{n}") for n in sums])
+
+
 def quantile_cuts(df: DataFrame, column: str, bands: int) -> list[float]:
-    return list(df.agg(F.percentile(column, F.array(*[F.lit(i / bands) for i in range(1, bands)]))).first()[0])
+    """Exact quantiles, interpolated between neighbours; no task holds all values."""
+    cum = materialize(cumulated(df, column, {"n": F.count(F.lit(1))}), "cumulated")
+    total = cum.agg(F.coalesce(F.sum("n"), F.lit(0))).first()[0]
+    if not total:
+        return []
+    places = [(total - 1) * i / bands for i in range(1, bands)]
+    asked = sorted({q for x in places for q in (int(x), min(int(x) + 1, total - 1))})
+    hit = F.lit(False)
+    for q in asked:
+        hit = hit | ((F.col("before_n") <= q) & (F.col("before_n") + F.col("n") > q))
+    rows = cum.where(hit).collect()  # at most two for each band
+    at = {q: float(next(r["v"] for r in rows if r["before_n"] <= q < r["before_n"] + r["n"])) for q in asked}
+    return [at[int(x)] + (x - int(x)) * (at[min(int(x) + 1, total - 1)] - at[int(x)]) for x in places]
 
 
 def entropy_cut(df: DataFrame, column: str, label: str) -> DataFrame:
     """The cut ``value < cut`` of most information gain among the distinct values: one row (cut, gain)."""
-    from pyspark.sql import Window
-
     from sparkcover.functions.measures import info_gain_sql
 
-    counts = df.groupBy(F.col(column).alias("v")).agg(F.count_if(F.col(label) == 1).alias("c1"), F.count_if(F.col(label) != 1).alias("c0"))
-    below = Window.orderBy("v").rowsBetween(Window.unboundedPreceding, -1)
-    whole = Window.partitionBy()
-    at = counts.select("v", *[F.coalesce(F.sum(c).over(below), F.lit(0)).alias(n) for c, n in (("c1", "n1"), ("c0", "n0"))], F.sum("c1").over(whole).alias("t1"), F.sum("c0").over(whole).alias("t0"))
-    scored = at.select(F.col("v").alias("cut"), F.round(F.expr(info_gain_sql(["n1", "n0"], ["t1", "t0"])), 6).alias("gain"))
+    cum = cumulated(df, column, {"c1": F.count_if(F.col(label) == 1), "c0": F.count_if(F.col(label) != 1)})
+    cum = materialize(cum.select("v", "c1", "c0", F.col("before_c1").alias("n1"), F.col("before_c0").alias("n0")), "cumulated")
+    t1, t0 = (int(x) for x in cum.agg(F.coalesce(F.sum("c1"), F.lit(0)), F.coalesce(F.sum("c0"), F.lit(0))).first())
+    scored = cum.select(F.col("v").alias("cut"), F.round(F.expr(info_gain_sql(["n1", "n0"], [str(t1), str(t0)])), 6).alias("gain"))
     return scored.orderBy(F.desc("gain"), "cut").limit(1)

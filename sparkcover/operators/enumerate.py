@@ -9,7 +9,7 @@ from pyspark.sql import functions as F
 from sparkcover.functions import measures
 from sparkcover.operators import prefix_tree
 from sparkcover.operators.encode import class_columns
-from sparkcover.runtime import materialize
+from sparkcover.runtime import drop_scratch, materialize
 
 
 def _support(classes: int):
@@ -45,7 +45,9 @@ def levelwise(compacted: DataFrame, classes: int, least: int, max_len: int | Non
             break
         level = found.select(F.concat("prefix", F.array("item")).alias("items"), *ns, "support")
         out = level if out is None else out.unionByName(level)
-        frontier = materialize(prefix_tree.conditional(frontier, found, classes), "frontier")
+        old, frontier = frontier, materialize(prefix_tree.conditional(frontier, found, classes), "frontier")
+        if depth:
+            drop_scratch(old)
         depth += 1
     return out if out is not None else compacted.select("items", *ns, _support(classes).alias("support")).limit(0)
 

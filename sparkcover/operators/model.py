@@ -5,6 +5,7 @@ from __future__ import annotations
 from dataclasses import dataclass, field
 
 from pyspark.ml.classification import DecisionTreeClassifier, LinearSVC, LogisticRegression, NaiveBayes, OneVsRest
+from pyspark.ml.feature import CountVectorizerModel, VectorAssembler
 from pyspark.ml.functions import array_to_vector
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
@@ -13,13 +14,20 @@ from sparkcover.operators import encode, enumerate, instance_rules, row_best, se
 from sparkcover.operators.cover import cover_mine
 from sparkcover.operators.coverage import covers
 from sparkcover.operators.evaluate import majority
+from sparkcover.runtime import materialize
 
 
 def to_features(tx: DataFrame, patterns: list, space: str = "items+patterns", items: list[str] | None = None) -> DataFrame:
-    """``tx`` with a 0/1 vector ``features``: the patterns, after the single items if the space has them."""
-    columns = [F.array_contains("items", x).cast("double") for x in (items or [])] if space == "items+patterns" else []
-    columns += [covers(p).cast("double") for p in patterns]
-    return tx.withColumn("features", array_to_vector(F.array(*(columns or [F.lit(0.0)]))))
+    """``tx`` with a 0/1 vector ``features``: the patterns, after the single items if the space has them.
+
+    Items go through one dictionary into a sparse vector, so the plan is as small for 200,000 items as for ten.
+    """
+    held = array_to_vector(F.array(*([covers(p).cast("double") for p in patterns] or [F.lit(0.0)])))
+    if space != "items+patterns" or not items:
+        return tx.withColumn("features", held)
+    counted = CountVectorizerModel.from_vocabulary(list(items), inputCol="items", outputCol="__items", binary=True, minTF=1.0)
+    both = counted.transform(tx).withColumn("__patterns", held)
+    return VectorAssembler(inputCols=["__items", "__patterns"], outputCol="features").transform(both).drop("__items", "__patterns")
 
 
 def learner(name: str, classes: int):
@@ -52,12 +60,12 @@ class PatternClassifier:
         least = self.min_sup.rows(rows, rows)
         names = sorted(r["item"] for r in encode.dictionary(train, self.classes, least).select("item").limit(encode.MOST_ITEMS + 1).collect())
         self.items = names
-        compacted = encode.compact(train, self.classes, names)
+        compacted = materialize(encode.compact(train, self.classes, names), "model-rows")
         if self.miner in ("two_step", "row_best", "instance_rules"):
-            frequent = enumerate.levelwise(compacted, self.classes, least, self.max_len)
             if self.miner == "instance_rules":
-                self.rule_set = instance_rules.fit(compacted, frequent, self.classes)
+                self.rule_set = instance_rules.search(compacted, self.classes, least, self.max_len)[0]
                 return self
+            frequent = enumerate.levelwise(compacted, self.classes, least, self.max_len)
             if self.closed and self.miner == "two_step":
                 frequent = enumerate.closed(frequent)
             scored = enumerate.scored(frequent, compacted, self.classes, encode.class_totals(compacted, self.classes))

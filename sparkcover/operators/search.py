@@ -3,7 +3,7 @@
 Strategies, which find the same patterns under the canonical order (score to 9 digits, support, shorter, items):
 ``waves``    one DataFrame job per pattern length over merged conditional databases; the best of all prefixes so
              far is the incumbent, so bounds cut with global knowledge before the next shuffle;
-``sharded``  conditional databases of single items are dealt to tasks, which search depth first;
+``sharded``  conditional databases are dealt to tasks, which search depth first, as soon as none is larger than ``LOCAL_ROWS``;
 ``local``    compact rows whose number is checked are searched depth first at once;
 ``cube``     exhaustive CUBE over attribute columns, for few columns and for checks;
 ``auto``     local up to ``LOCAL_ROWS`` compact rows, else waves that end sharded.
@@ -23,7 +23,7 @@ from sparkcover.operators import prefix_tree
 from sparkcover.operators.encode import class_columns, class_totals
 from sparkcover.operators.enumerate import count_extensions
 from sparkcover.plans.depth_first import Found, Matrix, Search, Stats
-from sparkcover.runtime import materialize, ship
+from sparkcover.runtime import drop_scratch, materialize, ship
 
 #: Compact rows that one task searches; some 100 bytes each with their items.
 LOCAL_ROWS = 50_000
@@ -64,11 +64,11 @@ def top_patterns(compacted: DataFrame, classes: int, support: int, k: int = 1, m
     for f in seed or ():
         search.offer(f)
     if strategy == "auto":
-        strategy = "local" if compacted.limit(LOCAL_ROWS + 1).count() <= LOCAL_ROWS else "waves"
+        strategy = "local" if fits_one_task(compacted) else "waves"
     if strategy == "local":
         search.run(as_matrix(compacted, classes))
     elif strategy == "sharded":
-        _shards(prefix_tree.root_frontier(compacted, classes), classes, search)
+        _waves(compacted, classes, search, shard_from=0)
     elif strategy == "waves":
         _waves(compacted, classes, search)
     else:
@@ -85,10 +85,16 @@ def score_candidates(found: DataFrame, classes: int, search: Search) -> DataFram
     return found.withColumn("score", measures.score(search.measure, ns, ts)).withColumn("bound", bounds.bound(search.bound, ns, ts, search.support, search.measure))
 
 
-def _waves(compacted: DataFrame, classes: int, search: Search) -> None:
+def _waves(compacted: DataFrame, classes: int, search: Search, shard_from: int = 2) -> None:
+    """One job per length; from ``shard_from`` items on, prefixes whose rows all fit a task are finished there."""
     ns = class_columns(classes)
     frontier, depth = prefix_tree.root_frontier(compacted, classes), 0
+    written: DataFrame | None = None  # the frontier, once it is a table of its own
     while search.max_len is None or depth < search.max_len:
+        # a frequent prefix is in nearly all rows: only when the largest fits are prefixes dealt out
+        if depth >= shard_from and frontier.groupBy("prefix").count().agg(F.coalesce(F.max("count"), F.lit(0))).first()[0] <= LOCAL_ROWS:
+            _shards(frontier, classes, search)
+            break
         counted = materialize(count_extensions(frontier, classes), "wave")
         scored = score_candidates(counted.where(F.col("support") >= search.support), classes, search)
         items = F.concat("prefix", F.array("item"))
@@ -108,19 +114,19 @@ def _waves(compacted: DataFrame, classes: int, search: Search) -> None:
         search.stats.expanded += seen["kept"]
         depth += 1
         if not seen["kept"]:
+            drop_scratch(counted)
             break
-        nxt = materialize(prefix_tree.conditional(frontier, survivors, classes), "frontier")
-        rows = nxt.count()
+        old, written = written, materialize(prefix_tree.conditional(frontier, survivors, classes), "frontier")
+        drop_scratch(counted, *([old] if old is not None else []))
+        frontier = written
+        rows = frontier.count()
         if rows > MOST_FRONTIER:
             search.stats.exact = False
             raise RuntimeError(f"a frontier of {rows} rows at length {depth}: raise the minimum support or set max_len")
         if not rows:
             break
-        frontier = nxt
-        largest = frontier.groupBy("prefix").count().agg(F.max("count")).first()[0]
-        if depth > 1 and largest <= LOCAL_ROWS:
-            _shards(frontier, classes, search)
-            break
+    if written is not None:
+        drop_scratch(written)
 
 
 def _shards(frontier: DataFrame, classes: int, search: Search) -> None:

@@ -13,6 +13,10 @@ import numpy as np
 from sparkcover.functions import bounds, measures
 
 
+#: Cells of the matrix that are turned to numbers at a time.
+BLOCK_CELLS = 1 << 22
+
+
 @dataclass
 class Found:
     """One pattern: its items in order, rows per class and score."""
@@ -61,6 +65,13 @@ class Matrix:
             has[i, [at[x] for x in r]] = True
         return cls(names, has, np.asarray(weights, np.int64).reshape(len(rows), weights.shape[-1]))
 
+    def counts(self, rows: np.ndarray, items: np.ndarray) -> np.ndarray:
+        """Rows per class that hold each item, in blocks of items, as products of floats: exact below 2**53."""
+        weights = self.weights[rows].astype(np.float64)
+        wide = max(1, BLOCK_CELLS // max(1, len(rows)))
+        parts = [self.has[np.ix_(rows, items[i : i + wide])].astype(np.float64).T @ weights for i in range(0, len(items), wide)]
+        return np.rint(np.concatenate(parts)).astype(np.int64) if parts else np.zeros((0, self.weights.shape[1]), np.int64)
+
     def holds(self, items: tuple[str, ...]) -> np.ndarray:
         at = {x: i for i, x in enumerate(self.names)}
         if any(x not in at for x in items):
@@ -104,7 +115,7 @@ class Search:
         if not len(rows) or not len(items) or self.max_len is not None and len(prefix) >= self.max_len:
             return self.best
         self.stats.expanded += 1
-        counts = m.has[np.ix_(rows, items)].T.astype(np.int64) @ m.weights[rows]
+        counts = m.counts(rows, items)
         enough = counts.sum(1) >= self.support
         self.stats.pruned_support += int((~enough).sum())
         items, counts = items[enough], counts[enough]

@@ -528,9 +528,8 @@ def sql_function(s, d):
 def pandas_udf(s, d):
     @F.pandas_udf("double")
     def gain(n1: pd.Series, n0: pd.Series, p: pd.Series, n: pd.Series) -> pd.Series:
-        import numpy as np
-
-        return pd.Series([float(measures.scores("info_gain", np.array([a, b]), np.array([c, e]))) for a, b, c, e in zip(n1, n0, p, n)])
+        counts, totals = pd.concat([n1, n0], axis=1).to_numpy(), pd.concat([p, n], axis=1).to_numpy()
+        return pd.Series(measures.scores("info_gain", counts, totals), dtype="float64")
 
     return _part_counts(s, d).select("p_type", F.round(gain("n1", "n0", "p", "n"), 6).alias("gain"))
 

@@ -6,7 +6,7 @@ label) and (tid, item). Where the engines' functions differ, ``{words}``-like to
 
 from __future__ import annotations
 
-from dataclasses import dataclass
+from dataclasses import dataclass, replace
 
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
@@ -14,9 +14,9 @@ from pyspark.sql import functions as F
 from sparkcover.runtime import table
 
 TOKENS = {
-    "spark": {"unnest": "explode", "words": "regexp_extract_all(lower(text), '[a-zà-ÿ]+', 0)", "url_words": "regexp_extract_all(lower(url), '[a-z]+', 0)",
+    "spark": {"unnest": "explode", "words": "regexp_extract_all(lower(text), '[a-zà-ÿ]+', 0)", "url_words": "regexp_extract_all(lower(url), '[a-z]+', 0)", "tags": "regexp_extract_all(lower(html), '<([a-z][a-z0-9]*)', 1)",
               "components": "(SELECT vec_id, label, posexplode(embedding) AS (pos, x) FROM embeddings)"},
-    "duck": {"unnest": "unnest", "words": "regexp_extract_all(lower(text), '[a-zà-ÿ]+')", "url_words": "regexp_extract_all(lower(url), '[a-z]+')",
+    "duck": {"unnest": "unnest", "words": "regexp_extract_all(lower(text), '[a-zà-ÿ]+')", "url_words": "regexp_extract_all(lower(url), '[a-z]+')", "tags": "regexp_extract_all(lower(html), '<([a-z][a-z0-9]*)', 1)",
              "components": "(SELECT vec_id, label, unnest(embedding) AS x, generate_subscripts(embedding, 1) - 1 AS pos FROM embeddings)"},
 }
 
@@ -91,6 +91,21 @@ SPECS = {
                CASE WHEN (p_type = 'PROMO' AND p_size > 20) <> (p_partkey % 10 = 0) THEN 1 ELSE 0 END AS label FROM part"""),
 }
 
+#: The natural labels, more classes, and finer items beside the planted ones above.
+SPECS |= {
+    "w3p": replace(SPECS["w3"], name="w3p", sql=SPECS["w3"].sql.replace("(c_mktsegment = 'BUILDING' AND o_orderstatus = 'F') <> (o_orderkey % 10 = 0)", "o_orderpriority IN ('1-URGENT', '2-HIGH')")),
+    "w4s": replace(SPECS["w4"], name="w4s", rows="SELECT o_orderkey AS tid, CASE WHEN o_orderstatus = 'F' THEN 1 ELSE 0 END AS label FROM orders"),
+    "w7c": replace(SPECS["w7"], name="w7c", classes=10, rows="SELECT vec_id AS tid, CAST(label AS INT) AS label FROM embeddings"),
+    # thirds of a component of a unit vector in 64 dimensions
+    "w7t": replace(SPECS["w7"], name="w7t", items="SELECT DISTINCT vec_id AS tid, concat('v', lpad(CAST(pos AS STRING), 2, '0'), CASE WHEN x < -0.054 THEN '-' WHEN x > 0.054 THEN '+' ELSE '0' END) AS item FROM {components} c"),
+    "w9p": replace(SPECS["w9"], name="w9p", rows="""
+        SELECT tid, CASE WHEN (click = 1 AND high = 1) <> (tid % 10 = 0) THEN 1 ELSE 0 END AS label FROM (
+            SELECT user_id * 10000000 + year(ts) * 1000 + dayofyear(ts) AS tid, max(CASE WHEN event_type = 'click' THEN 1 ELSE 0 END) AS click, max(CASE WHEN value >= 60 AND value < 80 THEN 1 ELSE 0 END) AS high
+            FROM events GROUP BY user_id * 10000000 + year(ts) * 1000 + dayofyear(ts)) u"""),
+    "w10t": replace(SPECS["w10"], name="w10t", items="""SELECT DISTINCT tid, item FROM (SELECT page_id AS tid, {unnest}({url_words}) AS item FROM pages
+        UNION ALL SELECT page_id, concat('tag=', t) FROM (SELECT page_id, {unnest}({tags}) AS t FROM pages) h) u WHERE item NOT IN ('en', 'fr', 'de', 'es')"""),
+}
+
 
 def run_sql(spark: SparkSession, sf_dir: str, text: str, tables: tuple[str, ...]) -> DataFrame:
     """``text`` over the named tables, without leaving temporary views behind."""

@@ -23,17 +23,25 @@ def roundtrip(df: DataFrame, kind: str) -> DataFrame:
     return load(df.sparkSession, path, kind, ", ".join(f"{f.name} {f.dataType.simpleString()}" for f in df.schema), **({"header": "true"} if kind == "csv" else {}))
 
 
+def _numbered(spark: SparkSession, items: list[str]) -> DataFrame:
+    """(item, number) from 1; the dictionary is bounded by the encoder's MOST_ITEMS."""
+    return F.broadcast(spark.createDataFrame(list(zip(items, range(1, len(items) + 1))), "__item string, __number int"))
+
+
 def to_libsvm(tx: DataFrame, items: list[str], label: str = "label") -> DataFrame:
     """One text line per row: label, then ``index:1`` (from 1) of the items it holds, in order."""
-    parts = [F.when(F.array_contains("items", x), F.lit(f"{i}:1")) for i, x in enumerate(items, 1)]
-    return tx.select(F.concat_ws(" ", F.col(label).cast("string"), *parts).alias("value"))
+    long = tx.withColumn("__row", F.monotonically_increasing_id()).select("__row", F.col(label).cast("string").alias("__label"), F.explode_outer("items").alias("__x"))
+    met = long.join(_numbered(tx.sparkSession, items), F.col("__x") == F.col("__item"), "left").groupBy("__row", "__label").agg(F.array_sort(F.collect_set("__number")).alias("n"))
+    return met.select(F.concat_ws(" ", "__label", F.transform("n", lambda i: F.concat(i.cast("string"), F.lit(":1")))).alias("value"))
 
 
 def from_libsvm(lines: DataFrame, items: list[str]) -> DataFrame:
-    names = F.array(*[F.lit(x) for x in items])
     parts = F.split("value", " ")
-    index = lambda p: F.split(p, ":")[0].cast("int")
-    return lines.select(F.transform(F.slice(parts, 2, F.size(parts)), lambda p: F.element_at(names, index(p))).alias("items"), parts[0].cast("int").alias("label"))
+    numbers = F.transform(F.slice(parts, 2, F.size(parts)), lambda p: F.split(p, ":")[0].cast("int"))
+    long = lines.withColumn("__row", F.monotonically_increasing_id()).select("__row", parts[0].cast("int").alias("label"), F.explode_outer(numbers).alias("__n"))
+    met = long.join(_numbered(lines.sparkSession, items), F.col("__n") == F.col("__number"), "left").groupBy("__row", "label")
+    named = met.agg(F.array_sort(F.collect_list(F.struct("__number", "__item"))).alias("n"))
+    return named.select(F.filter(F.transform("n", lambda x: x["__item"]), lambda x: x.isNotNull()).alias("items"), "label")
 
 
 def write_partitioned(df: DataFrame, column: str) -> str:

@@ -17,6 +17,7 @@ from sparkcover.operators import cover, coverage, encode, enumerate, evaluate, i
 from sparkcover.operators.costs import emptying_bound, iteration_bound
 from sparkcover.operators.encode import MinSup
 from sparkcover.plans import workload_sql as W
+from sparkcover.runtime import materialize
 
 QUERIES: dict[str, Callable[[SparkSession, str], DataFrame]] = {}
 ORACLES: dict[str, str] = {}
@@ -49,7 +50,8 @@ class Data:
         self.spark, self.spec, self.k = spark, spec, spec.classes
         self.tx = W.transactions(spark, sf_dir, spec)
         if spec.sql:
-            self.compact = encode.compact(self.tx, self.k)
+            # every method reads it many times: the table is scanned and merged once
+            self.compact = materialize(encode.compact(self.tx, self.k), "compact")
             self.totals = encode.class_totals(self.compact, self.k)
             self.rows = sum(self.totals)
         else:
@@ -328,6 +330,13 @@ def instance_rules_query(spark, d):
     return _instance_rules(Data(spark, d)).select(joined("pattern").alias("pattern"), "class", "support", F.round("confidence", 6).alias("confidence"))
 
 
+@query("instance_rules_pruned", f"WITH {RULES} SELECT pattern, CAST(class AS INT) AS class, CAST(support AS BIGINT) AS support, round(confidence, 6) AS confidence FROM chosen")
+def instance_rules_pruned(spark, d):
+    """Mined and chosen at once, without the prefixes that can't improve a row."""
+    x = Data(spark, d)
+    return instance_rules.search(x.compact, 2, x.support())[0].select(joined("pattern").alias("pattern"), "class", "support", F.round("confidence", 6).alias("confidence"))
+
+
 @query("instance_rule_predict", f"""WITH {RULES}, c AS (SELECT chosen.*, f.{", f.".join(W.W1.attributes)} FROM chosen JOIN f USING (pattern)),
     v AS (SELECT {', '.join('r.' + a for a in W.W1.attributes)}, f.class, round(sum(f.confidence), 9) AS vote FROM (SELECT DISTINCT {AT} FROM r) r JOIN c f ON {HELD} GROUP BY ALL),
     p AS (SELECT *, row_number() OVER (PARTITION BY {AT} ORDER BY vote DESC, class) AS k FROM v)
@@ -571,6 +580,20 @@ def example_counters(spark, d):
     return coverage.counters(tx, found.patterns())
 
 
+@query("example_tree_ids", f"SELECT array_to_string(items, ' & ') AS path, array_to_string(list_sort(list(tid)), ',') AS ids FROM ({EXAMPLE_SQL}) GROUP BY items")
+def example_tree_ids(spark, d):
+    """Row ids at the terminal node of each path."""
+    return prefix_tree.with_ids(example(spark)).select(joined("path").alias("path"), F.array_join(F.transform("tids", lambda t: t.cast("string")), ",").alias("ids"))
+
+
+@query("example_tree_ids_left", f"SELECT array_to_string(items, ' & ') AS path, array_to_string(list_sort(list(tid)), ',') AS ids FROM ({EXAMPLE_SQL}) WHERE NOT list_contains(items, 'a') GROUP BY items")
+def example_tree_ids_left(spark, d):
+    """The same after the first feature, a, took its rows away."""
+    tx = example(spark)
+    first = cover.cover_mine(encode.compact(tx, 2), 2, MinSup(2, "absolute"), max_iter=1).patterns()
+    return prefix_tree.with_ids(coverage.remaining(tx, first)).select(joined("path").alias("path"), F.array_join(F.transform("tids", lambda t: t.cast("string")), ",").alias("ids"))
+
+
 # -- the data sets ----------------------------------------------------------------------------------------
 def _data_set_queries(spec: W.Spec) -> None:
     k = spec.classes

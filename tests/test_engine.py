@@ -136,10 +136,97 @@ def test_classifiers(spark, sf):
 
 
 def test_hopeless_prefixes(spark):
-    prefixes = spark.createDataFrame([(["a"], 5, 1), (["b"], 1, 9)], "pattern array<string>, n0 int, n1 int")
-    rows = spark.createDataFrame([(["a"], 0, 0.9), (["b"], 0, 0.9)], "items array<string>, own int, confidence double")
-    left = instance_rules.prune_hopeless(prefixes, rows, 2, 2)
-    assert [r.pattern for r in left.collect()] == [["a"]]  # n0 / max(n0, 2) is 1 for a, 0.5 for b
+    met = spark.createDataFrame([(["x"], 0, [], "a", 5, 1), (["y"], 0, [], "b", 1, 9), (["z"], 0, [], "c", 4, 4)], "items array<string>, own int, prefix array<string>, item string, n0 long, n1 long")
+    best = spark.createDataFrame([(["x"], 0, (0.9, 3)), (["y"], 0, (0.9, 3)), (["z"], 0, (1.0, 4))], "items array<string>, own int, r struct<confidence: double, hits: long>")
+    left = instance_rules.prune_hopeless(met, best, 2, 2)
+    assert [r.item for r in left.collect()] == ["a"]  # n0 / max(n0, 2) is 1 for a, 0.5 for b; c can only tie
+
+
+def _mixed_rows(spark, seed, n=400, items="abcdefgh", noise=0.15):
+    import random
+
+    rnd = random.Random(seed)
+    rows = []
+    for _ in range(n):
+        own = [x for x in items if rnd.random() < 0.5]
+        rows.append((own, int(("a" in own and "c" in own) != (rnd.random() < noise))))
+    return encode.compact(spark.createDataFrame(rows, "items array<string>, label int"), 2)
+
+
+@pytest.mark.parametrize("noise", [0.0, 0.15])
+def test_instance_rules_pruned_in_the_search(spark, noise):
+    rows = _mixed_rows(spark, 1, noise=noise)
+    want = {tuple(map(str, r)) for r in instance_rules.fit(rows, sets.levelwise(rows, 2, 20), 2).collect()}
+    found, lean = instance_rules.search(rows, 2, 20)
+    every, full = instance_rules.search(rows, 2, 20, pruned=False)
+    assert {tuple(map(str, r)) for r in found.collect()} == {tuple(map(str, r)) for r in every.collect()} == want
+    assert full.total("scored") == sets.levelwise(rows, 2, 20).count()
+    assert lean.total("scored") < full.total("scored") if noise == 0 else lean.total("scored") <= full.total("scored")
+
+
+def test_selector_in_batches(spark, monkeypatch):
+    rows = _mixed_rows(spark, 3)
+    scored = sets.scored(sets.levelwise(rows, 2, 8), rows, 2, encode.class_totals(rows, 2))
+    want = select.sequential_select(scored, rows, 2, local=True)
+    assert len(want) > 3
+    for batch, groups in ((128, 100_000), (5, 100_000), (64, 40)):
+        monkeypatch.setattr(select, "BATCH", batch)
+        monkeypatch.setattr(select, "MOST_GROUPS", groups)
+        assert select.sequential_select(scored, rows, 2, local=False) == want
+    loose = select.sequential_select(scored, rows, 2, correct_cover=False, local=True)
+    assert select.sequential_select(scored, rows, 2, correct_cover=False, local=False) == loose
+
+
+def test_counts_in_blocks(monkeypatch):
+    import numpy as np
+
+    from sparkcover.plans import depth_first
+
+    rnd = np.random.default_rng(0)
+    m = depth_first.Matrix([str(i) for i in range(30)], rnd.random((50, 30)) < 0.4, rnd.integers(0, 9, (50, 3)))
+    want = m.has[:, 3:20].T.astype(int)[:, 5:40] @ m.weights[5:40]
+    monkeypatch.setattr(depth_first, "BLOCK_CELLS", 100)
+    assert (m.counts(np.arange(5, 40), np.arange(3, 20)) == want).all() and m.counts(np.arange(5), np.arange(0)).shape == (0, 3)
+
+
+def test_sharded_splits_hot_prefixes(spark, monkeypatch):
+    rows = _mixed_rows(spark, 5)
+    want = search.best_pattern(rows, 2, 20, strategy="local").best
+    monkeypatch.setattr(search, "LOCAL_ROWS", 40)
+    assert search.best_pattern(rows, 2, 20, strategy="sharded").best.items == want.items
+    assert search.best_pattern(rows, 2, 20, strategy="waves").best.items == want.items
+    assert rows.count()  # the table itself is not scratch of the search
+
+
+def test_quantiles_and_cut_without_one_large_task(spark):
+    import numpy as np
+
+    values = [float(x) for x in np.random.default_rng(1).integers(0, 500, 3000)]
+    df = spark.createDataFrame([(v, int(v > 310)) for v in values] + [(None, 1)], "v double, label int")
+    assert encode.quantile_cuts(df, "v", 4) == pytest.approx(list(np.quantile(values, [0.25, 0.5, 0.75])))
+    assert encode.quantile_cuts(df.limit(0), "v", 4) == []
+    cut = encode.entropy_cut(df.where("v is not null"), "v", "label").first()
+    assert cut["cut"] == min(v for v in values if v > 310)
+
+
+def test_libsvm_of_many_items(spark):
+    from sparkcover.sources import formats
+
+    items = [f"i{k:05d}" for k in range(3000)]
+    tx = spark.createDataFrame([([items[5], items[2], "unknown"], 1), ([], 0), (items[::700], 1)], "items array<string>, label int")
+    lines = formats.to_libsvm(tx, items)
+    assert sorted(r.value for r in lines.collect()) == sorted(["1 3:1 6:1", "0", "1 " + " ".join(f"{k + 1}:1" for k in range(0, 3000, 700))])
+    assert sorted((r.items, r.label) for r in formats.from_libsvm(lines, items).collect()) == sorted([(items[2:6:3], 1), ([], 0), (items[::700], 1)])
+
+
+def test_sparse_features(spark):
+    from sparkcover.operators.model import to_features
+
+    items = [f"i{k}" for k in range(2000)]
+    tx = spark.createDataFrame([(["i3", "i1999", "i1999"], 1), ([], 0)], "items array<string>, label int")
+    got = [r.features for r in to_features(tx, [("i3",), ("i3", "i4")], items=items).collect()]
+    assert got[0].size == 2002 and sorted(zip(got[0].toArray().nonzero()[0].tolist(), got[0].toArray()[got[0].toArray() > 0])) == [(3, 1.0), (1999, 1.0), (2000, 1.0)]
+    assert not got[1].toArray().any()
 
 
 def test_more_patterns_than_a_literal_takes(spark, tiny):
