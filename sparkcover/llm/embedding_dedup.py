@@ -7,17 +7,20 @@ as covering radius, so bounds hold for all rows although pivots come from a samp
 dropped where the pivots are farther apart than both covering radii and the threshold together. The remaining leaf pairs are
 finished in tasks of bounded size, each by the same dual traversal over local nested nets.
 
+Equal vectors of a label are one row of the tree, weighted by their number, so a vector with a third of all rows costs no more than another.
 Large nodes are dealt to tasks by (node, salt), pivots with them, so a label with a third of all rows is not one task. A leaf
-that cannot be split (equal vectors) is cut into blocks of ``cell`` rows, and all block pairs are compared.
-Tasks return link counts and a spanning forest, never the pairs.
+that cannot be split is cut into blocks of ``cell`` rows, and all block pairs are compared. Nodes that lie within the threshold with all they
+cover link as a whole. Tasks return link counts and a spanning forest, never the pairs.
 
 Edge cases: vectors that are null, empty, zero or hold null or non-finite components, and rows without label or id, link with nothing and are their own
-component; vectors of different length never link; repeated ids are separate vectors that share their row's counts; an empty table gives an empty result.
+component; vectors of different length never link; rows of a repeated id are vectors of their own, linked and counted by what each holds;
+an empty table gives an empty result; other columns are not read.
 """
 
 from __future__ import annotations
 
 from collections.abc import Iterator
+from hashlib import blake2b
 
 import numpy as np
 import pandas as pd
@@ -68,82 +71,93 @@ def build(unit: np.ndarray, rows: np.ndarray, reach: float, least: float) -> Nod
     return node
 
 
-def traverse(unit: np.ndarray, a: Node, b: Node, limit: float, verify) -> None:
-    """Call ``verify(rows, rows)`` on the leaf pairs that may hold a pair within ``limit``."""
+def traverse(unit: np.ndarray, a: Node, b: Node, limit: float, inside: float, verify, whole) -> None:
+    """Call ``verify(rows, rows, same)`` on the leaf pairs that may hold a pair within ``limit``, and ``whole`` on
+    node pairs of which all pairs are closer than ``inside``."""
     stack = [(a, b)]
     while stack:
         x, y = stack.pop()
+        if x is y and 2 * x.radius <= inside:
+            whole(x.rows, y.rows, True)
+            continue
         if not x.kids and not y.kids:
             verify(x.rows, y.rows, x is y)
             continue
         if x is y:
             d = _distance(unit[x.centres], unit[x.centres])
-            i, j = np.nonzero(np.triu(d <= x.radii[:, None] + x.radii[None, :] + limit))
-            stack.extend((x.kids[p], x.kids[q]) for p, q in zip(i, j))
-            same = np.arange(len(x.kids))
-            lost = np.setdiff1d(same, i[i == j])
-            stack.extend((x.kids[p], x.kids[p]) for p in lost)
+            reach = x.radii[:, None] + x.radii[None, :]
+            near = np.triu(d <= reach + limit, 1)
+            all_in = near & (d + reach <= inside)
+            for p, q in zip(*np.nonzero(all_in)):
+                whole(x.kids[p].rows, x.kids[q].rows, False)
+            stack.extend((x.kids[p], x.kids[q]) for p, q in zip(*np.nonzero(near & ~all_in)))
+            stack.extend((k, k) for k in x.kids)
             continue
         xs = (x.kids, x.centres, x.radii) if x.kids else ([x], x.rows[:1], np.array([x.radius]))
         ys = (y.kids, y.centres, y.radii) if y.kids else ([y], y.rows[:1], np.array([y.radius]))
-        d = _distance(unit[xs[1]], unit[ys[1]])
-        i, j = np.nonzero(d <= xs[2][:, None] + ys[2][None, :] + limit)
-        stack.extend((xs[0][p], ys[0][q]) for p, q in zip(i, j))
+        d, reach = _distance(unit[xs[1]], unit[ys[1]]), xs[2][:, None] + ys[2][None, :]
+        all_in = d + reach <= inside
+        for p, q in zip(*np.nonzero(all_in)):
+            whole(xs[0][p].rows, ys[0][q].rows, False)
+        stack.extend((xs[0][p], ys[0][q]) for p, q in zip(*np.nonzero((d <= reach + limit) & ~all_in)))
 
 
-def links(unit: np.ndarray, split: int, threshold: float) -> tuple[np.ndarray, Forest]:
-    """Link counts and forest of the rows; with ``split`` only pairs across rows[:split] and rows[split:] count."""
+def links(unit: np.ndarray, weight: np.ndarray, split: int, threshold: float) -> tuple[np.ndarray, Forest]:
+    """Weights linked to each row, and forest of the rows; with ``split`` only pairs across rows[:split] and rows[split:] count."""
     n, counts, forest = len(unit), np.zeros(len(unit), np.int64), Forest(len(unit))
-    limit = float(np.sqrt(max(0.0, 2 - 2 * threshold))) + 1e-7
+    limit = float(np.sqrt(max(0.0, 2 - 2 * threshold)))
+    out, inside = limit + 1e-7, limit - 1e-7
 
     def verify(p: np.ndarray, q: np.ndarray, same: bool) -> None:
         hit = unit[p] @ unit[q].T >= threshold
         if same:
-            hit = np.triu(hit, 1)
+            np.fill_diagonal(hit, False)
+        counts[p] += hit @ weight[q]
+        if not same:
+            counts[q] += hit.T @ weight[p]
         i, j = np.nonzero(hit)
-        if len(i):
-            np.add.at(counts, p[i], 1)
-            np.add.at(counts, q[j], 1)
-            forest.link(p[i], q[j])
+        forest.link(p[i], q[j])
+
+    def whole(p: np.ndarray, q: np.ndarray, same: bool) -> None:
+        counts[p] += weight[q].sum() - (weight[p] if same else 0)
+        if not same:
+            counts[q] += weight[p].sum()
+            forest.link(q, np.repeat(p[:1], len(q)))
+        forest.link(p, np.repeat(q[:1], len(p)))
 
     if split:
         a, b = build(unit, np.arange(split), 1.0, limit / 2), build(unit, np.arange(split, n), 1.0, limit / 2)
     else:
         a = b = build(unit, np.arange(n), 1.0, limit / 2)
-    traverse(unit, a, b, limit, verify)
+    traverse(unit, a, b, out, inside, verify, whole)
     return counts, forest
 
 
 # -- distributed part ------------------------------------------------------------------------------
 def _unit_rows(vectors: DataFrame, vector: str, label: str, key: str) -> DataFrame:
-    """(vec_id, node, v): usable vectors of unit length; node is the root of their label and length."""
+    """(vec_id, node, digest, v) of every row: unit vectors, with the root of their label and length; all null but the id for rows that can't link."""
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         for b in batches:
-            ids, roots, out = [], [], []
+            roots, names, out = [], [], []
             for i, r, v in zip(b.column(0).to_pylist(), b.column(1).to_pylist(), b.column(2).to_pylist()):
-                if not v or any(x is None for x in v):
-                    continue
-                x = np.array(v, np.float64)
-                top = np.abs(x).max() if np.isfinite(x).all() else 0.0
-                if top > 0:
-                    x = x / top
-                    ids.append(i)
-                    roots.append(f"{r}:{len(x)}")
-                    out.append(x / np.sqrt((x * x).sum()))
-            yield pa.RecordBatch.from_arrays([pa.array(ids, pa.int64()), pa.array(roots, pa.string()), pa.array(out, pa.list_(pa.float64()))], names=["vec_id", "node", "v"])
-
-    usable = vectors.where(F.col(label).isNotNull() & F.col(key).isNotNull() & F.col(vector).isNotNull())
-    return usable.select(F.col(key).cast("long"), F.col(label).cast("string"), F.col(vector)).mapInArrow(run, "vec_id long, node string, v array<double>")
-
+                x = None
+                if i is not None and r is not None and v and not any(c is None for c in v):
+                    x = np.array(v, np.float64)
+                    top = np.abs(x).max() if np.isfinite(x).all() else 0.0
+                    x = x / top if top > 0 else None
+                if x is not None:
+                    x = x / np.sqrt((x * x).sum()) + 0.0  # no negative zeros, so equal vectors have equal bytes
+                roots.append(None if x is None else f"{r}:{len(x)}")
+                names.append(None if x is None else blake2b(x.tobytes(), digest_size=16).digest())
+                out.append(x)
+            yield pa.RecordBatch.from_arrays([b.column(0), pa.array(roots, pa.string()), pa.array(names, pa.binary()), pa.array(out, pa.list_(pa.float64()))], names=["vec_id", "node", "digest", "v"])
 
-def _matrix(column: pa.Array) -> np.ndarray:
-    flat = np.asarray(column.flatten(), np.float64)
-    return flat.reshape(len(column), -1) if len(column) else np.zeros((0, 1))
+    return vectors.select(F.col(key).cast("long"), F.col(label).cast("string"), F.col(vector)).mapInArrow(run, "vec_id long, node string, digest binary, v array<double>")
 
 
 def _assign(reach: float):
-    """Task that reads (node, salt, flag, vec_id, v) in order: a node's pivots, then its rows."""
+    """Task that reads (node, salt, flag, vec_id, v, m) in order: a node's pivots, then its rows."""
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         at, pivots, net = None, [], None
@@ -166,9 +180,9 @@ def _assign(reach: float):
                 d = _distance(x, net)
                 near = d.argmin(1)
                 yield pa.RecordBatch.from_arrays([
-                    pa.array(rows.vec_id.to_numpy()), pa.array([f"{node}/{k}" for k in near]), pa.array(list(x), pa.list_(pa.float64())),
+                    pa.array(rows.vec_id.to_numpy()), pa.array([f"{node}/{k}" for k in near]), pa.array(list(x), pa.list_(pa.float64())), pa.array(rows.m.to_numpy()),
                     pa.array([node] * len(rows)), pa.array(list(net[near]), pa.list_(pa.float64())), pa.array(d[np.arange(len(x)), near])],
-                    names=["vec_id", "node", "v", "parent", "centre", "away"])
+                    names=["vec_id", "node", "v", "m", "parent", "centre", "away"])
 
     return run
 
@@ -176,7 +190,11 @@ def _assign(reach: float):
 def near_duplicates(vectors: DataFrame, vector: str = "embedding", label: str = "label", key: str = "vec_id",
                     threshold: float = THRESHOLD, cell: int = CELL) -> DataFrame:
     """vec_id, n_links, component_id, kept of every vector."""
-    rows = materialize(_unit_rows(vectors, vector, label, key), "unit")
+    unit = materialize(_unit_rows(vectors, vector, label, key), "unit")
+    # a row for equal vectors; the ids are fixed by being written
+    classes = unit.where("node is not null").groupBy("node", "digest").agg(F.first("v").alias("v"), F.count(F.lit(1)).alias("m"), F.min("vec_id").alias("least"))
+    classes = materialize(classes.withColumn("vec_id", F.monotonically_increasing_id()), "classes")
+    rows = classes.select("vec_id", "node", "v", "m")
     nodes = None  # (node, parent, centre, radius) of all levels
     done = []
     reach, level = 1.0, 0
@@ -187,58 +205,62 @@ def near_duplicates(vectors: DataFrame, vector: str = "embedding", label: str =
         if level == 12 or large.isEmpty():
             stuck = counts
             break
-        done.append(materialize(rows.join(counts.where(F.col("n") <= cell), F.col("node") == F.col("k")).select("vec_id", "node", "v"), "leaf"))
+        done.append(materialize(rows.join(counts.where(F.col("n") <= cell), F.col("node") == F.col("k")).select("vec_id", "node", "v", "m"), "leaf"))
         big = materialize(rows.join(large, F.col("node") == F.col("k")).select(
-            "vec_id", "node", "v", "n", F.ceil(F.col("n") / SALT_ROWS).cast("int").alias("salts"), F.pmod(F.xxhash64(F.lit(level), "vec_id"), F.col("n")).alias("draw")), "big")
+            "vec_id", "node", "v", "m", "n", F.ceil(F.col("n") / SALT_ROWS).cast("int").alias("salts"), F.pmod(F.xxhash64(F.lit(level), "vec_id"), F.col("n")).alias("draw")), "big")
         # enough pivots for children of about half a cell, so that few and full leaves are paired
-        pivots = big.where(F.col("draw") < F.least(F.lit(PIVOTS), F.ceil(2 * F.col("n") / cell) + 2)).select("node", F.explode(F.sequence(F.lit(0), F.col("salts") - 1)).alias("salt"), F.lit(0).alias("flag"), "vec_id", "v")
-        spread = big.select("node", F.pmod(F.xxhash64("vec_id"), F.col("salts")).cast("int").alias("salt"), F.lit(1).alias("flag"), "vec_id", "v")
+        pivots = big.where(F.col("draw") < F.least(F.lit(PIVOTS), F.ceil(2 * F.col("n") / cell) + 2)).select("node", F.explode(F.sequence(F.lit(0), F.col("salts") - 1)).alias("salt"), F.lit(0).alias("flag"), "vec_id", "v", "m")
+        spread = big.select("node", F.pmod(F.xxhash64("vec_id"), F.col("salts")).cast("int").alias("salt"), F.lit(1).alias("flag"), "vec_id", "v", "m")
         # a node without a drawn pivot keeps its rows for the next level's draw
         ordered = pivots.unionByName(spread)
         lacking = large.join(pivots.select(F.col("node").alias("k")).distinct(), "k", "left_anti")
         if not lacking.isEmpty():
             ordered = ordered.join(lacking, F.col("node") == F.col("k"), "left_anti")
-            done.append(big.join(lacking.select("k"), F.col("node") == F.col("k"), "left_semi").select("vec_id", "node", "v"))
+            done.append(big.join(lacking.select("k"), F.col("node") == F.col("k"), "left_semi").select("vec_id", "node", "v", "m"))
         sorted_rows = ordered.repartition("node", "salt").sortWithinPartitions("node", "salt", "flag", "vec_id")
-        moved = materialize(sorted_rows.mapInArrow(_assign(reach), "vec_id long, node string, v array<double>, parent string, centre array<double>, away double"), "moved")
+        moved = materialize(sorted_rows.mapInArrow(_assign(reach), "vec_id long, node string, v array<double>, m long, parent string, centre array<double>, away double"), "moved")
         made = moved.groupBy("node").agg(F.first("parent").alias("parent"), F.first("centre").alias("centre"), (F.max("away") + 1e-9).alias("radius"))
         made = materialize(made, "nodes")
         nodes = made if nodes is None else nodes.unionByName(made)
-        rows = moved.select("vec_id", "node", "v")
+        rows = moved.select("vec_id", "node", "v", "m")
         reach, level = reach / 2, level + 1
     # leaves above the cell size are cut into blocks
     blocks = stuck.select("k", F.ceil(F.col("n") / cell).cast("int").alias("cuts"))
-    done.append(rows.join(blocks.where("cuts <= 1"), F.col("node") == F.col("k")).select("vec_id", "node", "v"))
+    done.append(rows.join(blocks.where("cuts <= 1"), F.col("node") == F.col("k")).select("vec_id", "node", "v", "m"))
     leaves = None
     for d in done:
         leaves = d if leaves is None else leaves.unionByName(d)
     leaves = leaves.withColumn("block", F.lit(0))
-    cut = rows.join(blocks.where("cuts > 1"), F.col("node") == F.col("k")).select("vec_id", "node", "v", F.pmod(F.xxhash64("vec_id"), F.col("cuts")).cast("int").alias("block"))
+    cut = rows.join(blocks.where("cuts > 1"), F.col("node") == F.col("k")).select("vec_id", "node", "v", "m", F.pmod(F.xxhash64("vec_id"), F.col("cuts")).cast("int").alias("block"))
     leaves = materialize(leaves.unionByName(cut), "leaves")
     cells = materialize(leaves.groupBy("node", "block").agg(F.count(F.lit(1)).alias("n")), "cells")
     pairs = materialize(_pairs(cells, nodes, threshold), "cell-pairs")
     sides = pairs.withColumn("pair", F.concat_ws("|", "a", "b"))
-    tagged = leaves.withColumn("cell", F.concat_ws("#", "node", F.col("block").cast("string"))).select("vec_id", "cell", "v")
+    tagged = leaves.withColumn("cell", F.concat_ws("#", "node", F.col("block").cast("string"))).select("vec_id", "cell", "v", "m")
     left = sides.select("pair", F.col("a").alias("cell"), F.lit(0).alias("side"))
     right = sides.where("a <> b").select("pair", F.col("b").alias("cell"), F.lit(1).alias("side"))
-    work = tagged.join(left.unionByName(right), "cell").select("pair", "side", "vec_id", "v")
+    work = tagged.join(left.unionByName(right), "cell").select("pair", "side", "vec_id", "v", "m")
 
     def finish(part: pd.DataFrame) -> pd.DataFrame:
         part = part.sort_values(["side", "vec_id"], kind="stable")
         ids, side = part.vec_id.to_numpy(), part.side.to_numpy()
         unit = np.stack(part.v.to_numpy())
         split = int((side == 0).sum()) if side[-1] else 0
-        counts, forest = links(unit, split, threshold)
+        counts, forest = links(unit, part.m.to_numpy(), split, threshold)
         i, j = forest.edges()
         some = np.flatnonzero(counts)
         return pd.DataFrame({"vec_id": np.concatenate([ids[some], ids[i]]), "other": pd.array(np.concatenate([np.full(len(some), -1), ids[j]])), "n": np.concatenate([counts[some], np.zeros(len(i), np.int64)]), "edge": np.concatenate([np.zeros(len(some), bool), np.ones(len(i), bool)])})
 
     found = materialize(work.groupBy("pair").applyInPandas(finish, "vec_id long, other long, n long, edge boolean"), "found")
-    totals = found.where("not edge").groupBy(F.col("vec_id").alias("id")).agg(F.sum("n").alias("n_links"))
-    groups = materialize(components(found.where("edge").select(F.col("vec_id").alias("u"), F.col("other").alias("v"))), "components")
-    out = vectors.select(F.col(key).cast("long").alias("vec_id"))
-    out = out.join(totals, F.col("vec_id") == F.col("id"), "left").drop("id").join(groups, F.col("vec_id") == F.col("node"), "left")
-    component = F.coalesce("component", "vec_id")
+    totals = found.where("not edge").groupBy(F.col("vec_id").alias("id")).agg(F.sum("n").alias("others"))
+    groups = materialize(components(found.where("edge").select(F.col("vec_id").alias("u"), F.col("other").alias("v"))).withColumnRenamed("node", "g"), "components")
+    known = classes.select("vec_id", F.col("node").alias("root"), F.col("digest").alias("d"), "m", "least").join(groups, F.col("vec_id") == F.col("g"), "left")
+    known = materialize(known.withColumn("component", F.coalesce("component", "vec_id")), "known")
+    heads = known.groupBy(F.col("component").alias("c")).agg(F.min("least").alias("head"))
+    known = known.join(heads, F.col("component") == F.col("c")).join(totals, F.col("vec_id") == F.col("id"), "left")
+    known = known.select("root", "d", "head", (F.coalesce("others", F.lit(0)) + F.col("m") - 1).alias("n_links"))
+    out = unit.select("vec_id", "node", "digest").join(known, (F.col("node") == F.col("root")) & (F.col("digest") == F.col("d")), "left")
+    component = F.coalesce("head", "vec_id")
     return out.select("vec_id", F.coalesce("n_links", F.lit(0)).cast("long").alias("n_links"), component.alias("component_id"), component.eqNullSafe(F.col("vec_id")).alias("kept"))
 
 

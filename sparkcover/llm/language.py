@@ -111,8 +111,8 @@ def fit(docs: DataFrame, text: str = "text", lang: str = "lang", key: str = "doc
     return {"languages": languages, "marks": np.packbits(marks.astype(bool), axis=1), "solution": solution.astype(np.float32)}
 
 
-def predict(docs: DataFrame, model: dict, text: str = "text", keep: list[str] | None = None) -> DataFrame:
-    """The columns ``keep`` with lang_pred and score; the text alone decides."""
+def predict(docs: DataFrame, model: dict, text: str = "text", keep: list[str] | None = None, out: tuple[str, str] = ("lang_pred", "score")) -> DataFrame:
+    """The columns ``keep`` with the language and the score, named ``out``; the text alone decides."""
     keep = list(docs.columns) if keep is None else keep
     sent = docs.sparkSession.sparkContext.broadcast(model)
 
@@ -133,9 +133,9 @@ def predict(docs: DataFrame, model: dict, text: str = "text", keep: list[str] |
                 best = z.argmax(1)
                 for i, w, s in zip(part, best, np.clip(z[np.arange(len(part)), best], 0, 1)):
                     pred[known[i]], score[known[i]] = names[w], float(s)
-            yield pa.RecordBatch.from_arrays([*b.columns[:-1], pa.array(pred, pa.string()), pa.array(score, pa.float64())], names=[*keep, "lang_pred", "score"])
+            yield pa.RecordBatch.from_arrays([*b.columns[:-1], pa.array(pred, pa.string()), pa.array(score, pa.float64())], names=[*keep, *out])
 
-    fields = ", ".join([f"`{c}` {docs.schema[c].dataType.simpleString()}" for c in keep] + ["lang_pred string", "score double"])
+    fields = ", ".join([f"`{c}` {docs.schema[c].dataType.simpleString()}" for c in keep] + [f"`{out[0]}` string", f"`{out[1]}` double"])
     return docs.select(*keep, F.col(text).cast("string").alias("__text")).mapInArrow(run, fields)
 
 

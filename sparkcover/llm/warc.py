@@ -184,8 +184,9 @@ def write(pages: DataFrame, folder: str, rows: int | None = None, key: str = "pa
     archives = max(1, -(-rows // ARCHIVE_ROWS))
     dealt = marked.withColumn("a", F.pmod(F.xxhash64("page_id", "digest"), F.lit(archives)))
     dealt = dealt.repartition(max(1, min(archives, 4096)), "a").sortWithinPartitions("a", "page_id")
-    drawn = F.pmod(F.xxhash64("page_id"), F.lit(max(1, rows))) < DICTIONARY_SAMPLE  # about as many, whatever the input
-    sample = own.where(drawn & (F.length("payload") <= 65536)).select("payload").collect()
+    # about as many whatever the input; repeated rows fall together, hence the limit
+    drawn = F.pmod(F.xxhash64("page_id", F.sha2("payload", 256)), F.lit(max(1, rows))) < DICTIONARY_SAMPLE
+    sample = own.where(drawn & (F.length("payload") <= 65536)).select("payload").limit(2 * DICTIONARY_SAMPLE).collect()
     dictionary = spark.sparkContext.broadcast(train_dictionary(sorted(bytes(r[0]) for r in sample)))
     # two equal rows with the smallest id: the first in order is the response, the next revisits it
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:

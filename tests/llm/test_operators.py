@@ -333,10 +333,38 @@ def test_embeddings_against_brute_force(spark):
     assert embedding_dedup.near_duplicates(df.limit(0)).count() == 0
 
 
-def test_equal_vectors_are_cut_into_blocks(spark):
-    df = spark.createDataFrame([(i, 1, [1.0, 2.0]) for i in range(150)], "vec_id long, label int, embedding array<double>")
+def test_equal_vectors_are_one_row_of_the_tree(spark):
+    df = spark.createDataFrame([(i, 1, [1.0, 2.0] if i % 2 else [2.0, 4.0]) for i in range(3000)], "vec_id long, label int, embedding array<double>")
     got = embedding_dedup.near_duplicates(df, cell=20).collect()
-    assert all(r.n_links == 149 and r.component_id == 0 for r in got)
+    assert all(r.n_links == 2999 and r.component_id == 0 for r in got)
+
+
+def test_repeated_ids_of_vectors(spark):
+    same = [1.0, 0.0]
+    rows = [(1, 1, same), (1, 1, same), (2, 1, same), (3, 1, [0.0, 1.0]), (3, 1, [0.05, 1.0]), (3, 1, None), (None, 1, same), (4, 2, same)]
+    got = embedding_dedup.near_duplicates(spark.createDataFrame(rows, "vec_id long, label int, embedding array<double>")).collect()
+    assert sorted((r.vec_id is None, r.vec_id or 0, r.n_links, r.component_id) for r in got) == sorted(
+        [(False, 1, 2, 1), (False, 1, 2, 1), (False, 2, 2, 1), (False, 3, 1, 3), (False, 3, 1, 3), (False, 3, 0, 3), (True, 0, 0, None), (False, 4, 0, 4)])
+
+
+def test_dense_balls_link_as_a_whole():
+    rnd = np.random.default_rng(0)
+    unit = rnd.normal(size=(900, 6)) * 0.01 + np.eye(6)[rnd.integers(0, 3, 900)]
+    unit /= np.linalg.norm(unit, axis=1)[:, None]
+    weight = rnd.integers(1, 4, 900)
+    hit = unit @ unit.T >= 0.98
+    np.fill_diagonal(hit, False)
+    met = []
+    verify = embedding_dedup._distance
+    embedding_dedup._distance = lambda a, b: (met.append(len(a) * len(b)), verify(a, b))[1]
+    try:
+        counts, forest = embedding_dedup.links(unit, weight, 0, 0.98)
+        across, _ = embedding_dedup.links(unit, weight, 400, 0.98)
+    finally:
+        embedding_dedup._distance = verify
+    assert (counts == hit @ weight).all() and len(np.unique(forest.root)) == 3
+    assert (across[:400] == hit[:400, 400:] @ weight[400:]).all() and (across[400:] == hit[400:, :400] @ weight[:400]).all()
+    assert sum(met) < 900 * 60
 
 
 # -- substrings -----------------------------------------------------------------------------------------
@@ -462,6 +490,18 @@ def test_warc_round_trip(spark):
     assert warc.archive_pages(df.limit(0)).count() == 0
 
 
+def test_warc_sample_is_bounded(spark, monkeypatch):
+    """Pages without an id, or that repeat, don't all fall into the sample."""
+    rows = [(None, "u", f"page {i} " * 30) for i in range(400)] + [(7, "v", "same " * 40)] * 300
+    monkeypatch.setattr(warc, "DICTIONARY_SAMPLE", 20)
+    seen = []
+    trained = warc.train_dictionary
+    monkeypatch.setattr(warc, "train_dictionary", lambda x: (seen.append(len(x)), trained(x))[1])
+    got = warc.archive_pages(spark.createDataFrame(rows, "page_id long, url string, html string"))
+    assert got.count() == 700 and seen[0] <= 40
+    assert got.where("page_id = 7 and record_type = 'response'").count() == 1
+
+
 def test_warc_faults():
     body = warc.record(1, "u", b"hello", hashlib.sha256(b"hello").hexdigest(), None, True)
     good = b"".join(warc.archive([body, body], b""))
