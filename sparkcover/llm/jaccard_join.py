@@ -265,8 +265,14 @@ class _Search:
     def link(self, found: DataFrame, tag: str, *over: DataFrame) -> None:
         found = self.settle(found, f"{tag}-links", *over)
         self.links = found if self.links is None else self.links.unionByName(found)
-        old = [self.labels] if self.labels is not None else []
-        self.labels = self.settle(components(self.links.select(F.col("a").alias("u"), F.col("b").alias("v")), most_rounds=1), f"{tag}-labels", *old)
+
+    def relabel(self, tag: str) -> None:
+        """A node's label is the smallest node within two links: nodes of one label are in one component, which is all that labels are for."""
+        both = self.links.select(F.col("a").alias("node"), F.col("b").alias("other")).unionByName(self.links.select(F.col("b").alias("node"), F.col("a").alias("other")))
+        near = both.groupBy("node").agg(F.least("node", F.min("other")).alias("least")).select(F.col("node").alias("k"), "least")
+        far = both.join(near, F.col("other") == F.col("k")).groupBy("node").agg(F.min("least").alias("far"))
+        labels = far.join(near, F.col("node") == F.col("k")).select("node", F.least("far", "least").alias("component"))
+        self.labels = self.settle(labels, f"{tag}-labels", *([self.labels] if self.labels is not None else []))
 
     def verify(self, pairs: DataFrame, tag: str, *over: DataFrame) -> None:
         pairs = self.settle(_possible(pairs, self.nodes), f"{tag}-possible", *over)
@@ -282,6 +288,7 @@ class _Search:
         if self.labels is not None:
             stars = self.labelled(self.labelled(stars, "a", "la"), "b", "lb").where("la <> lb").select("a", "b")
         self.verify(stars, f"{tag}-star")
+        self.relabel(tag)
         sized = self.labelled(met.join(self.nodes.select("node", "n"), "node"), "node", "label")
         placed = self.settle(sized.select("sig", "node", "n", "label", (F.col("held") > SHARED).alias("frequent")), f"{tag}-placed", met)
         unsettled = placed.groupBy("sig").agg(F.min("label").alias("p"), F.max("label").alias("q")).where("p <> q").select("sig")
