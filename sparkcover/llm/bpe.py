@@ -55,6 +55,10 @@ class TrieBpe:
         made = [self.vocab[a + b] for a, b in pairs]
         if any(x >= y for x, y in zip(made, made[1:])):
             raise ValueError("the vocabulary must number its merged tokens in order of their merges")
+        merged = set(made)
+        added = {t["id"] for t in spec["added_tokens"]}
+        if made and max((i for i in self.vocab.values() if i not in added and i not in merged), default=-1) >= made[0]:
+            raise ValueError("the vocabulary must number its symbols below its merged tokens")
         self.joined = {(self.vocab[a], self.vocab[b]): t for (a, b), t in zip(pairs, made)}
         self.head = {t: self.vocab[a] for (a, _), t in zip(pairs, made)}
         self.tail = {t: self.vocab[b] for (_, b), t in zip(pairs, made)}

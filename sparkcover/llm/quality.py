@@ -186,8 +186,10 @@ def score(docs: DataFrame, labels: DataFrame, text: str = "text", key: str = "do
             else:
                 x = np.asarray(b.column(2).flatten()).reshape(b.num_rows, -1)
                 raw = fourier(x, model["mean"], model["deviation"]) @ model["coefficients"]
-                # a little of the ridge score keeps the order within a calibrated level
-                s = np.clip(model["level"][bins(raw)] + 1e-4 * (np.clip(raw, 0, 1) - 0.5), 0, 1)
+                # a little of the ridge score keeps the order within a calibrated level, on its side of 0.5
+                level = model["level"][bins(raw)]
+                s = np.clip(level + 1e-4 * (np.clip(raw, 0, 1) - 0.5), 0, 1)
+                s = np.where(level >= 0.5, np.maximum(s, 0.5), np.minimum(s, np.nextafter(0.5, 0)))
             yield pa.RecordBatch.from_arrays([b.column(0), b.column(1), pa.array(s, pa.float64()), pa.array((s >= 0.5).astype(np.int32), pa.int32())], names=["doc_id", "held_out", "score", "predicted"])
 
     return measured.mapInArrow(run, f"doc_id {kind}, held_out boolean, score double, predicted int")

@@ -442,6 +442,34 @@ def test_language(spark):
     assert {r.lang_pred for r in language.identify(df.withColumn("lang", F.lit(None).cast("string"))).collect()} == {"und"}
 
 
+def test_presence_against_sets():
+    """The vectorised spectrum against sets of n-grams, text by text."""
+    texts = ["", "a", "ab", "naïve café", "ab" * 50, "日本語 text"]
+    got = language.presence(texts)
+    for t, row in zip(texts, got):
+        alone = language.presence([t])[0]
+        grams = {t[i : i + n] for n in language.ORDERS for i in range(len(t) - n + 1)}
+        assert (row == alone).all() and row.sum() <= len(grams)
+        each = np.zeros(len(row), bool)
+        for g in grams:
+            shorter = {g[i : i + n] for n in language.ORDERS for i in range(len(g) - n + 1)}
+            one = language.presence([g])[0] > 0
+            assert one.sum() <= len(shorter)
+            each |= one
+        assert (each == (row > 0)).all()  # the bins of a text are those of its n-grams
+
+
+def test_nystroem_solution_is_ridge_in_landmark_space():
+    """With all samples as landmarks the closed solution is plain kernel ridge regression."""
+    rnd = np.random.default_rng(0)
+    sets = (rnd.random((40, 300)) < 0.2).astype(np.float32)
+    k = language.kernel(sets, sets).astype(np.float64)
+    y = rnd.integers(0, 2, 40).astype(float)
+    plain = np.linalg.solve(k + 0.1 * np.eye(40), y)
+    nystroem = np.linalg.solve(k.T @ k + 0.1 * k + 1e-12 * np.eye(40), k.T @ y)
+    assert k @ plain == pytest.approx(k @ nystroem, abs=1e-6)
+
+
 def test_held_out_rule(spark):
     import zlib
 
@@ -462,6 +490,30 @@ def test_quality(spark, sf):
     assert quality.score(docs.limit(0), labels).count() == 0
 
 
+def test_quality_against_one_pass(spark, sf):
+    """The summed and distributed model against plain numpy over all rows at once."""
+    docs, labels = spark.read.parquet(f"{sf}/documents.parquet"), spark.read.parquet(f"{sf}/labels.parquet")
+    rows = quality.measure(docs).collect()
+    marks = {r.doc_id: r.quality for r in labels.collect()}
+    taught = [r for r in rows if not r.held_out and marks.get(r.doc_id) is not None]
+    x, y = np.array([r.x for r in taught]), np.array([marks[r.doc_id] for r in taught], float)
+    mean, deviation = x.mean(0), np.sqrt(np.maximum(x.var(0), 1e-12))
+    z = quality.fourier(x, mean, deviation)
+    solved = np.linalg.solve(z.T @ z / len(y) + quality.RIDGE * np.eye(z.shape[1]), z.T @ y / len(y))
+    at = quality.bins(z @ solved)
+    full = np.unique(at)
+    means, sizes = np.array([y[at == b].mean() for b in full]), np.array([(at == b).sum() for b in full])
+    part = lambda i, j: np.average(means[i : j + 1], weights=sizes[i : j + 1])
+    fitted = [max(min(part(i, j) for j in range(k, len(full))) for i in range(k + 1)) for k in range(len(full))]  # the max-min formula
+    level = np.interp(np.arange(quality.BINS), full, fitted)
+    raw = quality.fourier(np.array([r.x for r in rows]), mean, deviation) @ solved
+    want = {r.doc_id: level[b] for r, b in zip(rows, quality.bins(raw))}
+    got = {r.doc_id: r for r in quality.score(docs, labels).collect()}
+    off = [abs(got[i].score - want[i]) for i in want]
+    assert np.mean(np.array(off) < 1e-3) > 0.98  # a score on the edge of a bin may fall into the next
+    assert all((r.score >= 0.5) == bool(r.predicted) for r in got.values())
+
+
 def test_isotonic():
     fit = quality.isotonic(np.ones(5), np.array([0.1, 0.4, 0.2, 0.9, 0.8]))
     assert fit.tolist() == pytest.approx([0.1, 0.3, 0.3, 0.85, 0.85])
@@ -589,3 +641,36 @@ def test_best_fit_decreasing():
     assert sharding.best_fit_decreasing([(0, 11)], 10, 2) is None
     bins, capacity = sharding.pack([(i, s) for i, s in enumerate([7, 6, 5, 4, 3, 3, 2])], 3)
     assert capacity == 10 and len(set(bins.values())) == 3
+
+
+def test_best_fit_decreasing_against_a_plain_search():
+    rnd = random.Random(4)
+    for _ in range(200):
+        items = sorted(((i, rnd.randint(1, 60)) for i in range(rnd.randint(1, 40))), key=lambda x: (-x[1], x[0]))
+        capacity, limit = rnd.randint(60, 150), rnd.randint(1, 12)
+        room, plain = [], {}
+        for i, size in items:
+            fits = [(r, b) for b, r in enumerate(room) if r >= size]
+            if fits:
+                b = min(fits)[1]
+            elif len(room) < limit:
+                room.append(capacity)
+                b = len(room) - 1
+            else:
+                plain = None
+                break
+            room[b] -= size
+            plain[i] = b
+        assert sharding.best_fit_decreasing(items, capacity, limit) == plain
+        bins, least = sharding.pack(items, limit)
+        assert set(bins) == {i for i, _ in items} and max(Counter({b: sum(s for i, s in items if bins[i] == b) for b in bins.values()}).values()) <= least
+
+
+def test_vocabularies_in_another_order_are_refused(vocabulary):
+    import json
+
+    spec = json.load(open(vocabulary))
+    merges = spec["model"]["merges"]
+    spec["model"]["merges"] = [merges[1], merges[0], *merges[2:]]
+    with pytest.raises(ValueError):
+        bpe.TrieBpe(json.dumps(spec))
