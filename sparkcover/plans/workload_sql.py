@@ -35,6 +35,8 @@ class Spec:
     rows: str = ""
     items: str = ""
     max_len: int | None = None
+    #: Whether the search is run over patterns of any length as well. Ten classes over dense signs leave the bound little to cut.
+    whole: bool = True
 
     def text(self, part: str, engine: str) -> str:
         out = getattr(self, part)
@@ -95,7 +97,7 @@ SPECS = {
 SPECS |= {
     "w3p": replace(SPECS["w3"], name="w3p", sql=SPECS["w3"].sql.replace("(c_mktsegment = 'BUILDING' AND o_orderstatus = 'F') <> (o_orderkey % 10 = 0)", "o_orderpriority IN ('1-URGENT', '2-HIGH')")),
     "w4s": replace(SPECS["w4"], name="w4s", rows="SELECT o_orderkey AS tid, CASE WHEN o_orderstatus = 'F' THEN 1 ELSE 0 END AS label FROM orders"),
-    "w7c": replace(SPECS["w7"], name="w7c", classes=10, rows="SELECT vec_id AS tid, CAST(label AS INT) AS label FROM embeddings"),
+    "w7c": replace(SPECS["w7"], name="w7c", classes=10, whole=False, rows="SELECT vec_id AS tid, CAST(label AS INT) AS label FROM embeddings"),
     # thirds of a component of a unit vector in 64 dimensions
     "w7t": replace(SPECS["w7"], name="w7t", items="SELECT DISTINCT vec_id AS tid, concat('v', lpad(CAST(pos AS STRING), 2, '0'), CASE WHEN x < -0.054 THEN '-' WHEN x > 0.054 THEN '+' ELSE '0' END) AS item FROM {components} c"),
     "w9p": replace(SPECS["w9"], name="w9p", rows="""

@@ -611,7 +611,7 @@ def _data_set_queries(spec: W.Spec) -> None:
         s = x.support()
         return x.frame(search.top_patterns(x.frequent_rows(s), k, s, totals=x.totals, max_len=spec.max_len).found)
 
-    if spec.max_len is not None:  # the SQL above lists pairs at most; no SQL lists sets of every length
+    if spec.max_len is not None and spec.whole:  # the SQL above lists pairs at most; no SQL lists sets of every length
         @query(f"{spec.name}_best_whole")
         def best_whole(spark, d):
             x = Data(spark, d, spec)
@@ -625,10 +625,11 @@ def _data_set_queries(spec: W.Spec) -> None:
         found = cover.cover_mine(x.every_row(), k, MinSup(spec.theta), max_len=spec.max_len, max_iter=spec.iterations)
         return _cover_frame(spark, found)
 
-    @query(f"{spec.name}_cover_whole")
-    def mine_whole(spark, d):
-        x = Data(spark, d, spec)
-        return _cover_frame(spark, cover.cover_mine(x.every_row(), k, MinSup(spec.theta)))
+    if spec.whole:
+        @query(f"{spec.name}_cover_whole")
+        def mine_whole(spark, d):
+            x = Data(spark, d, spec)
+            return _cover_frame(spark, cover.cover_mine(x.every_row(), k, MinSup(spec.theta)))
 
 
 for _spec in W.SPECS.values():
