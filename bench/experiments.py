@@ -1,4 +1,4 @@
-"""The experiments: python bench/experiments.py NAME [SF_DIR]. Prints a JSON line per measurement.
+"""The experiments: python bench/experiments.py NAME [SF_DIR [DATA_SET..]]. Prints a JSON line per measurement.
 
 minsup    time against minimum support, cover miner, two-step and instance rules (E1)
 bound     time and prefixes scored with each bound (E2)
@@ -12,6 +12,7 @@ delta     effect of the coverage parameter (E10)
 from __future__ import annotations
 
 import json
+import os
 import sys
 import time
 from pathlib import Path
@@ -48,8 +49,7 @@ def timed(run) -> tuple[float, object]:
 
 
 def mine_rules(c, spec, theta, rows):
-    found = frequent.levelwise(c, spec.classes, MinSup(theta).rows(rows, rows))
-    return instance_rules.fit(c, found, spec.classes).count()
+    return instance_rules.search(c, spec.classes, MinSup(theta).rows(rows, rows))[0].count()
 
 
 def minsup(spark, d: str) -> None:
@@ -65,13 +65,20 @@ def minsup(spark, d: str) -> None:
             say(e="minsup", data=name, theta=theta, method="instance_rules", seconds=round(s, 3), rules=got)
 
 
-def bound(spark, d: str) -> None:
-    for name in ("w1", "w3", "w5", "w7"):
+def bound(spark, d: str, names=("w1", "w3", "w5"), most: int = 10) -> None:
+    """With and without the bound over a sweep of supports, the first features of each."""
+    for name in names:
         spec = W.SPECS[name]
-        c, _ = compacted(spark, d, spec, 0.05)
-        for kind in ("none", "literal", "monotone", "class_vertex"):
-            s, got = timed(lambda: cover.cover_mine(c, spec.classes, MinSup(0.05), bound=kind, max_iter=3, strategy="local"))
-            say(e="bound", data=name, bound=kind, seconds=round(s, 3), scored=got.ledger.total("scored"), pruned=got.ledger.total("pruned_bound"), first=" & ".join(got.features[0].items) if got.features else None)
+        for theta in (0.3, 0.2, 0.1, 0.05):
+            c, rows = compacted(spark, d, spec, theta)
+            c = encode.frequent_only(c, spec.classes, max(1, int(theta * rows * 0.02))) if not spec.sql else c
+            c = c.cache()
+            times = {}
+            for kind in ("none", "class_vertex"):
+                s, got = timed(lambda: cover.cover_mine(c, spec.classes, MinSup(theta), bound=kind, max_iter=most, strategy="local"))
+                times[kind] = s
+                say(e="bound", data=name, theta=theta, bound=kind, seconds=round(s, 3), features=len(got.features), scored=got.ledger.total("scored"), pruned=got.ledger.total("pruned_bound"))
+            say(e="bound", data=name, theta=theta, saved=round(1 - times["class_vertex"] / times["none"], 3))
 
 
 def reduction(spark, d: str) -> None:
@@ -82,8 +89,8 @@ def reduction(spark, d: str) -> None:
         say(e="reduction", data=name, rows=rows, remaining=[f.remaining for f in got.features], stop=got.stop.value)
 
 
-def row_best_cost(spark, d: str) -> None:
-    for name in ("w1", "w7"):
+def row_best_cost(spark, d: str, names=("w1", "w7")) -> None:
+    for name in names:
         spec = W.SPECS[name]
         c, rows = compacted(spark, d, spec, 0.1)
         totals = encode.class_totals(c, spec.classes)
@@ -100,28 +107,35 @@ def folded(spark, d: str, spec: W.Spec):
     return tx
 
 
-def accuracy(spark, d: str, names=("w1", "w2", "w3", "w5", "w8", "w11")) -> None:
+def accuracy(spark, d: str, names=("w1", "w2", "w3", "w4", "w5", "w6", "w7", "w8", "w9", "w10", "w11"), methods=(("cover", "svm"), ("two_step", "svm"), ("instance_rules", None), ("items", "tree"), ("items", "svm"), ("majority", None))) -> None:
     for name in names:
         spec = W.SPECS[name]
         tx = folded(spark, d, spec)
-        for method, learner in (("cover", "svm"), ("two_step", "svm"), ("instance_rules", None), ("items", "tree"), ("items", "svm"), ("majority", None)):
-            make = lambda: PatternClassifier(method, learner or "svm", MinSup(max(spec.theta, 0.05)), spec.classes, max_iter=20)
+        for method, learner in methods:
+            make = lambda: PatternClassifier(method, learner or "svm", MinSup(max(spec.theta, 0.05)), spec.classes, max_iter=40, max_len=3 if not spec.sql else None)
             s, (each, mean) = timed(lambda: evaluate.cross_validate(tx, lambda a, b: make().fit(a).transform(b)))
             say(e="accuracy", data=name, method=method, learner=learner, accuracy=round(mean, 4), folds=[round(x, 4) for x in each], seconds=round(s, 1))
 
 
-def datasets(spark, d: str) -> None:
-    for name, spec in W.SPECS.items():
-        theta = max(spec.theta, 0.05)
-        c, rows = compacted(spark, d, spec, theta)
-        a, _ = timed(lambda: cover.cover_mine(c, spec.classes, MinSup(theta), max_iter=40))
-        b, _ = timed(lambda: two_step.run(c, spec.classes, MinSup(theta)))
-        r, _ = timed(lambda: mine_rules(c, spec, theta, rows))
-        say(e="datasets", data=name, rows=rows, cover=round(a, 3), two_step=round(b, 3), instance_rules=round(r, 3))
-
-
-def delta(spark, d: str) -> None:
-    for name in ("w1", "w5"):
+def datasets(spark, d: str, names=tuple(W.SPECS), folds: int = 5) -> None:
+    """Mean time over the training parts of the folds, and the baselines' multiples of the cover miner's."""
+    for name in names:
+        spec = W.SPECS[name]
+        theta, tx = max(spec.theta, 0.05), folded(spark, d, spec)
+        times: dict[str, list] = {"cover": [], "two_step": [], "instance_rules": []}
+        for i in range(folds):
+            c = encode.compact(tx.where(F.col("fold") != i), spec.classes).cache()
+            rows = sum(encode.class_totals(c, spec.classes))
+            times["cover"].append(timed(lambda: cover.cover_mine(c, spec.classes, MinSup(theta), max_len=spec.max_len))[0])
+            times["two_step"].append(timed(lambda: two_step.run(c, spec.classes, MinSup(theta), max_len=spec.max_len))[0])
+            times["instance_rules"].append(timed(lambda: mine_rules(c, spec, theta, rows))[0])
+            c.unpersist()
+        mean = {k: sum(v) / len(v) for k, v in times.items()}
+        say(e="datasets", data=name, folds=folds, **{k: round(v, 2) for k, v in mean.items()}, two_step_ratio=round(mean["two_step"] / mean["cover"], 1), instance_rules_ratio=round(mean["instance_rules"] / mean["cover"], 1))
+
+
+def delta(spark, d: str, names=("w1", "w5")) -> None:
+    for name in names:
         spec = W.SPECS[name]
         c, rows = compacted(spark, d, spec, 0.1)
         for k in (1, 2, 3):
@@ -130,8 +144,9 @@ def delta(spark, d: str) -> None:
 
 
 if __name__ == "__main__":
-    session = (SparkSession.builder.master("local[8]").config("spark.sql.shuffle.partitions", "8").config("spark.driver.memory", "8g").config("spark.ui.enabled", "false")
+    session = (SparkSession.builder.master(f"local[{os.environ.get('BENCH_CPUS', 8)}]").config("spark.sql.shuffle.partitions", "8").config("spark.driver.memory", "8g").config("spark.ui.enabled", "false")
                .config("spark.ui.showConsoleProgress", "false").config("spark.sql.session.timeZone", "UTC").getOrCreate())
     session.sparkContext.setLogLevel("ERROR")
     run = {"minsup": minsup, "bound": bound, "reduction": reduction, "row_best": row_best_cost, "datasets": datasets, "accuracy": accuracy, "delta": delta}
-    run[sys.argv[1]](session, sys.argv[2] if len(sys.argv) > 2 else "/root/testdata/sf0.01")
+    # further arguments are names of data sets
+    run[sys.argv[1]](session, sys.argv[2] if len(sys.argv) > 2 else "/root/testdata/sf0.01", *([tuple(sys.argv[3:])] if len(sys.argv) > 3 else []))
