@@ -13,7 +13,7 @@ from pyspark.sql import Column, DataFrame, SparkSession
 from pyspark.sql import functions as F
 
 #: Shuffle files are removed when the query that made them ends. A write's plan is never run again, so that is safe for it.
-CLEANUP = "spark.sql.classic.shuffleDependency.fileCleanup.enabled"
+WHILE_WRITING = {"spark.sql.classic.shuffleDependency.fileCleanup.enabled": "true", "spark.sql.execution.arrow.maxRecordsPerBatch": "1024"}
 _CREATED: list[tuple[SparkSession, str]] = []
 
 
@@ -45,19 +45,22 @@ def scratch_path(spark: SparkSession, tag: str) -> str:
     return path
 
 
-def materialize(df: DataFrame, tag: str) -> DataFrame:
+def materialize(df: DataFrame, tag: str, codec: str = "snappy") -> DataFrame:
     """Cut lineage: write ``df`` as Parquet in the shared folder and read it back.
 
     Unlike a cache it survives lost executors, and unlike a checkpoint it keeps columnar
-    pruning and gives the planner true sizes. The shuffle files behind it go as soon as it is written.
+    pruning and gives the planner true sizes. The shuffle files behind it go as soon as it is written, and
+    Python tasks get small batches, which bounds what Arrow holds outside the heap.
     """
     spark = df.sparkSession
-    path, before = scratch_path(spark, tag), spark.conf.get(CLEANUP, "false")
-    spark.conf.set(CLEANUP, "true")
+    path, before = scratch_path(spark, tag), {k: spark.conf.get(k, None) for k in WHILE_WRITING}
+    for k, v in WHILE_WRITING.items():
+        spark.conf.set(k, v)
     try:
-        df.write.parquet(path)
+        df.write.option("compression", codec).parquet(path)
     finally:
-        spark.conf.set(CLEANUP, before)
+        for k, v in before.items():
+            spark.conf.unset(k) if v is None else spark.conf.set(k, v)
     return spark.read.schema(df.schema).parquet(path)
 
 
