@@ -47,6 +47,9 @@ SUBSETS, DELETIONS = 1.35, 0.7
 #: Sets that may share a signature before it is frequent.
 SHARED = 16
 CELLS = 256
+#: Low bits of a subset's signature that are zero, as 48 bits take less disk and room in a shuffle; signatures that meet by chance cost a comparison.
+SHIFT = 16
+MARKED = np.uint64((1 << 64) - (1 << (SHIFT + 1)))
 #: Shingles of one side of a task in the last step.
 BLOCK = 1 << 20
 #: Rows of ids that may be broadcast, 24 bytes each; beyond it the join shuffles.
@@ -84,13 +87,13 @@ def _segments(s: np.ndarray, k: int, factor: float) -> tuple[np.ndarray, np.ndar
 
 
 def subsets(s: np.ndarray) -> tuple[np.ndarray, list[int | None]]:
-    """(signatures of the non-empty segments, spare ones of the even and of the odd band); the lowest bit is the band's."""
+    """(signatures of the non-empty segments, spare ones of the even and of the odd band); bit ``SHIFT`` is the band's."""
     out, spare = [], [None, None]
     for k, allowed in schemes(len(s)):
         own, starts, number = _segments(s, k, SUBSETS)
         total = np.add.reduceat(finish(own ^ MIX[2]), starts)
         sig = finish(total ^ finish(number * MIX[3] + np.uint64(k + 1)))
-        out.append((sig & ~np.uint64(1)) | np.uint64(k & 1))
+        out.append((sig & MARKED) | np.uint64((k & 1) << SHIFT))
         spare[k & 1] = len(sig) - allowed - 1
     return np.concatenate(out), spare
 
@@ -297,7 +300,7 @@ class _Search:
         one, two = (few.select("sig", F.col("node").alias(x), F.col("n").alias("n" + x), F.col("label").alias("l" + x)) for x in "ab")
         pairs = one.join(two, "sig").where("a < b and la <> lb and 4 * na >= 3 * nb and 4 * nb >= 3 * na").select("a", "b").distinct()
         self.verify(pairs, f"{tag}-pairs")
-        return self.settle(placed.where("frequent").select("sig", "node"), f"{tag}-frequent", placed)
+        return placed.where("frequent").select("sig", "node")
 
 
 def _blocks(rest: DataFrame) -> DataFrame:
@@ -350,7 +353,7 @@ def jaccard_groups(docs: DataFrame, text: str = "text", key: str = "doc_id") ->
     """doc_id, n_shingles, component_id of every document."""
     docs = docs.select(F.col(key).cast("long").alias("doc_id"), F.col(text).cast("string").alias("text"))
     spark = docs.sparkSession
-    full = materialize(prepare(docs), "shingled")
+    full = materialize(prepare(docs), "shingled", codec="zstd")
     while True:
         # only emitted rows have a spare; reading it is cheaper than reading the signatures
         emits = F.col("spare0").isNotNull() | F.col("spare1").isNotNull()
@@ -373,7 +376,7 @@ def jaccard_groups(docs: DataFrame, text: str = "text", key: str = "doc_id") ->
     named = materialize(full.select("doc_id", "n", "node"), "named")
     frequent = search.round(sole.select("node", F.explode("sigs").alias("sig")), "subset", full)
     # sets whose frequent, unsettled segments leave too few of the others
-    lost = frequent.groupBy(F.col("node").alias("k")).agg(*[F.sum((F.col("sig").bitwiseAND(1) == p).cast("int")).alias(f"lost{p}") for p in (0, 1)])
+    lost = frequent.groupBy(F.col("node").alias("k")).agg(*[F.sum((F.shiftright("sig", SHIFT).bitwiseAND(1) == p).cast("int")).alias(f"lost{p}") for p in (0, 1)])
     short = nodes.join(lost, F.col("node") == F.col("k"), "left").where("coalesce(lost0, 0) > spare0 or coalesce(lost1, 0) > spare1")
     short = search.settle(short.select("node"), "short", frequent)
     sets = search.settle(_sets(docs, short, nodes), "short-sets", short)
