@@ -98,12 +98,19 @@ def passages(docs: list[list[bytes]], known: np.ndarray, window: int = WINDOW) -
     return out
 
 
+def _stretches(same: np.ndarray, least: int) -> list[tuple[int, int]]:
+    """(start, end) of the runs of at least ``least`` true values."""
+    turn = np.flatnonzero(np.diff(np.concatenate([[False], same, [False]]).astype(np.int8)))
+    return [(s, e) for s, e in zip(turn[::2].tolist(), turn[1::2].tolist()) if e - s >= least]
+
+
 def covered(docs: list[list[bytes]], known: list[list[bytes]], window: int = WINDOW) -> list[np.ndarray | None]:
     """For each document (its words), which words stand in at least ``window`` consecutive words of a passage in ``known``; None if no word does."""
     out: list[np.ndarray | None] = [None] * len(docs)
-    tile, machine, places = (window + 1) // 2, ahocorasick.Automaton(), {}
+    tile, machine, places, hashes = (window + 1) // 2, ahocorasick.Automaton(), {}, []
     for p, words in enumerate(known):
-        text = letters(word_hashes(words)[0])
+        hashes.append(word_hashes(words)[0])
+        text = letters(hashes[-1])
         for at in range(0, len(words) - tile + 1, tile):
             places.setdefault(text[at : at + tile], []).append((p, at))
     for phrase, at in places.items():
@@ -116,7 +123,8 @@ def covered(docs: list[list[bytes]], known: list[list[bytes]], window: int = WIN
             continue
         gone = np.zeros(len(words) + 1, np.int64)
         seen = set()
-        for end, at in machine.iter(letters(word_hashes(words)[0])):
+        own = word_hashes(words)[0]
+        for end, at in machine.iter(letters(own)):
             for p, offset in at:
                 shift = end - tile + 1 - offset
                 if (p, shift) in seen:
@@ -125,17 +133,12 @@ def covered(docs: list[list[bytes]], known: list[list[bytes]], window: int = WIN
                 lo, hi = max(0, shift), min(len(words), shift + len(known[p]))
                 if hi - lo < window:
                     continue
-                here, there = words[lo:hi], known[p][lo - shift : hi - shift]
-                if here == there:
-                    gone[lo] += 1
-                    gone[hi] -= 1
-                    continue
-                same = np.array([False, *(x == y for x, y in zip(here, there)), False])
-                turn = np.flatnonzero(same[1:] != same[:-1])
-                for s, e in zip(turn[::2], turn[1::2]):
-                    if e - s >= window:
-                        gone[lo + s] += 1
-                        gone[lo + e] -= 1
+                for s, e in _stretches(own[lo:hi] == hashes[p][lo - shift : hi - shift], window):
+                    here, there = words[lo + s : lo + e], known[p][lo - shift + s : lo - shift + e]
+                    # hashes find the stretches, words decide
+                    for a, b in [(0, e - s)] if here == there else _stretches(np.array([x == y for x, y in zip(here, there)]), window):
+                        gone[lo + s + a] += 1
+                        gone[lo + s + b] -= 1
         mask = np.cumsum(gone[:-1]) > 0
         out[d] = mask if mask.any() else None
     return out
