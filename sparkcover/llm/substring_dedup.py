@@ -71,9 +71,8 @@ def anchors(words: np.ndarray, window: int = WINDOW, gram: int = GRAM) -> tuple[
 
 
 def letters(hashes: np.ndarray) -> str:
-    """One character per word from its hash; unequal words may share one, which the comparison of words finds out."""
-    c = (finish(hashes ^ MIX[0]) % np.uint64(0x10F000)).astype(np.uint32)
-    return (c + np.where(c >= 0xD800, 0x800, 0).astype(np.uint32)).tobytes().decode("utf-32-le")
+    """One of 256 characters per word from its hash: few, since the automaton looks through the next letters of a node one by one. Unequal words share some, which the comparison of words finds out."""
+    return (finish(hashes ^ MIX[0]) & np.uint64(255)).astype(np.uint8).tobytes().decode("latin-1")
 
 
 def passages(docs: list[list[bytes]], known: np.ndarray, window: int = WINDOW) -> list[tuple[list[bytes], np.ndarray]]:
@@ -100,8 +99,12 @@ def passages(docs: list[list[bytes]], known: np.ndarray, window: int = WINDOW) -
 
 def _stretches(same: np.ndarray, least: int) -> list[tuple[int, int]]:
     """(start, end) of the runs of at least ``least`` true values."""
-    turn = np.flatnonzero(np.diff(np.concatenate([[False], same, [False]]).astype(np.int8)))
-    return [(s, e) for s, e in zip(turn[::2].tolist(), turn[1::2].tolist()) if e - s >= least]
+    out, start = [], 0
+    for end in [*np.flatnonzero(~same).tolist(), len(same)]:
+        if end - start >= least:
+            out.append((start, end))
+        start = end + 1
+    return out
 
 
 def covered(docs: list[list[bytes]], known: list[list[bytes]], window: int = WINDOW) -> list[np.ndarray | None]:
@@ -121,8 +124,7 @@ def covered(docs: list[list[bytes]], known: list[list[bytes]], window: int = WIN
     for d, words in enumerate(docs):
         if len(words) < window:
             continue
-        gone = np.zeros(len(words) + 1, np.int64)
-        seen = set()
+        gone, seen = bytearray(len(words)), set()
         own = word_hashes(words)[0]
         for end, at in machine.iter(letters(own)):
             for p, offset in at:
@@ -131,16 +133,17 @@ def covered(docs: list[list[bytes]], known: list[list[bytes]], window: int = WIN
                     continue
                 seen.add((p, shift))
                 lo, hi = max(0, shift), min(len(words), shift + len(known[p]))
-                if hi - lo < window:
+                if hi - lo < window or gone.find(0, lo, hi) < 0:  # another passage has covered them all
                     continue
-                for s, e in _stretches(own[lo:hi] == hashes[p][lo - shift : hi - shift], window):
+                alike = own[lo:hi] == hashes[p][lo - shift : hi - shift]
+                for s, e in [(0, hi - lo)] if alike.all() else _stretches(alike, window):
+                    if gone.find(0, lo + s, lo + e) < 0:
+                        continue
                     here, there = words[lo + s : lo + e], known[p][lo - shift + s : lo - shift + e]
                     # hashes find the stretches, words decide
                     for a, b in [(0, e - s)] if here == there else _stretches(np.array([x == y for x, y in zip(here, there)]), window):
-                        gone[lo + s + a] += 1
-                        gone[lo + s + b] -= 1
-        mask = np.cumsum(gone[:-1]) > 0
-        out[d] = mask if mask.any() else None
+                        gone[lo + s + a : lo + s + b] = b"\1" * (b - a)
+        out[d] = np.frombuffer(gone, bool) if 1 in gone else None
     return out
 
 
