@@ -18,7 +18,8 @@ while the other segments of the set reach the sum. What a signature costs depend
 3. What is left are sets made nearly all of frequent shingles in groups that are not one component. Those that
    can't find their larger partners are the query set; they are compared in blocks with the others of their sizes.
 
-Pairs are cut by sizes and by histograms over the hashed universe, then verified on the whole sets. Equal sets are one node throughout.
+Pairs are cut by sizes, by histograms over the hashed universe and by parities of two to four cells a shingle, all of which are lower bounds
+of the difference, then verified on the whole sets. Equal sets are one node throughout.
 
 Edge cases: null texts and texts without words have an empty set and link with nothing; a text of under five words is
 one shingle; rows with a null id have their set's size and a null component; repeated rows share a node; an empty table gives an
@@ -28,7 +29,8 @@ empty result; other columns are not read.
 from __future__ import annotations
 
 import hashlib
-from collections.abc import Iterator
+from collections.abc import Callable, Iterator
+from functools import cache
 
 import numpy as np
 import pandas as pd
@@ -52,11 +54,14 @@ SHIFT = 16
 MARKED = np.uint64((1 << 64) - (1 << (SHIFT + 1)))
 #: Shingles of one side of a task in the last step.
 BLOCK = 1 << 20
+#: Rows of two ids in a batch of a Python task.
+NARROW = 1 << 14
 #: Rows of ids that may be broadcast, 24 bytes each; beyond it the join shuffles.
 BROADCAST_ROWS = 1_000_000
 
 
 # -- signatures of one set -----------------------------------------------------------------------------
+@cache
 def largest(k: int) -> int:
     """The largest size of band k."""
     return int(np.ceil(BAND ** (k + 1) - 1e-9)) - 1
@@ -80,7 +85,7 @@ def _segments(s: np.ndarray, k: int, factor: float) -> tuple[np.ndarray, np.ndar
     """(shingles in order of segment, start of each non-empty segment, its number) in band k."""
     m = np.uint64(max(1, round(factor * (2 * largest(k) / 7 + 1))))
     seg = finish(s ^ MIX[1]) % m
-    order = np.argsort(seg, kind="stable")  # shingles are sorted, so each segment's are too
+    order = np.argsort(seg.astype(np.uint16) if m <= 1 << 16 else seg, kind="stable")  # shingles are sorted, so each segment's are too; few bits sort by radix
     seg = seg[order]
     starts = np.flatnonzero(np.concatenate([[True], seg[1:] != seg[:-1]]))
     return s[order], starts, seg[starts]
@@ -141,6 +146,23 @@ def histogram(s: np.ndarray) -> bytes:
     return np.minimum(cells, 255).astype(np.uint8).tobytes()
 
 
+def parities(s: np.ndarray) -> bytes:
+    """Is the number of shingles in a cell odd? A bit for each of 2**k cells, two to four cells a shingle."""
+    bits = 1 << max(6, (2 * len(s) - 1).bit_length())
+    cells = np.bincount((finish(s ^ MIX[3]) & np.uint64(bits - 1)).astype(np.int64), minlength=bits)
+    return np.packbits((cells & 1).astype(np.uint8)).tobytes()
+
+
+def least_difference(p: bytes, q: bytes) -> int:
+    """A lower bound of the difference of two sets from their parities: each shingle that only one has flips one cell."""
+    x, y = np.frombuffer(p, np.uint8), np.frombuffer(q, np.uint8)
+    while len(x) != len(y):  # cells i and i + half are one cell of the next coarser parities
+        x, y = (x, y) if len(x) > len(y) else (y, x)
+        half = len(x) // 2
+        x = x[:half] ^ x[half:]
+    return int(np.bitwise_count(x ^ y).sum())
+
+
 def name_of(s: np.ndarray) -> tuple[int, int]:
     """128 bits that name a set: the node, and a proof that tells sets with equal nodes apart."""
     d = hashlib.blake2b(s.tobytes(), digest_size=16).digest()
@@ -149,7 +171,7 @@ def name_of(s: np.ndarray) -> tuple[int, int]:
 
 # -- steps ---------------------------------------------------------------------------------------------
 def prepare(docs: DataFrame) -> DataFrame:
-    """doc_id, n, node, proof, sigs, spare0, spare1, cells: of each document; from sigs on only with the first copy in a task."""
+    """doc_id, n, node, proof, sigs, spare0, spare1, cells, odd: of each document; from sigs on only with the first copy in a task."""
     kind = docs.schema["doc_id"].dataType.simpleString()
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
@@ -157,26 +179,27 @@ def prepare(docs: DataFrame) -> DataFrame:
         for b in batches:
             for at in range(0, b.num_rows, 256):
                 part = b.slice(at, 256)
-                n, nodes, proofs, sigs, even, odd, cells = [], [], [], [], [], [], []
+                n, nodes, proofs, sigs, even, odd, cells, flips = [], [], [], [], [], [], [], []
                 for i, t in zip(part.column(0).to_pylist(), part.column(1).to_pylist()):
                     s = shingle_set(t)
                     name = name_of(s)
                     n.append(len(s))
                     nodes.append(name[0])
                     proofs.append(name[1])
-                    sig, spare, cell = None, (None, None), None
+                    sig, spare, cell, flip = None, (None, None), None, None
                     if len(s) and i is not None and name not in seen:
                         seen.add(name)
                         sig, spare = subsets(s)
-                        sig, cell = sig.view(np.int64), histogram(s)
+                        sig, cell, flip = sig.view(np.int64), histogram(s), parities(s)
                     sigs.append(sig)
                     even.append(spare[0])
                     odd.append(spare[1])
                     cells.append(cell)
+                    flips.append(flip)
                 yield pa.RecordBatch.from_arrays([part.column(0), pa.array(n, pa.int64()), pa.array(nodes, pa.int64()), pa.array(proofs, pa.int64()), pa.array(sigs, pa.list_(pa.int64())),
-                    pa.array(even, pa.int32()), pa.array(odd, pa.int32()), pa.array(cells, pa.binary())], names=["doc_id", "n", "node", "proof", "sigs", "spare0", "spare1", "cells"])
+                    pa.array(even, pa.int32()), pa.array(odd, pa.int32()), pa.array(cells, pa.binary()), pa.array(flips, pa.binary())], names=["doc_id", "n", "node", "proof", "sigs", "spare0", "spare1", "cells", "odd"])
 
-    return docs.select("doc_id", "text").mapInArrow(run, f"doc_id {kind}, n long, node long, proof long, sigs array<long>, spare0 int, spare1 int, cells binary")
+    return docs.select("doc_id", "text").mapInArrow(run, f"doc_id {kind}, n long, node long, proof long, sigs array<long>, spare0 int, spare1 int, cells binary, odd binary")
 
 
 def renamed(full: DataFrame, clashes: DataFrame) -> DataFrame:
@@ -187,7 +210,7 @@ def renamed(full: DataFrame, clashes: DataFrame) -> DataFrame:
 
 
 def _possible(pairs: DataFrame, nodes: DataFrame) -> DataFrame:
-    """Pairs (a, b) that sizes and histograms don't rule out."""
+    """Pairs (a, b) that sizes, histograms and parities don't rule out; parities are met only by what the others leave."""
     x = nodes.select(F.col("node").alias("a"), F.col("n").alias("na"), F.col("cells").alias("ca"))
     y = nodes.select(F.col("node").alias("b"), F.col("n").alias("nb"), F.col("cells").alias("cb"))
     both = pairs.join(x, "a").join(y, "b").where("4 * na >= 3 * nb and 4 * nb >= 3 * na").select("a", "b", "na", "nb", "ca", "cb")
@@ -198,9 +221,47 @@ def _possible(pairs: DataFrame, nodes: DataFrame) -> DataFrame:
                 p, q = (np.frombuffer(b"".join(b.column(i).to_pylist()), np.uint8).reshape(-1, CELLS).astype(np.int16) for i in (4, 5))
                 total = np.asarray(b.column(2)) + np.asarray(b.column(3))
                 b = b.filter(pa.array(7 * np.abs(p - q).sum(1, dtype=np.int64) <= total))
-            yield b.select(["a", "b"])
+            yield b.select(["a", "b", "na", "nb"])
 
-    return both.mapInArrow(run, "a long, b long")
+    near = both.mapInArrow(run, "a long, b long, na long, nb long")
+    near = near.join(nodes.select(F.col("node").alias("a"), F.col("odd").alias("oa")), "a").join(nodes.select(F.col("node").alias("b"), F.col("odd").alias("ob")), "b").select("a", "b", "na", "nb", "oa", "ob")
+
+    def cut(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        for b in batches:
+            apart = [least_difference(p, q) for p, q in zip(b.column(4).to_pylist(), b.column(5).to_pylist())]
+            keep = 7 * np.array(apart, np.int64) <= np.asarray(b.column(2)) + np.asarray(b.column(3))
+            yield b.filter(pa.array(keep, pa.bool_())).select(["a", "b"])
+
+    return near.mapInArrow(cut, "a long, b long")
+
+
+def _held(shared: int) -> Callable[[Iterator[pa.RecordBatch]], Iterator[pa.RecordBatch]]:
+    """Of rows (sig, node) in order of sig, those of signatures that several rows hold, marked where more than ``shared`` do. A group waits until that is known."""
+
+    def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        sigs, nodes, hot = np.zeros(0, np.int64), np.zeros(0, np.int64), None  # rows that wait; a frequent signature whose rows may go on
+
+        def out(keep: np.ndarray, frequent: np.ndarray) -> pa.RecordBatch:
+            return pa.RecordBatch.from_arrays([pa.array(sigs[keep]), pa.array(nodes[keep]), pa.array(frequent[keep])], names=["sig", "node", "frequent"])
+
+        for b in batches:
+            sigs, nodes = np.concatenate([sigs, np.asarray(b.column(0))]), np.concatenate([nodes, np.asarray(b.column(1))])
+            if not len(sigs):
+                continue
+            starts = np.flatnonzero(np.concatenate([[True], sigs[1:] != sigs[:-1]]))
+            sizes = np.diff(np.append(starts, len(sigs)))
+            held = sizes.copy()
+            if hot is not None and sigs[0] == hot:
+                held[0] += shared
+            wait = 0 if held[-1] > shared else int(sizes[-1])
+            hot = None if wait else sigs[-1]
+            done, held = len(sigs) - wait, np.repeat(held, sizes)
+            yield out((held > 1) & (np.arange(len(sigs)) < done), held > shared)
+            sigs, nodes = sigs[done:], nodes[done:]
+        if len(sigs) > 1:
+            yield out(np.ones(len(sigs), bool), np.zeros(len(sigs), bool))
+
+    return run
 
 
 def _sets(docs: DataFrame, wanted: DataFrame, nodes: DataFrame) -> DataFrame:
@@ -251,9 +312,9 @@ class _Search:
     def __init__(self, docs: DataFrame, nodes: DataFrame):
         self.docs, self.nodes, self.links, self.labels = docs, nodes, None, None
 
-    def settle(self, df: DataFrame, tag: str, *over: DataFrame) -> DataFrame:
+    def settle(self, df: DataFrame, tag: str, *over: DataFrame, **how) -> DataFrame:
         """Write ``df``, then give back the disk of its shuffles and of tables that are no longer read."""
-        out = materialize(df, tag)
+        out = materialize(df, tag, **how)
         drop_scratch(*over)
         free_shuffles(self.docs.sparkSession)
         return out
@@ -284,8 +345,8 @@ class _Search:
 
     def round(self, rows: DataFrame, tag: str, *over: DataFrame) -> DataFrame:
         """Find the links that the signatures ``rows`` (sig, node) show; returns the frequent ones of unsettled groups."""
-        shared = self.settle(rows.groupBy("sig").agg(F.count(F.lit(1)).alias("held")).where("held > 1"), f"{tag}-shared")
-        met = self.settle(rows.join(shared, "sig").select("sig", "node", "held"), f"{tag}-met", shared, *over)
+        dealt = rows.select("sig", "node").repartition("sig").sortWithinPartitions("sig")
+        met = self.settle(dealt.mapInArrow(_held(SHARED), "sig long, node long, frequent boolean"), f"{tag}-met", *over, batch=NARROW)
         leaders = met.groupBy("sig").agg(F.min("node").alias("a"))
         stars = met.join(leaders, "sig").where("node <> a").select("a", F.col("node").alias("b")).distinct()
         if self.labels is not None:
@@ -293,7 +354,7 @@ class _Search:
         self.verify(stars, f"{tag}-star")
         self.relabel(tag)
         sized = self.labelled(met.join(self.nodes.select("node", "n"), "node"), "node", "label")
-        placed = self.settle(sized.select("sig", "node", "n", "label", (F.col("held") > SHARED).alias("frequent")), f"{tag}-placed", met)
+        placed = self.settle(sized.select("sig", "node", "n", "label", "frequent"), f"{tag}-placed", met)
         unsettled = placed.groupBy("sig").agg(F.min("label").alias("p"), F.max("label").alias("q")).where("p <> q").select("sig")
         placed = self.settle(placed.join(unsettled, "sig", "left_semi"), f"{tag}-unsettled", placed)
         few = placed.where("not frequent")
@@ -363,7 +424,7 @@ def jaccard_groups(docs: DataFrame, text: str = "text", key: str = "doc_id") ->
         if clashes.isEmpty():
             break
         full = materialize(renamed(full, clashes), "renamed")
-    wide = full.where(emits).select("node", "n", "proof", "spare0", "spare1", "cells", "doc_id")
+    wide = full.where(emits).select("node", "n", "proof", "spare0", "spare1", "cells", "odd", "doc_id")
     held = firsts.select("node", "first", "holder")
     nodes = wide.join(held, "node").where("doc_id = holder").drop("doc_id").dropDuplicates(["node"])
     nodes = materialize(nodes, "nodes")

@@ -63,4 +63,6 @@ def shingle_set(text: str | None) -> np.ndarray:
     words = word_hashes(text, True)
     if not len(words):
         return words
-    return np.unique(runs(words, min(WORDS, len(words))) + np.uint64(min(WORDS, len(words)) % WORDS))
+    every = runs(words, min(WORDS, len(words))) + np.uint64(min(WORDS, len(words)) % WORDS)
+    every.sort()  # quicker than numpy's unique, which hashes
+    return every[np.concatenate([[True], every[1:] != every[:-1]])]
