@@ -26,8 +26,10 @@ from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 from tokenizers import Tokenizer
 
-#: Entries kept per Python worker; beyond it a cache is emptied, which bounds memory and changes no result.
-CACHE = 300_000
+from sparkcover.runtime import KEPT, trim
+
+#: Entries kept per Python worker, some 200 MB in all; beyond it a cache is emptied, which bounds memory and changes no result.
+CACHE = 100_000
 
 
 def byte_letters() -> list[str]:
@@ -204,6 +206,7 @@ class TrieBpe:
 
 
 _LOADED: dict[str, TrieBpe] = {}
+KEPT["bpe"] = _LOADED.clear
 
 
 def loaded(content: str) -> TrieBpe:
@@ -228,6 +231,13 @@ def encode(docs: DataFrame, vocabulary: str, text: str = "text", key: str = "doc
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         coder = loaded(content.value)
         gc.disable()  # the caches hold no cycles; walking them again and again takes half of the time
+        try:
+            yield from coded(coder, batches)
+        finally:
+            gc.enable()
+            trim("bpe")
+
+    def coded(coder: TrieBpe, batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         for batch in batches:
             for at in range(0, batch.num_rows, 512):
                 part = batch.slice(at, 512)

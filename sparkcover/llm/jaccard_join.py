@@ -40,7 +40,7 @@ from pyspark.sql import functions as F
 
 from sparkcover.llm.components import Forest, components
 from sparkcover.llm.shingles import MIX, finish, shingle_set
-from sparkcover.runtime import drop_scratch, free_shuffles, materialize
+from sparkcover.runtime import drop_scratch, free_shuffles, materialize, trim
 
 #: Largest size over smallest of a band.
 BAND = 16 / 9
@@ -175,6 +175,7 @@ def prepare(docs: DataFrame) -> DataFrame:
     kind = docs.schema["doc_id"].dataType.simpleString()
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        trim()
         seen: set[tuple[int, int]] = set()
         for b in batches:
             for at in range(0, b.num_rows, 256):
@@ -198,6 +199,8 @@ def prepare(docs: DataFrame) -> DataFrame:
                     flips.append(flip)
                 yield pa.RecordBatch.from_arrays([part.column(0), pa.array(n, pa.int64()), pa.array(nodes, pa.int64()), pa.array(proofs, pa.int64()), pa.array(sigs, pa.list_(pa.int64())),
                     pa.array(even, pa.int32()), pa.array(odd, pa.int32()), pa.array(cells, pa.binary()), pa.array(flips, pa.binary())], names=["doc_id", "n", "node", "proof", "sigs", "spare0", "spare1", "cells", "odd"])
+        del seen
+        trim()
 
     return docs.select("doc_id", "text").mapInArrow(run, f"doc_id {kind}, n long, node long, proof long, sigs array<long>, spare0 int, spare1 int, cells binary, odd binary")
 
@@ -283,6 +286,7 @@ def _sets(docs: DataFrame, wanted: DataFrame, nodes: DataFrame) -> DataFrame:
                         ids.append(node)
                         out.append(s.view(np.int64))
                 yield pa.RecordBatch.from_arrays([pa.array(ids, pa.int64()), pa.array(out, pa.list_(pa.int64()))], names=["node", "elements"])
+        trim()
 
     return texts.mapInArrow(run, "node long, elements array<long>").dropDuplicates(["node"])
 

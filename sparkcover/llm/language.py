@@ -26,14 +26,16 @@ from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
 from sparkcover.llm.folds import remainder
+from sparkcover.runtime import collect_small, trim
 
 BITS = 13
 ORDERS = (1, 2, 3)
 SAMPLE = 2400
 LANDMARKS = 96
 RIDGE = 0.05
-#: Code points scored together.
-BATCH = 1 << 20
+#: Code points, and texts, scored together: some 20 MB of a Python worker.
+BATCH = 1 << 18
+ROWS = 128
 LETTER = regex.compile(r"\p{L}")
 UNKNOWN = "und"
 
@@ -57,7 +59,7 @@ def presence(texts: list[str]) -> np.ndarray:
     return out
 
 
-def by_size(texts: list[str], points: int = BATCH, rows: int = 512) -> Iterator[list[int]]:
+def by_size(texts: list[str], points: int = BATCH, rows: int = ROWS) -> Iterator[list[int]]:
     """Indexes of consecutive texts that are scored together."""
     part, size = [], 0
     for i, t in enumerate(texts):
@@ -87,15 +89,17 @@ def fit(docs: DataFrame, text: str = "text", lang: str = "lang", key: str = "doc
     drawn = usable.where(order <= F.element_at(limits, F.col(lang))).select(order.alias("o"), F.col(lang).alias("l"), F.col(text).alias("t"))
 
     def sets(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        trim()
         for b in batches:
             texts = [t.lower() for t in b.column(2).to_pylist()]
             for part in by_size(texts):
                 bits = np.packbits(presence([texts[i] for i in part]).astype(bool), axis=1)
                 yield pa.RecordBatch.from_arrays([b.column(0).take(pa.array(part)), b.column(1).take(pa.array(part)), pa.array([x.tobytes() for x in bits], pa.binary())], names=["o", "l", "bits"])
+        trim()
 
     got: dict[str, list] = {k: [] for k in counts}
-    rows = drawn.mapInArrow(sets, "o long, l string, bits binary").orderBy("o", "l", "bits").limit(2 * sample + 64 * len(counts)).collect()
-    for r in rows:
+    rows = drawn.mapInArrow(sets, "o long, l string, bits binary").orderBy("o", "l", "bits").limit(2 * sample + 64 * len(counts))
+    for r in collect_small(rows):
         if len(got[r["l"]]) < share:
             got[r["l"]].append(np.frombuffer(bytes(r["bits"]), np.uint8))
     languages = sorted(k for k, v in got.items() if v)
@@ -114,15 +118,19 @@ def fit(docs: DataFrame, text: str = "text", lang: str = "lang", key: str = "doc
 def predict(docs: DataFrame, model: dict, text: str = "text", keep: list[str] | None = None, out: tuple[str, str] = ("lang_pred", "score")) -> DataFrame:
     """The columns ``keep`` with the language and the score, named ``out``; the text alone decides."""
     keep = list(docs.columns) if keep is None else keep
+    # a text that is kept is sent once
+    once = text in keep and docs.schema[text].dataType.simpleString() == "string"
+    at = keep.index(text) if once else len(keep)
     sent = docs.sparkSession.sparkContext.broadcast(model)
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        trim()
         m = sent.value
         names = m["languages"]
         marks = np.unpackbits(m["marks"], axis=1).astype(np.float32) if names else None
         scaled = np.ascontiguousarray((marks / np.sqrt(np.maximum(marks.sum(1), 1))[:, None]).T) if names else None
         for b in batches:
-            texts = [t if t is not None and LETTER.search(t) else None for t in b.column(b.num_columns - 1).to_pylist()]
+            texts = [t if t is not None and LETTER.search(t) else None for t in b.column(at).to_pylist()]
             pred, score = [UNKNOWN] * len(texts), np.zeros(len(texts))
             known = [i for i, t in enumerate(texts) if t is not None] if names else []
             lowered = [texts[i].lower() for i in known]
@@ -133,10 +141,12 @@ def predict(docs: DataFrame, model: dict, text: str = "text", keep: list[str] |
                 best = z.argmax(1)
                 for i, w, s in zip(part, best, np.clip(z[np.arange(len(part)), best], 0, 1)):
                     pred[known[i]], score[known[i]] = names[w], float(s)
-            yield pa.RecordBatch.from_arrays([*b.columns[:-1], pa.array(pred, pa.string()), pa.array(score, pa.float64())], names=[*keep, *out])
+            yield pa.RecordBatch.from_arrays([*b.columns[: len(keep)], pa.array(pred, pa.string()), pa.array(score, pa.float64())], names=[*keep, *out])
+            texts = known = lowered = None  # not beside the next batch
+        trim()
 
     fields = ", ".join([f"`{c}` {docs.schema[c].dataType.simpleString()}" for c in keep] + [f"`{out[0]}` string", f"`{out[1]}` double"])
-    return docs.select(*keep, F.col(text).cast("string").alias("__text")).mapInArrow(run, fields)
+    return docs.select(*keep, *([] if once else [F.col(text).cast("string").alias("__text")])).mapInArrow(run, fields)
 
 
 def identify(docs: DataFrame, text: str = "text", lang: str = "lang", key: str = "doc_id") -> DataFrame:
