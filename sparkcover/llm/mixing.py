@@ -12,8 +12,8 @@ Weights given are taken as the decimals or fractions they are and divided by the
 rounded weights would drift from the ones asked for. Sources without a weight, or of weight 0, come after all others, in turn. Without
 weights the target of a source follows the square root of its rows (temperature 2), in whole quanta of about 1/``FRAME``, one at least.
 
-Edge cases: a null source is a source of its own, without a weight if weights are given; null or equal doc_id and repeated rows keep their
-rows; text and the other columns are not read; an empty table gives an empty result.
+Edge cases: a null source is a source of its own, without a weight if weights are given; rows of a null or equal doc_id and repeated rows have
+a place each; ``mix`` reads neither text nor other columns, ``places`` reads the text to tell such rows apart; an empty table gives an empty result.
 """
 
 from __future__ import annotations
@@ -100,19 +100,19 @@ def schedule(counts: DataFrame, source: str = "source", frame: int = FRAME, weig
 
 
 def mix(docs: DataFrame, source: str = "source", key: str = "doc_id", weights: dict | None = None,
-        frame: int = FRAME, block_rows: int = BLOCK_ROWS) -> DataFrame:
-    """doc_id, source, block, slot, place: sort by (slot, place) for the mixed order.
+        frame: int = FRAME, block_rows: int = BLOCK_ROWS, ties: tuple[str, ...] = ()) -> DataFrame:
+    """doc_id, source, block, slot, place and ``ties``: sort by (slot, place) for the mixed order.
 
-    Within a source, rows follow a hash of doc_id, so blocks are a shuffle of the source. More than
+    Within a source, rows follow a hash of doc_id, so blocks are a shuffle of the source; rows of one doc_id follow the columns ``ties``. More than
     ``MOST_SLOTS`` slots a frame, as so many sources need, are an error.
     """
-    rows = materialize(docs.select(F.col(key).alias("doc_id"), F.col(source).alias("source")), "mix-rows")
+    rows = materialize(docs.select(F.col(key).alias("doc_id"), F.col(source).alias("source"), *ties), "mix-rows")
     counts = materialize(rows.groupBy("source").agg(F.count(F.lit(1)).alias("n")), "mix-counts")
     seen = counts.agg(F.count(F.lit(1)).alias("k"), F.coalesce(F.sum("n"), F.lit(0)).alias("n")).first()
     if frame + seen["k"] > MOST_SLOTS:
         raise ValueError(f"{seen['k']} sources and a frame of {frame} slots are more than {MOST_SLOTS} slots")
-    ranked = positions(rows, ["source"], ["doc_id"], seen["n"])
-    blocks = ranked.select("doc_id", "source", F.floor(F.col("position") / block_rows).alias("block"), (F.col("position") % block_rows).cast("int").alias("place"))
+    ranked = positions(rows, ["source"], ["doc_id"], seen["n"], then=ties)
+    blocks = ranked.select("doc_id", "source", *ties, F.floor(F.col("position") / block_rows).alias("block"), (F.col("position") % block_rows).cast("int").alias("place"))
     plan = materialize(schedule(counts, "source", frame, weights, block_rows).coalesce(1), "mix-plan")  # at most MOST_SLOTS rows a tier
     size = plan.groupBy("source").agg(F.first("k").alias("k"), F.first("q").alias("q"), F.first("base").alias("base"))
     known = F.broadcast(size.select(F.col("source").alias("s1"), "k", "q", "base"))
@@ -121,18 +121,30 @@ def mix(docs: DataFrame, source: str = "source", key: str = "doc_id", weights: d
     turns = F.broadcast(plan.select(F.col("source").alias("s2"), F.col("turn").alias("t2"), F.col("slot").alias("own")))
     return blocks.join(turns, F.col("source").eqNullSafe(F.col("s2")) & (F.col("turn") == F.col("t2"))).select(
         "doc_id", "source", F.col("block").cast("long").alias("block"),
-        (F.col("base") + F.floor(F.col("block") / F.col("k")) * F.col("q") + F.col("own")).cast("long").alias("slot"), "place")
+        (F.col("base") + F.floor(F.col("block") / F.col("k")) * F.col("q") + F.col("own")).cast("long").alias("slot"), "place", *ties)
 
 
-def places(docs: DataFrame, source: str = "source", key: str = "doc_id", **options) -> DataFrame:
-    """(__id, __slot, __place): the place of each id in the mix; an id in several rows has the first."""
-    planned = mix(docs, source, key, **options)
-    first = planned.groupBy(F.col("doc_id").alias("__id")).agg(F.min(F.struct("slot", "place")).alias("__at"))
-    return materialize(first.select("__id", F.col("__at.slot").alias("__slot"), F.col("__at.place").alias("__place")), "mix-places")
+def named(docs: DataFrame, source: str = "source", key: str = "doc_id", text: str = "text") -> DataFrame:
+    """``docs`` and __name, a digest of id, source and text: an id alone doesn't tell rows apart, where it is null or repeated."""
+    parts = [F.coalesce(F.md5(F.col(c).cast("string").cast("binary")), F.lit("-")) for c in (key, source, text)]
+    return docs.withColumn("__name", F.md5(F.concat(*parts).cast("binary")))
 
 
-def in_mixed_order(docs: DataFrame, source: str = "source", key: str = "doc_id", **options) -> DataFrame:
-    """``docs`` with all columns, range-partitioned and sorted by their place in the mix. Rows of one id stay together."""
-    first = places(docs, source, key, **options)
-    placed = docs.join(first, docs[key].eqNullSafe(first["__id"]))
+def places(docs: DataFrame, source: str = "source", key: str = "doc_id", text: str = "text", **options) -> DataFrame:
+    """(__name, __places): the places in the mix of the rows of each name, in order."""
+    planned = mix(named(docs, source, key, text), source, key, ties=("__name",), **options)
+    held = planned.groupBy("__name").agg(F.array_sort(F.collect_list(F.struct("slot", "place"))).alias("__places"))
+    return materialize(held, "mix-places")
+
+
+def with_places(rows: DataFrame, at: DataFrame) -> DataFrame:
+    """``rows``, which have a __name, each with a __slot and __place of its own. Rows of the same name are alike and take theirs in any order."""
+    nth = F.row_number().over(Window.partitionBy("__name").orderBy("__name"))
+    placed = rows.withColumn("__nth", nth).join(at, "__name").withColumn("__at", F.element_at("__places", F.col("__nth")))
+    return placed.select(*rows.columns, F.col("__at.slot").alias("__slot"), F.col("__at.place").alias("__place"))
+
+
+def in_mixed_order(docs: DataFrame, source: str = "source", key: str = "doc_id", text: str = "text", **options) -> DataFrame:
+    """``docs`` with all columns, range-partitioned and sorted by their place in the mix, which is each row's own."""
+    placed = with_places(named(docs, source, key, text), places(docs, source, key, text, **options))
     return placed.repartitionByRange("__slot", "__place").sortWithinPartitions("__slot", "__place").select(*docs.columns)
