@@ -67,3 +67,23 @@ def test_states_of_the_cover_miner_agree(spark, monkeypatch):
         found = cover.cover_mine(compacted, 2, MinSup(0.1), 2, max_iter=4 if cells < 5000 else 8)
         got.append([(f.items, f.counts, f.remaining) for f in found.features])
     assert got[0] == got[1] and got[0][:4] == got[2] and len(got[0]) == 8
+
+
+def test_branches_dealt_to_tasks_find_the_same(spark):
+    """Rounds whose words tell the classes hardly apart went through tens of thousands of prefixes in the driver, one by one."""
+    from sparkcover.operators.search import Dealer
+
+    draw = np.random.default_rng(8)
+    for k, measure, exclude in ((1, "info_gain", set()), (3, "info_gain", {("i03", "i05")}), (1, "gini", set())):
+        has = draw.random((300, 26)) < draw.uniform(0.2, 0.9, 26)
+        weights = np.stack([draw.integers(0, 3, 300), draw.integers(0, 2, 300)], 1)
+        m = Packed.of_matrix(Matrix([f"i{i:02}" for i in range(26)], has, weights))
+        alive = np.flatnonzero(draw.random(300) < 0.8)
+        make = lambda bound: Search(weights[alive].sum(0), 12, measure, bound, 5, k, exclude)  # noqa: E731, B023
+        dealer, alone, dealt = Dealer(spark, m), make("class_vertex"), make("class_vertex")
+        sent = []
+        dealer.run = lambda search, rows, branches, run=dealer.run: sent.append(len(branches)) or run(search, rows, branches)
+        want = [f.key() for f in make("none").run(m, rows=alive)]
+        assert want and want == [f.key() for f in alone.run(m, rows=alive)] == [f.key() for f in dealt.run(m, rows=alive, dealer=dealer)]
+        assert sent and sent[0] > 64
+        dealer.close()
